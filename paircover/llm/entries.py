@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_snapshots, quality_list, url_filter, zip_warc
+from . import chat_snapshots, nbest_pieces, pii_disclosure, quality_list, url_filter, zip_warc
 from .common import read_table
 
 #: The rules that the query judges by.
@@ -18,6 +18,10 @@ def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("doc_id", *quality_list.COUNTS, "base_failed", "kept")
 
 
+def op4_pii_disclosure(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii_disclosure.digest(pii_disclosure.find(read_table(spark, sf_dir, "documents", "doc_id", "text")))
+
+
 def op5_zip_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     records = zip_warc.round_trip(spark, read_table(spark, sf_dir, "pages", "page_id", "url", "html"))
     return records.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -32,8 +36,12 @@ def op7_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("page_id", "host", "path", "rule", "verdict")
 
 
+def op10_nbest_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nbest_pieces.encode(read_table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def queries() -> dict:
-    found = {f.__name__: f for f in (op3_quality_rules, op5_zip_warc, op6_chat_snapshots, op7_url_filter)}
+    found = {f.__name__: f for f in (op3_quality_rules, op4_pii_disclosure, op5_zip_warc, op6_chat_snapshots, op7_url_filter, op10_nbest_pieces)}
     return found
 
 
