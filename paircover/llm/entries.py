@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_snapshots, nbest_pieces, pii_disclosure, quality_list, url_filter, zip_warc
+from . import chat_snapshots, nbest_pieces, partenum, pii_disclosure, quality_list, url_filter, zip_warc
 from .common import read_table
 
 #: The rules that the query judges by.
@@ -36,12 +36,16 @@ def op7_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("page_id", "host", "path", "rule", "verdict")
 
 
+def op8_partenum_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return partenum.link_components(read_table(spark, sf_dir, "documents", "doc_id", "text"), width=4, per=85)
+
+
 def op10_nbest_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nbest_pieces.encode(read_table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
 def queries() -> dict:
-    found = {f.__name__: f for f in (op3_quality_rules, op4_pii_disclosure, op5_zip_warc, op6_chat_snapshots, op7_url_filter, op10_nbest_pieces)}
+    found = {f.__name__: f for f in (op3_quality_rules, op4_pii_disclosure, op5_zip_warc, op6_chat_snapshots, op7_url_filter, op8_partenum_join, op10_nbest_pieces)}
     return found
 
 
