@@ -5,13 +5,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_snapshots, nbest_pieces, partenum, pii_disclosure, quality_list, url_filter, zip_warc
+from . import bwt_dedup, chat_snapshots, nbest_pieces, partenum, pii_disclosure, quality_list, url_filter, zip_warc
 from .common import read_table
 
 #: The rules that the query judges by.
 URL_RULES = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("block", "net", "/de/"), ("allow", "example.net", "/de/8"), ("block", "org", "/es/"))
 
 
+def op2_bwt_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bwt_dedup.remove_repeats(read_table(spark, sf_dir, "documents", "doc_id", "text")).drop("kept")
+
+
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents", "doc_id", "text")
     judged = quality_list.judge(docs, read_table(spark, sf_dir, "labels", "doc_id", "quality"))
@@ -45,7 +49,7 @@ def op10_nbest_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    found = {f.__name__: f for f in (op3_quality_rules, op4_pii_disclosure, op5_zip_warc, op6_chat_snapshots, op7_url_filter, op8_partenum_join, op10_nbest_pieces)}
+    found = {f.__name__: f for f in (op2_bwt_dedup, op3_quality_rules, op4_pii_disclosure, op5_zip_warc, op6_chat_snapshots, op7_url_filter, op8_partenum_join, op10_nbest_pieces)}
     return found
 
 
