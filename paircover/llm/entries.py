@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bwt_dedup, chat_snapshots, nbest_pieces, partenum, pii_disclosure, quality_list, url_filter, zip_warc
+from . import bwt_dedup, chat_snapshots, line_align, nbest_pieces, partenum, pii_disclosure, quality_list, url_filter, zip_warc
 from .common import read_table
 
 #: The rules that the query judges by.
@@ -44,12 +44,17 @@ def op8_partenum_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return partenum.link_components(read_table(spark, sf_dir, "documents", "doc_id", "text"), width=4, per=85)
 
 
+def op9_line_align(spark: SparkSession, sf_dir: str) -> DataFrame:
+    trimmed = line_align.dedup_lines(read_table(spark, sf_dir, "documents", "doc_id", "text"))
+    return trimmed.select("doc_id", "n_lines", "n_removed", "n_words_left", F.sha2("text", 256).alias("kept_sha256"))
+
+
 def op10_nbest_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nbest_pieces.encode(read_table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
 def queries() -> dict:
-    found = {f.__name__: f for f in (op2_bwt_dedup, op3_quality_rules, op4_pii_disclosure, op5_zip_warc, op6_chat_snapshots, op7_url_filter, op8_partenum_join, op10_nbest_pieces)}
+    found = {f.__name__: f for f in (op2_bwt_dedup, op3_quality_rules, op4_pii_disclosure, op5_zip_warc, op6_chat_snapshots, op7_url_filter, op8_partenum_join, op9_line_align, op10_nbest_pieces)}
     return found
 
 
