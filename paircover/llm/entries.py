@@ -5,13 +5,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bwt_dedup, chat_snapshots, line_align, nbest_pieces, partenum, pii_disclosure, quality_list, url_filter, zip_warc
+from . import bwt_dedup, chat_snapshots, decontaminate, line_align, nbest_pieces, partenum, pii_disclosure, quality_list, url_filter, zip_warc
 from .common import read_table
 
 #: The rules that the query judges by.
 URL_RULES = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("block", "net", "/de/"), ("allow", "example.net", "/de/8"), ("block", "org", "/es/"))
 
 
+def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_leaks(read_table(spark, sf_dir, "documents", "doc_id", "text"), read_table(spark, sf_dir, "benchmark", "item_id", "text"))
+
+
 def op2_bwt_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bwt_dedup.remove_repeats(read_table(spark, sf_dir, "documents", "doc_id", "text")).drop("kept")
 
@@ -54,7 +58,7 @@ def op10_nbest_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    found = {f.__name__: f for f in (op2_bwt_dedup, op3_quality_rules, op4_pii_disclosure, op5_zip_warc, op6_chat_snapshots, op7_url_filter, op8_partenum_join, op9_line_align, op10_nbest_pieces)}
+    found = {f.__name__: f for f in (op1_decontaminate, op2_bwt_dedup, op3_quality_rules, op4_pii_disclosure, op5_zip_warc, op6_chat_snapshots, op7_url_filter, op8_partenum_join, op9_line_align, op10_nbest_pieces)}
     return found
 
 
