@@ -214,3 +214,14 @@ def judge(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
     """Statistics of every document with ``base_failed`` and ``kept``."""
     rules = train(docs, labels, max_labelled)
     return document_stats(docs).withColumn("base_failed", base_failed()).withColumn("kept", ~F.col("base_failed") & verdict(rules))
+
+
+def filter_documents(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED) -> DataFrame:
+    """The rows of ``docs`` that the rules keep, with all their columns."""
+    names = docs.columns
+    hidden = [f"__{k}" for k in range(len(names))]
+    rules = train(docs, labels, max_labelled)
+    plain = docs.toDF(*hidden)
+    plain = plain.select(F.col(hidden[names.index("doc_id")]).alias("doc_id"), F.col(hidden[names.index("text")]).alias("text"), *hidden)
+    judged = document_stats(plain, *hidden).where(~base_failed() & verdict(rules))
+    return judged.select(*(F.col(h).alias(n) for h, n in zip(hidden, names, strict=True)))
