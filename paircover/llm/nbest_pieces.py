@@ -30,6 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 MARK = "▁"
+LITERAL = MARK + "\0"
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SCHEMA = "doc_id long, n_pieces long, score long, nbest_scores array<long>, ids array<int>, round_trip boolean"
 #: A worker forgets its units when it holds so many; a unit longer than LONG is never kept.
@@ -47,11 +48,14 @@ class PieceModel:
     longest: int = field(init=False)
     heads: frozenset = field(init=False)
     units: re.Pattern = field(init=False)
+    table: dict = field(init=False)
     known: dict = field(init=False, default_factory=dict)
+    searched: dict = field(init=False, default_factory=dict)
 
     def __post_init__(self):
         self.longest = max(map(len, self.cost), default=1)
         self.heads = frozenset(p[:k] for p in self.cost for k in range(1, len(p)))
+        self.table = {p: (-1, 0, True) for p in self.heads} | {p: (*c, p in self.heads) for p, c in self.cost.items()}
         letters = "".join(re.escape(c) for c in sorted({c for p in self.cost for c in p} - {MARK}))
         self.units = re.compile(f"{MARK}*[{letters}]+|{MARK}+|." if letters else f"{MARK}+|.", re.S)
 
@@ -102,57 +106,76 @@ class PieceModel:
         return out
 
     def second(self, unit: str) -> tuple[int, tuple[int, ...], int]:
-        """Cost and ids of the best segmentation, and how much more the second costs (-1: there is none)."""
-        found = self.known.get(unit)
+        """Cost and ids of the best segmentation, and how much more the second costs (-1: there is none): a forward pass that keeps the two least costs of each prefix."""
+        if unit == LITERAL:
+            ids = [self.byte_ids[x] for x in MARK.encode()]
+            return self.byte_cost * len(ids), tuple(ids), -1
+        n, table, far = len(unit), self.table.get, 1 << 60
+        best, other = [0] + [far] * n, [far] * (n + 1)
+        back: list = [None] * (n + 1)
+        for i in range(n):
+            one, two, alone = best[i], other[i], True
+            for j in range(i + 1, n + 1):
+                edge = table(unit[i:j])
+                if edge is None:
+                    break
+                piece, c, more = edge
+                if piece >= 0:
+                    alone = alone and j > i + 1
+                    if one + c < best[j]:
+                        other[j] = min(best[j], two + c)
+                        best[j], back[j] = one + c, (i, piece)
+                    elif one + c < other[j]:
+                        other[j] = one + c
+                if not more:
+                    break
+            if alone:
+                j, c = i + 1, self.byte_cost * len(unit[i].encode())
+                if one + c < best[j]:
+                    other[j] = min(best[j], two + c)
+                    best[j], back[j] = one + c, (i, -1)
+                elif one + c < other[j]:
+                    other[j] = one + c
+        ids, at = [], n
+        while at:
+            i, piece = back[at]
+            ids.extend((piece,) if piece >= 0 else [self.byte_ids[x] for x in reversed(unit[i:at].encode())])
+            at = i
+        found = (best[n], tuple(ids[::-1]), other[n] - best[n] if other[n] < far else -1)
+        if n <= LONG:
+            if len(self.known) >= KEEP_UNITS:
+                self.known.clear()
+            self.known[unit] = found
+        return found
+
+    def ways(self, unit: str, n: int) -> list[tuple[int, tuple[int, ...]]]:
+        """:meth:`search` with a memory for short units."""
+        found = self.searched.get((unit, n))
         if found is None:
-            ends = self.lattice(unit)
-            ahead = self.forward(ends)
-            n = len(unit)
-            behind = [math.inf] * (n + 1)
-            behind[n] = 0
-            for j in range(n, 0, -1):
-                b = behind[j]
-                for i, _, c in ends[j]:
-                    if b + c < behind[i]:
-                        behind[i] = b + c
-            total, at, path, on = ahead[n], n, [], set()
-            while at:
-                i, piece, c = min((e for e in ends[at] if ahead[e[0]] + e[2] == ahead[at]), key=lambda e: e[0])
-                path.append((i, at, piece))
-                on.add((i, at))
-                at = i
-            other = min((ahead[i] + c + behind[j] for j in range(1, n + 1) for i, _, c in ends[j] if (i, j) not in on), default=None)
-            ids: list[int] = []
-            for i, j, piece in reversed(path):
-                ids.extend([self.byte_ids[b] for b in unit[i:j].encode()] if piece < 0 else (piece,))
-            found = (total, tuple(ids), -1 if other is None else other - total)
-            if n <= LONG:
-                if len(self.known) >= KEEP_UNITS:
-                    self.known.clear()
-                self.known[unit] = found
+            found = self.search(unit, n)
+            if len(unit) <= LONG:
+                if len(self.searched) >= KEEP_UNITS // 8:
+                    self.searched.clear()
+                self.searched[unit, n] = found
         return found
 
     # -- whole texts --------------------------------------------------------
 
     def split(self, text: str) -> list[str]:
-        """Units of a text; a literal mark becomes a private stand-in that has no piece."""
-        if not text:
-            return []
-        return self.units.findall(MARK + text.replace(MARK, "\0").replace(" ", MARK)) if MARK in text and "\0" not in text else self._split_any(text)
-
-    def _split_any(self, text: str) -> list[str]:
+        """Units of a text; a literal mark is the unit LITERAL, which no text gives otherwise."""
         if MARK not in text:
-            return self.units.findall(MARK + text.replace(" ", MARK))
+            return self.units.findall(MARK + text.replace(" ", MARK)) if text else []
         units: list[str] = []
         for k, part in enumerate(text.split(MARK)):
-            units += ["\0"] if k else []
+            units += [LITERAL] if k else []
             units += self.units.findall((MARK if not k else "") + part.replace(" ", MARK))
         return units
 
     def nbest(self, text: str | None, n: int = 4) -> tuple[list[int], list[int]]:
         """Ids of the best segmentation, and the scores (negative costs) of the ``n`` best."""
         units = self.split(text or "")
-        found = [self.second(u) for u in units]
+        known = self.known.get
+        found = [known(u) or self.second(u) for u in units]
         ids = list(chain.from_iterable([f[1] for f in found]))
         total = -sum([f[0] for f in found])
         return ids, [total - d for d, _ in self._combine(units, found, n)]
@@ -170,7 +193,7 @@ class PieceModel:
         open_ = heapq.nsmallest(n - 1, [(f[2], k) for k, f in enumerate(found) if f[2] >= 0]) if n > 1 else []
         best = [(0, {})]
         for _, k in open_:
-            ways = self.search(units[k], n)
+            ways = self.ways(units[k], n)
             base = ways[0][0]
             best = heapq.nsmallest(n, [(d + w - base, {**p, k: ids} if r else p) for d, p in best for r, (w, ids) in enumerate(ways)], key=lambda x: x[0])
         return best
