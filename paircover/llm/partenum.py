@@ -35,6 +35,7 @@ _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 #: Up to so many rows a key list is broadcast (8 bytes each); beyond it the join shuffles.
 BROADCAST_KEYS = 500_000
+SKETCH = 256
 
 
 def word_hashes(text: bytes) -> np.ndarray:
@@ -118,29 +119,35 @@ def signatures(hashes: np.ndarray, bands: Bands, poor: int = 2) -> np.ndarray:
     return np.concatenate(out)
 
 
+def sketch(hashes: np.ndarray) -> bytes:
+    """How many shingles fall into each of SKETCH ranges of the hash, 255 at most: sets differ in at least the sum of these differences."""
+    return np.minimum(np.bincount((hashes >> U64(20)).astype(np.int64) & (SKETCH - 1), minlength=SKETCH), 255).astype(np.uint8).tobytes()
+
+
 def class_id(hashes: np.ndarray) -> int:
     """63-bit identity of a set."""
     return int(mix64(mix64(hashes) * U64(2) + U64(1)).sum(dtype=U64) >> U64(1)) if len(hashes) else -1
 
 
 def document_sets(docs: DataFrame, width: int, per: int) -> DataFrame:
-    """(doc_id, n_shingles, c, sigs); ``c`` is null for the empty set."""
+    """(doc_id, n_shingles, c, sketch, sigs); ``c`` is null for the empty set."""
 
     def run(batches):
         bands = Bands(per)
         for batch in batches:
             for start in range(0, batch.num_rows, 512):
                 part = batch.slice(start, 512)
-                n, c, sigs = [], [], []
+                n, c, sketches, sigs = [], [], [], []
                 for x in part.column("text").cast(pa.large_binary()):
                     hashes = shingle_set(x.as_py() or b"", width)
                     n.append(len(hashes))
                     c.append(class_id(hashes) if len(hashes) else None)
+                    sketches.append(sketch(hashes))
                     sigs.append(signatures(hashes, bands).view(np.int64))
                 offsets = pa.array(np.concatenate([[0], np.cumsum([len(s) for s in sigs])]), pa.int32())
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(sigs)))], names=["doc_id", "n_shingles", "c", "sigs"])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(sketches, pa.binary()), pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(sigs)))], names=["doc_id", "n_shingles", "c", "sketch", "sigs"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long, c long, sigs array<long>")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long, c long, sketch binary, sigs array<long>")
 
 
 def _with_keys(rows: DataFrame, keys: DataFrame, on: str) -> DataFrame:
@@ -148,9 +155,80 @@ def _with_keys(rows: DataFrame, keys: DataFrame, on: str) -> DataFrame:
     return rows.join(F.broadcast(keys) if few else keys, on)
 
 
-def class_sets(docs: DataFrame, sets: DataFrame, classes: DataFrame, width: int) -> DataFrame:
-    """(c, hashes) of the given classes, from one document of each."""
-    reps = written(sets.where("doc_id is not null").join(classes, "c", "left_semi").groupBy("c").agg(F.min("doc_id").alias("doc_id")), "reps")
+def near_enough(pairs: DataFrame, info: DataFrame, per: int) -> DataFrame:
+    """Drop the (a, b) pairs that their sizes or sketches show to be too different; no similar pair is dropped."""
+    left = info.select(F.col("c").alias("a"), F.col("n_shingles").alias("n"), F.col("sketch").alias("x"))
+    right = info.select(F.col("c").alias("b"), F.col("n_shingles").alias("m"), F.col("sketch").alias("y"))
+
+    def run(batches):
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            total = batch.column("n").to_numpy() + batch.column("m").to_numpy()
+            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint8).reshape(-1, SKETCH).astype(np.int16) for c in "xy")
+            keep = pa.array(np.abs(x - y).sum(axis=1, dtype=np.int64) * (100 + per) <= total * (100 - per))
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
+
+    sized = pairs.join(left, "a").join(right, "b").where(100 * F.least("n", "m") >= per * F.greatest("n", "m"))
+    return sized.select("a", "b", "n", "m", "x", "y").mapInArrow(run, "a long, b long")
+
+
+def across(members: DataFrame, info: DataFrame, per: int, block: int = 1024) -> DataFrame:
+    """(a, b) pairs of a signature's members (sig, c, l) with different labels ``l`` that sizes and sketches allow.
+
+    Sketches are compared inside the tasks, so only the few pairs that pass become rows.  A signature with more than
+    ``block`` members is cut into blocks, and each pair of blocks is a task's group of its own.
+    """
+    sizes = members.groupBy("sig").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
+    sizes = written(sizes.where("blocks > 1"), "crowded")
+    rows = members.join(info.select("c", "n_shingles", "sketch"), "c").join(F.broadcast(sizes) if sizes.count() <= BROADCAST_KEYS else sizes, "sig", "left")
+    rows = rows.withColumn("blocks", F.coalesce("blocks", F.lit(1))).withColumn("own", F.pmod(F.xxhash64("c"), F.col("blocks")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    rows = rows.select("sig", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", "c", "l", F.col("n_shingles").alias("n"), "sketch")
+    parts = max(int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")), 2)
+    dealt = rows.repartition(parts, "sig", "low", "high").sortWithinPartitions("sig", "low", "high", "c")
+
+    def pairs(group):
+        c, l, n, own, sketches = (np.array(x) for x in zip(*group, strict=True))
+        x = np.frombuffer(b"".join(g[4] for g in group), np.uint8).reshape(-1, SKETCH).astype(np.int16)
+        for i in range(len(c) - 1):
+            j = np.arange(i + 1, len(c))
+            j = j[(l[j] != l[i]) & (100 * np.minimum(n[j], n[i]) >= per * np.maximum(n[j], n[i])) & (mixed(own, i, j))]
+            if len(j):
+                j = j[np.abs(x[j] - x[i]).sum(axis=1, dtype=np.int64) * (100 + per) <= (n[j] + n[i]) * (100 - per)]
+                for k in j:
+                    yield int(min(c[i], c[k])), int(max(c[i], c[k]))
+
+    def mixed(own, i, j):
+        return (own[j] != own[i]) if own.min() != own.max() else np.ones(len(j), bool)
+
+    def run(batches):
+        key, group, found = None, [], set()
+        for batch in batches:
+            columns = [batch.column(k).to_pylist() for k in ("sig", "low", "high", "c", "l", "n", "own", "sketch")]
+            for row in zip(*columns, strict=True):
+                if row[:3] != key:
+                    found.update(pairs(group) if len(group) > 1 else ())
+                    key, group = row[:3], []
+                group.append(row[3:])
+            if len(found) > 100_000:
+                yield _pairs(found)
+                found = set()
+        found.update(pairs(group) if len(group) > 1 else ())
+        yield _pairs(found)
+
+    return dealt.mapInArrow(run, "a long, b long").distinct()
+
+
+def _pairs(found) -> pa.RecordBatch:
+    a, b = zip(*found, strict=True) if found else ((), ())
+    return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+
+def class_sets(docs: DataFrame, info: DataFrame, pairs: DataFrame, width: int) -> DataFrame:
+    """(c, hashes) of the classes in the pairs, from one document of each."""
+    classes = pairs.select(F.col("a").alias("c")).union(pairs.select(F.col("b").alias("c"))).distinct()
+    reps = written(info.join(classes, "c", "left_semi").select("c", "doc_id"), "reps")
 
     def run(batches):
         for batch in batches:
@@ -186,6 +264,15 @@ def similar(pairs: DataFrame, sets: DataFrame, per: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
+def verified(docs: DataFrame, info: DataFrame, pairs: DataFrame, width: int, per: int) -> DataFrame:
+    """The linked ones of candidate (a, b) pairs, written."""
+    pairs = written(near_enough(pairs, info, per), "pairs")
+    hashes = class_sets(docs, info, pairs, width)
+    links = written(similar(pairs, hashes, per), "links")
+    discard(hashes, pairs)
+    return links
+
+
 def link_components(docs: DataFrame, width: int = 4, per: int = 85) -> DataFrame:
     """One row for each document: doc_id, n_shingles, component_id, n_links (verified links of its class)."""
     docs = docs.select("doc_id", "text")
@@ -194,23 +281,20 @@ def link_components(docs: DataFrame, width: int = 4, per: int = 85) -> DataFrame
     shared = written(rows.groupBy("sig").agg(F.min("c").alias("hub"), F.max("c").alias("last")).where("hub < last").select("sig", "hub"), "shared")
     members = written(rows.join(shared, "sig").where("c <> hub").distinct(), "members")
     discard(shared)
-    pairs = written(members.select(F.col("hub").alias("a"), F.col("c").alias("b")).distinct(), "pairs")
-    classes = pairs.select(F.col("a").alias("c")).union(pairs.select(F.col("b").alias("c"))).distinct()
-    hashes = class_sets(docs, sets, classes, width)
-    links = written(similar(pairs, hashes, per), "links")
+    pairs = members.select(F.col("hub").alias("a"), F.col("c").alias("b")).distinct()
+    known = members.select("c").union(members.select("hub")).distinct()
+    info = written(sets.where("doc_id is not null").join(known, "c", "left_semi").groupBy("c").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch")), "classes")
+    links = verified(docs, info, pairs, width, per)
     labels = components(links)
 
-    labelled = members.select("sig", "hub", "c").join(labels.select(F.col("node").alias("c"), F.col("label").alias("l")), "c", "left").withColumn("l", F.coalesce("l", "c"))
+    # a signature whose members are still in several components: those of different components meet each other
+    labelled = members.join(labels.select(F.col("node").alias("c"), F.col("label").alias("l")), "c", "left").withColumn("l", F.coalesce("l", "c"))
     hubs = labels.select(F.col("node").alias("hub"), F.col("label").alias("hub_l"))
     labelled = labelled.join(hubs, "hub", "left").withColumn("hub_l", F.coalesce("hub_l", "hub"))
-    open_ = written(labelled.where("l <> hub_l").select("sig", "c", "l"), "open")
-    # members outside the hub's component: with each other, and with those inside it other than the hub
-    split = open_.select("sig").distinct()
-    inside = labelled.join(split, "sig", "left_semi").where("l = hub_l").select("sig", "c", "l")
-    all_ = open_.union(inside)
-    other = all_.select("sig", F.col("c").alias("d"), F.col("l").alias("m"))
-    rest = written(open_.join(other, "sig").where("l <> m").select(F.least("c", "d").alias("a"), F.greatest("c", "d").alias("b")).distinct(), "rest")
-    links = written(links.union(similar(rest, hashes, per)), "links")
+    outside = written(labelled.where("l <> hub_l").select("sig", "c", "l"), "outside")
+    inside = labelled.join(outside.select("sig").distinct(), "sig", "left_semi").where("l = hub_l").select("sig", "c", "l")
+    all_ = written(outside.union(inside), "unsettled")
+    links = written(links.union(verified(docs, info, across(all_, info, per), width, per)), "links")
     labels = components(links)
 
     ends = links.select("a").union(links.select("b")).groupBy(F.col("a").alias("c")).agg(F.count("*").alias("n_links"))
