@@ -62,5 +62,30 @@ def queries() -> dict:
     return found
 
 
+#: SQL twins of the operators that SQL can express over whole tables.
+SQL = {
+    "op5_zip_warc": """
+        with p as (select page_id, coalesce(html, '') h from pages), d as (select *, sha1(h) x, max(page_id) over (partition by h) m from p)
+        select page_id, cast(octet_length(encode(h)) as bigint) payload_bytes,
+            array_to_string(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', cast(1 + ((('0x' || substr(x, 5 * (i // 4) + 1, 5))::bigint >> (15 - 5 * (i % 4))) & 31) as bigint), 1)), '') payload_digest,
+            case when page_id < m then 'revisit' else 'response' end record_type, case when page_id < m then m end refers_to from d""",
+    "op6_chat_snapshots": """
+        with t as (select conv_id, row_number() over (partition by conv_id order by turn nulls first, role nulls first, text nulls first) n, role, text from conversations),
+        r as (select conv_id, n, md5(concat_ws(chr(31), n, role is null, coalesce(role, ''), text is null, coalesce(text, ''))) x,
+            '<|im_start|>' || replace(coalesce(role, 'user'), '<|', '< |') || chr(10) || replace(coalesce(text, ''), '<|', '< |') || '<|im_end|>' || chr(10) y from t),
+        p as (select conv_id, n, string_agg(x, '') over (partition by conv_id order by n rows between unbounded preceding and current row) s, max(n) over (partition by conv_id) last from r),
+        f as (select s, min(conv_id) conv_id, max(n) n, count(*) n_copies from p where n = last group by s)
+        select f.conv_id, cast(f.n as bigint) n_turns, n_copies, (select string_agg(y, '' order by r.n) from r where r.conv_id = f.conv_id) rendered
+        from f where f.s not in (select s from p where n < last)""",
+    "op8_partenum_join": """
+        with recursive w as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') ws from documents),
+        g as (select doc_id, case when len(ws) = 0 then [] when len(ws) < 4 then [array_to_string(ws, ' ')] else list_distinct(list_transform(range(1, len(ws) - 2), lambda i: array_to_string(ws[i:i + 3], ' '))) end sh from w),
+        s as (select doc_id, len(sh) n, unnest(sh) x from g),
+        e as (select a.doc_id a, b.doc_id b from s a join s b on a.x = b.x and a.doc_id <> b.doc_id group by a.doc_id, b.doc_id, a.n, b.n having 100 * count(*) >= 85 * (a.n + b.n - count(*))),
+        c as (select doc_id a, doc_id b from documents union select c.a, e.b from c join e on c.b = e.a)
+        select g.doc_id, cast(len(sh) as bigint) n_shingles, m component_id from g join (select a, min(b) m from c group by a) on a = g.doc_id""",
+}
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)
