@@ -248,7 +248,8 @@ def test_distance_questions(spark, p):
     spec, pts = CoverSpec(2, 9), random_points(17, 28, 2, 9)
     df = frame(spark, pts)
     every = sorted((r.dist, r.p, r.q) for r in baselines.all_pairs(df, spec, p).collect() if r.dist > 0)
-    assert [(r.dist, r.p, r.q) for r in apps.k_closest(df, 9, spec, p).collect()] == pytest.approx(every[:9])
+    closest = apps.k_closest(df, 9, spec, p).collect()
+    assert [(r.p, r.q) for r in closest] == [x[1:] for x in every[:9]] and [r.dist for r in closest] == pytest.approx([x[0] for x in every[:9]])
     near = {r.pid: (r.dist, r.nearest) for r in apps.all_nearest(df, spec, p).collect()}
     for k in range(len(pts)):
         assert near[k] == pytest.approx(min((d, b if a == k else a) for d, a, b in every if k in (a, b)))
