@@ -9,9 +9,10 @@ with at most ``e`` poor ranges (fewer than two shingles) need not send those: no
 sets with an empty range.
 
 Copies are one class.  For each signature the smallest class is a hub; the members are verified against it.  Linked
-classes form components; a signature whose members still lie in several components then has its members of different
-components verified against each other.  A pair inside one component needs no check, so a group of any size costs
-its size, and no link between components is missed.
+classes form components; members of one signature that still lie in different components are compared by size and
+sketch, and the few that could be similar are gathered into candidate clusters.  Within a cluster, cut into pairs of
+blocks, sets of different components are compared exactly.  A pair inside one component needs no check, and tasks
+return a link only where it joins two components, so rows stay in proportion to members and no join is missed.
 
 Defined results: a null or wordless text has no shingles, links with nothing and is its own component; a text of fewer
 words than a shingle is one shingle; repeated ids are separate rows; a null id gets the component of its class, null where no
@@ -173,53 +174,81 @@ def near_enough(pairs: DataFrame, info: DataFrame, per: int) -> DataFrame:
     return sized.select("a", "b", "n", "m", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def across(members: DataFrame, info: DataFrame, per: int, block: int = 1024) -> DataFrame:
-    """(a, b) pairs of a signature's members (sig, c, l) with different labels ``l`` that sizes and sketches allow.
-
-    Sketches are compared inside the tasks, so only the few pairs that pass become rows.  A signature with more than
-    ``block`` members is cut into blocks, and each pair of blocks is a task's group of its own.
-    """
-    sizes = members.groupBy("sig").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
+def _blocked(members: DataFrame, by: str, block: int, *columns: str) -> DataFrame:
+    """Deal the rows of each ``by`` into pairs of blocks of about ``block`` rows: (by, low, high, own, columns)."""
+    sizes = members.groupBy(by).agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
     sizes = written(sizes.where("blocks > 1"), "crowded")
-    rows = members.join(info.select("c", "n_shingles", "sketch"), "c").join(F.broadcast(sizes) if sizes.count() <= BROADCAST_KEYS else sizes, "sig", "left")
+    rows = members.join(F.broadcast(sizes) if sizes.count() <= BROADCAST_KEYS else sizes, by, "left")
     rows = rows.withColumn("blocks", F.coalesce("blocks", F.lit(1))).withColumn("own", F.pmod(F.xxhash64("c"), F.col("blocks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    rows = rows.select("sig", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", "c", "l", F.col("n_shingles").alias("n"), "sketch")
+    rows = rows.select(by, F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", *columns)
     parts = max(int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")), 2)
-    dealt = rows.repartition(parts, "sig", "low", "high").sortWithinPartitions("sig", "low", "high", "c")
-
-    def pairs(group):
-        c, l, n, own, sketches = (np.array(x) for x in zip(*group, strict=True))
-        x = np.frombuffer(b"".join(g[4] for g in group), np.uint8).reshape(-1, SKETCH).astype(np.int16)
-        for i in range(len(c) - 1):
-            j = np.arange(i + 1, len(c))
-            j = j[(l[j] != l[i]) & (100 * np.minimum(n[j], n[i]) >= per * np.maximum(n[j], n[i])) & (mixed(own, i, j))]
-            if len(j):
-                j = j[np.abs(x[j] - x[i]).sum(axis=1, dtype=np.int64) * (100 + per) <= (n[j] + n[i]) * (100 - per)]
-                for k in j:
-                    yield int(min(c[i], c[k])), int(max(c[i], c[k]))
-
-    def mixed(own, i, j):
-        return (own[j] != own[i]) if own.min() != own.max() else np.ones(len(j), bool)
+    return rows.repartition(parts, by, "low", "high").sortWithinPartitions(by, "low", "high", "c")
+
+
+def _joining(group: list[tuple], per: int, exact: bool):
+    """(a, b) pairs that join different labels of a group of (own, c, l, n, sketch, hashes), as sizes and sketches allow, or exactly."""
+    own, c, l, n = (np.array(x) for x in list(zip(*group, strict=True))[:4])
+    x = np.frombuffer(b"".join(g[4] for g in group), np.uint8).reshape(-1, SKETCH).astype(np.int16)
+    sets = [np.frombuffer(g[5], U64) for g in group] if exact else []
+    # what is joined so far: by verified links whole labels, by possible ones single members
+    joined, mixed = l.copy() if exact else np.arange(len(c)), own.min() != own.max()
+    for i in range(len(c) - 1):
+        j = np.arange(i + 1, len(c))
+        j = j[(l[j] != l[i]) & (joined[j] != joined[i]) & (100 * np.minimum(n[j], n[i]) >= per * np.maximum(n[j], n[i])) & ((own[j] != own[i]) | (not mixed))]
+        if len(j):
+            j = j[np.abs(x[j] - x[i]).sum(axis=1, dtype=np.int64) * (100 + per) <= (n[j] + n[i]) * (100 - per)]
+        if len(j) and exact:
+            ends = np.cumsum([len(sets[k]) for k in j])
+            every = np.concatenate([sets[k] for k in j])
+            at = np.searchsorted(sets[i], every)
+            hit = np.concatenate([[0], np.cumsum(sets[i][np.minimum(at, len(sets[i]) - 1)] == every)])
+            common = hit[ends] - hit[np.concatenate([[0], ends[:-1]])]
+            j = j[100 * common >= per * (n[j] + n[i] - common)]
+        for k in j:
+            if joined[k] != joined[i]:
+                yield int(min(c[i], c[k])), int(max(c[i], c[k]))
+                joined[joined == joined[k]] = joined[i]
+
+
+def _grouped(dealt: DataFrame, by: str, per: int, exact: bool) -> DataFrame:
+    names = ["own", "c", "l", "n", "sketch", *(["hashes"] if exact else [])]
 
     def run(batches):
         key, group, found = None, [], set()
         for batch in batches:
-            columns = [batch.column(k).to_pylist() for k in ("sig", "low", "high", "c", "l", "n", "own", "sketch")]
-            for row in zip(*columns, strict=True):
+            for row in zip(*(batch.column(k).to_pylist() for k in (by, "low", "high", *names)), strict=True):
                 if row[:3] != key:
-                    found.update(pairs(group) if len(group) > 1 else ())
+                    found.update(_joining(group, per, exact) if len(group) > 1 else ())
                     key, group = row[:3], []
                 group.append(row[3:])
-            if len(found) > 100_000:
+            if len(found) > 50_000:
                 yield _pairs(found)
                 found = set()
-        found.update(pairs(group) if len(group) > 1 else ())
+        found.update(_joining(group, per, exact) if len(group) > 1 else ())
         yield _pairs(found)
 
     return dealt.mapInArrow(run, "a long, b long").distinct()
 
 
+def clusters(members: DataFrame, info: DataFrame, per: int, block: int = 1024) -> DataFrame:
+    """(node, label): candidate clusters of a signature's members (sig, c, l) with different labels ``l``, by sizes and sketches."""
+    rows = members.join(info.select("c", F.col("n_shingles").alias("n"), "sketch"), "c")
+    found = _grouped(_blocked(rows, "sig", block, "c", "l", "n", "sketch"), "sig", per, False)
+    return components(written(found, "candidates"))
+
+
+def settle(docs: DataFrame, info: DataFrame, near: DataFrame, labels: DataFrame, width: int, per: int, block: int = 512) -> DataFrame:
+    """Links that join different labels inside the candidate clusters ``near`` (node, label), by exact comparison."""
+    ids = near.select(F.col("node").alias("a"), F.col("label").alias("b"))
+    hashes = class_sets(docs, info, ids, width)
+    rows = near.select(F.col("node").alias("c"), F.col("label").alias("cluster")).join(hashes, "c").join(info.select("c", F.col("n_shingles").alias("n"), "sketch"), "c")
+    rows = rows.join(labels.select(F.col("node").alias("c"), F.col("label").alias("l")), "c", "left").withColumn("l", F.coalesce("l", "c"))
+    links = written(_grouped(_blocked(rows, "cluster", block, "c", "l", "n", "sketch", "hashes"), "cluster", per, True), "links")
+    discard(hashes)
+    return links
+
+
 def _pairs(found) -> pa.RecordBatch:
     a, b = zip(*found, strict=True) if found else ((), ())
     return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
@@ -274,7 +303,7 @@ def verified(docs: DataFrame, info: DataFrame, pairs: DataFrame, width: int, per
 
 
 def link_components(docs: DataFrame, width: int = 4, per: int = 85) -> DataFrame:
-    """One row for each document: doc_id, n_shingles, component_id, n_links (verified links of its class)."""
+    """One row for each document: doc_id, n_shingles, component_id."""
     docs = docs.select("doc_id", "text")
     sets = written(document_sets(docs, width, per), "sets")
     rows = sets.where("c is not null").select("c", F.explode("sigs").alias("sig"))
@@ -294,11 +323,10 @@ def link_components(docs: DataFrame, width: int = 4, per: int = 85) -> DataFrame
     outside = written(labelled.where("l <> hub_l").select("sig", "c", "l"), "outside")
     inside = labelled.join(outside.select("sig").distinct(), "sig", "left_semi").where("l = hub_l").select("sig", "c", "l")
     all_ = written(outside.union(inside), "unsettled")
-    links = written(links.union(verified(docs, info, across(all_, info, per), width, per)), "links")
+    links = written(links.union(settle(docs, info, clusters(all_, info, per), labels, width, per)), "links")
     labels = components(links)
 
-    ends = links.select("a").union(links.select("b")).groupBy(F.col("a").alias("c")).agg(F.count("*").alias("n_links"))
     named = sets.select("doc_id", "n_shingles", "c").join(labels.withColumnRenamed("node", "c"), "c", "left").withColumn("label", F.coalesce("label", "c"))
-    least = named.where("label is not null").groupBy("label").agg(F.min("doc_id").alias("least"))
-    out = named.join(least, "label", "left").join(ends, "c", "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    named = written(named, "named")
+    least = written(named.where("label is not null").groupBy("label").agg(F.min("doc_id").alias("least")), "least")
+    return named.join(least, "label", "left").select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"))
