@@ -47,21 +47,23 @@ def cover(points: str, dims: int, bits: int, sigma: int, counts: bool = True, gr
 
 def level_cover(points: str, dims: int, bits: int, sigma: int) -> str:
     """The cover by occupied boxes and their parents' neighbours, for sets too large for point pairs: (depth, kappa, a_key, b_key, a_n, b_n)."""
-    xs = ", ".join(f"y{j}" for j in range(dims))
-    boxes = ", ".join(f"(x{j} << {PAD}) >> ({bits + PAD} - k) y{j}" for j in range(dims))
-    axes = " cross join ".join(f"(select unnest(range(-1, 2)) o{j})" for j in range(dims))
+    each = lambda form: ", ".join(form.format(j=j) for j in range(dims))
     first = "case " + " ".join(f"when o{j} <> 0 then o{j}" for j in range(dims)) + " else 0 end"
-    near = " and ".join(f"(b.y{j} >> 1) = (a.y{j} >> 1) + o{j}" for j in range(dims))
-    gap = "greatest(" + ", ".join(f"abs(a.y{j} - b.y{j})" for j in range(dims)) + ")"
-    pick = ", ".join([*(f"a.y{j} a{j}" for j in range(dims)), *(f"b.y{j} b{j}" for j in range(dims))])
-    down = lambda t, s: f"{t}.grp = m.grp and {t}.k = m.k + {sigma} and " + " and ".join(f"({t}.y{j} >> {sigma}) = m.{s}{j}" for j in range(dims))
-    la, lb = ("[" + ", ".join(f"{t}.y{j}" for j in range(dims)) + "]" for t in ("u", "v"))
-    return f"""with p as ({points}), o as (select grp, k, {boxes}, count(*) n from p, (select unnest(range(2, {bits + 2 + sigma})) k) group by grp, k, {xs}),
+    axes = " cross join ".join(f"(select unnest(range(-1, 2)) o{j})" for j in range(dims))
+    gap = f"greatest({each('abs(a.y{j} - b.y{j})')})"
+    la, lb = f"[{each('m.u{j}')}]", f"[{each('v.y{j}')}]"
+    met = lambda t, s: f"{t}.grp = m.grp and {t}.t = m.k + {sigma} and " + " and ".join(f"{t}.z{j} = m.{s}{j}" for j in range(dims))
+    return f"""with p as materialized ({points}),
+        o as materialized (select grp, k, {each('(x{j} << ' + str(PAD) + ') >> (' + str(bits + PAD) + ' - k) y{j}')}, count(*) n from p, (select unnest(range(2, {bits + 2 + sigma})) k) group by grp, k, {each('y{j}')}),
         f as (select * from {axes} where {first} > 0),
-        m as (select a.grp, a.k, {pick} from o a cross join f join o b on b.grp = a.grp and b.k = a.k and {near} where a.k <= {bits + 1} and {gap} > 1)
+        a as materialized (select grp, k, {each('y{j}')}, {each('(y{j} >> 1) + o{j} n{j}')} from o cross join f where k <= {bits + 1}),
+        b as materialized (select grp, k, {each('y{j}')}, {each('y{j} >> 1 n{j}')} from o where k <= {bits + 1}),
+        m as materialized (select a.grp, a.k, {each('a.y{j} a{j}')}, {each('b.y{j} b{j}')} from a join b using (grp, k, {each('n{j}')}) where {gap} > 1),
+        w as materialized (select grp, k t, n, {each('y{j}')}, {each(f'y{{j}} >> {sigma} z{{j}}')} from o),
+        h as materialized (select m.*, u.n un, {each('u.y{j} u{j}')} from m join w u on {met('u', 'a')})
         select cast(m.k + {sigma} as int) depth, cast(m.k as int) kappa, array_to_string(least({la}, {lb}), ',') a_key, array_to_string(greatest({la}, {lb}), ',') b_key,
-        case when {la} < {lb} then u.n else v.n end a_n, case when {la} < {lb} then v.n else u.n end b_n
-        from m join o u on {down('u', 'a')} join o v on {down('v', 'b')}"""
+        case when {la} < {lb} then m.un else v.n end a_n, case when {la} < {lb} then v.n else m.un end b_n
+        from h m join w v on {met('v', 'b')}"""
 
 
 def new_pairs(points: str, probes: str, dims: int, bits: int, s_sigma: list[tuple[float, int]]) -> str:
