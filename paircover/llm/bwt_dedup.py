@@ -11,8 +11,10 @@ breadth first: at level L, an interval whose right boundary is still open gives
 Boundaries that are open after level ``width - 1`` separate suffixes that share ``width`` bytes or more: the repeats.
 
 A hash with more than ``CROWD`` different stretches (a passage that a large share of all documents hold, each in its
-own context) is spread by window instead: 128-bit window fingerprints are counted with a map-side combine and met
-again, which finds the same windows without bringing the group together.
+own context) is split first: its windows are halved by their distance from the hash's place, and each half is keyed by
+the bytes that all its windows have in common, so only stretches that agree on longer and longer strings stay together.
+Equal halves are counted and leave; groups that are small enough go to the transform; the rest is halved again.  After
+at most nine rounds a half is one window, and equal windows are equal halves.
 
 Defined results: a null text is empty; texts shorter than ``width`` lose nothing; rows with equal id and text count as
 different documents (so both are repeats); null ids are kept; an empty table gives no rows; other columns are ignored.
@@ -53,7 +55,7 @@ def prefix_sums(data: bytes) -> tuple[np.ndarray, np.ndarray]:
 
 
 def stretches(data: bytes, width: int, gram: int):
-    """(hash, content, first window, last window) of every stretch; long texts are walked in pieces of PIECE windows."""
+    """(hash, content, first window, last window, the hash's place) of every stretch; long texts are walked in pieces of PIECE windows."""
     found = []
     for start in range(0, len(data) - width + 1, PIECE):
         part = data[start : start + PIECE + width - 1]
@@ -65,7 +67,8 @@ def stretches(data: bytes, width: int, gram: int):
         first = np.flatnonzero(np.concatenate([[True], least[1:] != least[:-1]]))
         last = np.concatenate([first[1:], [len(least)]]) - 1
         content = mix64(mix64((total[last + width] - total[first]) * down[first]) + (last - first).astype(U64))
-        found.append((grams[(least[first] & PLACE).astype(np.int64)], content, first + start, last + start))
+        place = (least[first] & PLACE).astype(np.int64)
+        found.append((grams[place], content, first + start, last + start, place + start))
     return [np.concatenate(c) for c in zip(*found, strict=True)]
 
 
@@ -80,13 +83,13 @@ def find_stretches(docs: DataFrame, width: int, gram: int) -> DataFrame:
                 for k, x in zip(part.column("k").to_numpy(), part.column("text").cast(pa.large_binary()), strict=True):
                     data = x.as_py() or b""
                     if len(data) >= width:
-                        h, g, a, b = stretches(data, width, gram)
-                        found.append((h.view(np.int64), g.view(np.int64), np.full(len(h), k), a, b))
+                        h, g, a, b, p = stretches(data, width, gram)
+                        found.append((h.view(np.int64), g.view(np.int64), np.full(len(h), k), a, b, p))
                 if found:
                     columns = [pa.array(np.concatenate(c)) for c in zip(*found, strict=True)]
-                    yield pa.RecordBatch.from_arrays(columns, names=["h", "g", "k", "a", "b"])
+                    yield pa.RecordBatch.from_arrays(columns, names=["h", "g", "k", "a", "b", "p"])
 
-    return docs.mapInArrow(run, "h long, g long, k long, a long, b long")
+    return docs.mapInArrow(run, "h long, g long, k long, a long, b long, p long")
 
 
 def order_by_prefix(text: np.ndarray, depth: int) -> np.ndarray:
@@ -186,26 +189,60 @@ def partial_repeats(fragments: DataFrame, width: int, parts: int) -> DataFrame:
     return dealt.mapInArrow(run, "h long, g long, k long, a long, b long")
 
 
-def window_prints(fragments: DataFrame, width: int) -> DataFrame:
-    """(h, g, k, a, w1, w2): a row for each window of each fragment, with a 128-bit fingerprint."""
+FRAGMENT = "h long, g long, k long, a long, b long, p long, far int, reach int, piece binary"
+
+
+def halves(fragments: DataFrame, width: int) -> DataFrame:
+    """Each fragment in two, by the distance of a window's start before the place ``p``: ``far`` is the least distance of the range, ``reach`` its size.
+
+    ``h`` becomes the hash of the old one, the range and the bytes that all windows of the range share; ``g`` that of the piece.
+    """
+
+    def hashed(data: bytes) -> int:
+        return int.from_bytes(hashlib.blake2b(data, digest_size=8).digest(), "little", signed=True)
+
+    def split(h, g, k, a, b, p, far, reach, piece):
+        half = (reach + 1) // 2
+        for low, size in ((far, half), (far + half, reach - half)):
+            first, last = max(a, p - low - size + 1), min(b, p - low)
+            if first <= last:
+                core = piece[p - low - a : p - low - size + 1 + width - a] if size else b""
+                part = piece[first - a : last - a + width]
+                yield hashed(b"%d:%d:%d:" % (h, low, size) + core), hashed(part), k, first, last, p, low, size, part
+
+    names = [x.split(" ")[0] for x in FRAGMENT.split(", ")]
+    kinds = [pa.int64()] * 6 + [pa.int32()] * 2 + [pa.binary()]
 
     def run(batches):
         for batch in batches:
-            for h, g, k, a, piece in zip(*(batch.column(c).to_pylist() for c in ("h", "g", "k", "a", "piece")), strict=True):
-                total, down = prefix_sums(piece)
-                raw = (total[width:] - total[:-width]) * down[: len(piece) - width + 1]
-                mirrored, _ = prefix_sums(piece[::-1])
-                other = ((mirrored[width:] - mirrored[:-width]) * down[: len(piece) - width + 1])[::-1]
-                n = len(raw)
-                columns = [np.full(n, h), np.full(n, g), np.full(n, k), a + np.arange(n), mix64(raw).view(np.int64), mix64(other).view(np.int64)]
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["h", "g", "k", "a", "w1", "w2"])
-
-    return fragments.select("h", "g", "k", "a", "piece").mapInArrow(run, "h long, g long, k long, a long, w1 long, w2 long")
+            rows = [x for row in zip(*(batch.column(c).to_pylist() for c in names), strict=True) for x in split(*row)]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds)], names=names)
+
+    return fragments.select(*names).mapInArrow(run, FRAGMENT)
+
+
+def thin_out(loud: DataFrame, width: int, gram: int, crowd: int) -> tuple[list[DataFrame], list[DataFrame]]:
+    """(ranges that are repeats as a whole, fragments for the transform) of the fragments of crowded hashes."""
+    loud = loud.select("h", "g", "k", "a", "b", "p", F.lit(0).alias("far"), F.lit(width - gram + 1).alias("reach"), "piece")
+    whole, quiet = [], []
+    while loud.limit(1).count():
+        parts = written(halves(loud, width), "halves")
+        kinds = written(parts.groupBy("h", "g").agg(F.count("*").alias("n"), F.min(F.struct("k", "a")).alias("at")), "kinds")
+        twice = written(kinds.where("n > 1").select("h", "g"), "whole")
+        whole.append(written(parts.join(twice, ["h", "g"]).select("k", "a", "b"), "repeats"))
+        shared = written(kinds.groupBy("h").agg(F.count("*").alias("c")).where("c > 1"), "shared-hashes")
+        # the first of equal parts stands for all of them
+        firsts = parts.join(kinds.select("h", "g", F.col("at.k").alias("k"), F.col("at.a").alias("a")), ["h", "g", "k", "a"]).dropDuplicates(["h", "g"])
+        left = written(firsts.join(shared, "h"), "left")
+        quiet.append(left.where(F.col("c") <= crowd).select("h", "g", "k", "a", "piece"))
+        loud = left.where(F.col("c") > crowd).drop("c")
+        discard(parts, kinds, twice, shared)
+    return whole, quiet
 
 
 def fetch(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """The bytes of the wanted stretches (h, g, k, a, b, c): one row for each, with ``piece``."""
-    by_doc = wanted.groupBy("k").agg(F.collect_list(F.struct("h", "g", "a", "b", "c")).alias("parts"))
+    """The bytes of the wanted stretches (h, g, k, a, b, p, c): one row for each, with ``piece``."""
+    by_doc = wanted.groupBy("k").agg(F.collect_list(F.struct("h", "g", "a", "b", "p", "c")).alias("parts"))
     by_doc = written(by_doc, "wanted")
     if by_doc.count() <= BROADCAST_KEYS:
         docs = docs.join(F.broadcast(by_doc.select("k")), "k", "left_semi")
@@ -214,31 +251,32 @@ def fetch(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
         for batch in batches:
             for k, text, parts in zip(batch.column("k").to_pylist(), batch.column("text").cast(pa.large_binary()), batch.column("parts").to_pylist(), strict=True):
                 data = text.as_py()
-                columns = [[p["h"] for p in parts], [p["g"] for p in parts], [k] * len(parts), [p["a"] for p in parts], [p["c"] for p in parts]]
+                columns = [[p["h"] for p in parts], [p["g"] for p in parts], [k] * len(parts), *([p[c] for p in parts] for c in "abpc")]
                 pieces = [data[p["a"] : p["b"] + width] for p in parts]
-                yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in columns), pa.array(pieces, pa.binary())], names=["h", "g", "k", "a", "c", "piece"])
+                yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in columns), pa.array(pieces, pa.binary())], names=["h", "g", "k", "a", "b", "p", "c", "piece"])
 
-    return docs.join(by_doc, "k").select("k", "text", "parts").mapInArrow(run, "h long, g long, k long, a long, c long, piece binary")
+    return docs.join(by_doc, "k").select("k", "text", "parts").mapInArrow(run, "h long, g long, k long, a long, b long, p long, c long, piece binary")
 
 
 def repeated_windows(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, crowd: int = CROWD) -> DataFrame:
     """(k, a, b): ranges of window starts that are repeats.  ``docs``: (k, text)."""
     spark = docs.sparkSession
     found = written(find_stretches(docs, width, gram), "stretches")
-    kinds = found.groupBy("h", "g").agg(F.count("*").alias("n"), F.min(F.struct("k", "a", "b")).alias("at"))
-    kinds = written(kinds.select("h", "g", "n", "at.k", "at.a", "at.b"), "kinds")
+    kinds = found.groupBy("h", "g").agg(F.count("*").alias("n"), F.min(F.struct("k", "a", "b", "p")).alias("at"))
+    kinds = written(kinds.select("h", "g", "n", "at.k", "at.a", "at.b", "at.p"), "kinds")
     shared = written(kinds.groupBy("h").agg(F.count("*").alias("c")).where("c > 1"), "shared-hashes")
     whole = written(kinds.where("n > 1").select("h", "g"), "whole")
     everywhere = found.join(whole, ["h", "g"]).select("k", "a", "b")
-    pieces = written(fetch(docs, kinds.join(shared, "h").select("h", "g", "k", "a", "b", "c"), width), "pieces")
-    quiet, loud = pieces.where(F.col("c") <= crowd), pieces.where(F.col("c") > crowd)
+    pieces = written(fetch(docs, kinds.join(shared, "h").select("h", "g", "k", "a", "b", "p", "c"), width), "pieces")
+    repeats_, quiet = thin_out(pieces.where(F.col("c") > crowd), width, gram, crowd)
+    for_transform = pieces.where(F.col("c") <= crowd).select("h", "g", "k", "a", "piece")
+    for fragments in quiet:
+        for_transform = for_transform.unionByName(fragments)
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 2)
-    part = partial_repeats(quiet, width, parts)
-    prints = written(window_prints(loud, width), "prints")
-    twice = written(prints.groupBy("w1", "w2").agg(F.count("*").alias("n")).where("n > 1").select("w1", "w2"), "twice")
-    crowded = prints.join(twice, ["w1", "w2"]).select("h", "g", "k", "a", F.col("a").alias("b"))
-    # a stretch that is found as a whole more than once is told by ``everywhere``; here its first place is told again
-    return everywhere.unionByName(written(part.unionByName(crowded).select("k", "a", "b"), "part"))
+    out = everywhere.unionByName(written(partial_repeats(for_transform, width, parts).select("k", "a", "b"), "part"))
+    for ranges in repeats_:
+        out = out.unionByName(ranges)
+    return out
 
 
 def remove_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, crowd: int = CROWD) -> DataFrame:
