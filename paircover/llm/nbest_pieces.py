@@ -1,8 +1,8 @@
 """SentencePiece encoding and decoding with exact N-best segmentation.
 
 A text is normalised the SentencePiece way (one leading space mark, spaces written as the mark).  No piece of the
-vocabulary holds a mark after another character, and a character outside the vocabulary is spelt in bytes, so the piece
-lattice of a text splits without loss at those places into short *units*.  For each unit a forward Viterbi pass gives
+vocabulary holds a mark after another character, none a punctuation mark after a letter, and a character outside the
+vocabulary is spelt in bytes; so the piece lattice of a text splits without loss at those places into short *units*.  For each unit a forward Viterbi pass gives
 the best score of every prefix; those scores are the exact heuristic of a backward A-star search, which therefore pops
 complete segmentations in order of their score.  The N best of a whole text combine the N best of its units: only the
 N-1 units whose second choice costs least can differ from their best segmentation.
@@ -34,7 +34,7 @@ LITERAL = MARK + "\0"
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SCHEMA = "doc_id long, n_pieces long, score long, nbest_scores array<long>, ids array<int>, round_trip boolean"
 #: A worker forgets its units when it holds so many; a unit longer than LONG is never kept.
-KEEP_UNITS, LONG = 400_000, 64
+KEEP_UNITS, LONG = 600_000, 64
 
 
 @dataclass
@@ -48,16 +48,32 @@ class PieceModel:
     longest: int = field(init=False)
     heads: frozenset = field(init=False)
     units: re.Pattern = field(init=False)
-    table: dict = field(init=False)
+    trie: dict = field(init=False)  # letter to (what follows, piece or -1, cost)
     known: dict = field(init=False, default_factory=dict)
     searched: dict = field(init=False, default_factory=dict)
 
     def __post_init__(self):
         self.longest = max(map(len, self.cost), default=1)
         self.heads = frozenset(p[:k] for p in self.cost for k in range(1, len(p)))
-        self.table = {p: (-1, 0, True) for p in self.heads} | {p: (*c, p in self.heads) for p, c in self.cost.items()}
-        letters = "".join(re.escape(c) for c in sorted({c for p in self.cost for c in p} - {MARK}))
-        self.units = re.compile(f"{MARK}*[{letters}]+|{MARK}+|." if letters else f"{MARK}+|.", re.S)
+        self.trie = {}
+        for piece, (k, c) in self.cost.items():
+            node = self.trie
+            for letter in piece[:-1]:
+                node = node.setdefault(letter, ({}, -1, 0))[0]
+            node[piece[-1]] = (node.get(piece[-1], ({},))[0], k, c)
+        letters = {c for p in self.cost for c in p} - {MARK}
+        before: dict[str, set[str]] = {}
+        for piece in self.cost:
+            for x, y in zip(piece, piece[1:], strict=False):
+                before.setdefault(y, set()).add(x)
+        # openers: letters that no piece has after any letter but an opener, so a unit ends before them
+        openers, size = {c for c in letters if not c.isalpha()}, -1
+        while size != len(openers):
+            size = len(openers)
+            openers = {c for c in openers if before.get(c, set()) <= openers | {MARK}}
+        of = lambda chars: "[" + "".join(map(re.escape, sorted(chars))) + "]" if chars else "(?!)"
+        opener, inner = of(openers), of(letters - openers)
+        self.units = re.compile(f"{MARK}*(?:{opener}*{inner}+|{opener}+)|{MARK}+|.", re.S)
 
     # -- one unit ---------------------------------------------------------
 
@@ -110,32 +126,32 @@ class PieceModel:
         if unit == LITERAL:
             ids = [self.byte_ids[x] for x in MARK.encode()]
             return self.byte_cost * len(ids), tuple(ids), -1
-        n, table, far = len(unit), self.table.get, 1 << 60
+        n, far = len(unit), 1 << 60
         best, other = [0] + [far] * n, [far] * (n + 1)
         back: list = [None] * (n + 1)
         for i in range(n):
-            one, two, alone = best[i], other[i], True
-            for j in range(i + 1, n + 1):
-                edge = table(unit[i:j])
-                if edge is None:
+            one, two, node = best[i], other[i], self.trie
+            for j in range(i, n):
+                step = node.get(unit[j])
+                if step is None:
                     break
-                piece, c, more = edge
+                node, piece, c = step
                 if piece >= 0:
-                    alone = alone and j > i + 1
-                    if one + c < best[j]:
-                        other[j] = min(best[j], two + c)
-                        best[j], back[j] = one + c, (i, piece)
-                    elif one + c < other[j]:
-                        other[j] = one + c
-                if not more:
-                    break
-            if alone:
-                j, c = i + 1, self.byte_cost * len(unit[i].encode())
-                if one + c < best[j]:
-                    other[j] = min(best[j], two + c)
-                    best[j], back[j] = one + c, (i, -1)
-                elif one + c < other[j]:
-                    other[j] = one + c
+                    v, b = one + c, best[j + 1]
+                    if v < b:
+                        w = two + c
+                        other[j + 1] = w if w < b else b
+                        best[j + 1], back[j + 1] = v, (i, piece)
+                    elif v < other[j + 1]:
+                        other[j + 1] = v
+            if unit[i] not in self.cost:
+                c = self.byte_cost * len(unit[i].encode())
+                v, b = one + c, best[i + 1]
+                if v < b:
+                    other[i + 1] = min(b, two + c)
+                    best[i + 1], back[i + 1] = v, (i, -1)
+                elif v < other[i + 1]:
+                    other[i + 1] = v
         ids, at = [], n
         while at:
             i, piece = back[at]
@@ -190,7 +206,9 @@ class PieceModel:
         return out
 
     def _combine(self, units, found, n):
-        open_ = heapq.nsmallest(n - 1, [(f[2], k) for k, f in enumerate(found) if f[2] >= 0]) if n > 1 else []
+        extra = [f[2] for f in found]
+        near = self._near(extra, n) if n > 1 else -1
+        open_ = heapq.nsmallest(n - 1, [(d, k) for k, d in enumerate(extra) if 0 <= d <= near]) if n > 1 else []
         best = [(0, {})]
         for _, k in open_:
             ways = self.ways(units[k], n)
@@ -198,6 +216,12 @@ class PieceModel:
             best = heapq.nsmallest(n, [(d + w - base, {**p, k: ids} if r else p) for d, p in best for r, (w, ids) in enumerate(ways)], key=lambda x: x[0])
         return best
 
+    @staticmethod
+    def _near(extra: list[int], n: int) -> int:
+        """A bound that at least n - 1 of the second choices' costs do not exceed, if there are so many."""
+        least = heapq.nsmallest(n - 1, [d for d in extra if d >= 0])
+        return least[-1] if least else -1
+
     def decode(self, ids) -> str:
         data = b"".join(map(self.pieces.__getitem__, ids))
         return data.decode("utf-8", "replace")[1:]
