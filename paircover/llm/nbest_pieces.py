@@ -33,8 +33,8 @@ MARK = "▁"
 LITERAL = MARK + "\0"
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SCHEMA = "doc_id long, n_pieces long, score long, nbest_scores array<long>, ids array<int>, round_trip boolean"
-#: A worker forgets its units when it holds so many; a unit longer than LONG is never kept.
-KEEP_UNITS, LONG = 600_000, 64
+#: A worker forgets its units when it holds so many, and at the end of a task; a unit longer than LONG is never kept.
+KEEP_UNITS, LONG = 250_000, 64
 
 
 @dataclass
@@ -265,6 +265,8 @@ def encode(docs: DataFrame, n: int = 4, path: str = MODEL) -> DataFrame:
                     yield _batch(rows)
                     rows, size = [], 0
             yield _batch(rows)
+        model.known.clear()
+        model.searched.clear()
 
     return docs.select("doc_id", "text").mapInArrow(run, SCHEMA)
 
