@@ -1,14 +1,19 @@
 """PII: pattern spans, and terms that give protected values away.  DataFrame functions only.
 
 E-mail addresses, IP addresses, card and phone numbers are found by pattern and checked (part sizes, Luhn sum, digit
-counts).  Corpus co-occurrence then tells which other terms reveal a protected value: over documents as contexts, a
-term t that stands on a line with value v discloses the share ``PMI(t; v) / IC(v)`` of v's information, where
-``PMI = log2(N df(t,v) / (df(t) df(v)))`` and ``IC = log2(N / df(v))``.  A term whose share reaches ``threshold`` in at
-least ``support`` documents is a span of kind ``term`` wherever it stands on a line with that value.  Sanitising
-replaces values by their kind, and such terms by their own placeholder or by nothing.
-
-Each count is a hash aggregate over (value, term) or term rows; a value or term that a third of all documents share is
-combined before it is shuffled.  Nothing is collected.
+counts).  Corpus co-occurrence then tells which other terms reveal a protected value: a term t that stands with value
+v discloses the share ``PMI(t; v) / IC(v)`` of v's information, where ``PMI = log2(N df(t,v) / (df(t) df(v)))`` and
+``IC = log2(N / df(v))``.  A term whose share reaches ``threshold`` in at least ``support`` documents is a span of kind
+``term``.  With ``context="document"``, as in the query, t stands with v in every document that holds both, all four
+counts are of rows, and each occurrence in these documents is a span; with ``context="line"`` only occurrences on a
+line with the value count and are spans.  Sanitising replaces values by their kind, and such terms by their own
+placeholder or by nothing.
+
+Values that stand in the same documents have the same terms, so documents are scored against such classes of values:
+one class holds all values of a document that no other document has.  A term that is too frequent for a class, even
+if it stood in all its documents, leaves before pairs are counted.  Each count is a hash aggregate over (class or
+value, term) or term rows; a value or term that a third of all documents share is combined before it is shuffled.
+Nothing is collected but counts.
 
 Defined results: a null text is empty; a null id and repeated rows are kept, each row with its own result; spans are
 in code points, end exclusive; equal starts are in the order of the kinds; empty tables give no rows; other columns
@@ -109,19 +114,59 @@ def disclosing(texts: DataFrame, near: DataFrame, values: DataFrame, threshold:
     return scored.withColumn("share", pmi / F.log2(F.col("n") / F.col("df_value"))).where((F.col("df_value") < F.col("n")) & (F.col("share") >= threshold)).select("value", "term", "share")
 
 
-def find(docs: DataFrame, threshold: float = 0.9, support: int = 3) -> DataFrame:
+def classes_of(slim: DataFrame) -> DataFrame:
+    """(k, classes): the classes of values that each document holds, as structs of a key and ``df_value``."""
+    values = slim.where(F.size("base") > 0).select("k", F.explode(F.array_distinct("base.value")).alias("value"))
+    h = F.xxhash64("k")
+    half = lambda shift: F.sum(F.shiftrightunsigned(h, shift).bitwiseAND(F.lit(0xFFFFFFFF)))
+    same = values.groupBy("value").agg(F.count("*").alias("df_value"), half(0).alias("low"), half(32).alias("high"))
+    named = values.join(same, "value").select("k", F.struct("low", "high", "df_value").alias("c"))
+    return named.groupBy("k").agg(F.collect_set("c").alias("classes"))
+
+
+def document_terms(texts: DataFrame, slim: DataFrame, threshold: float, support: int, pattern: str = TERM) -> DataFrame:
+    """(k, told): the terms of each document that disclose one of its values, over whole documents."""
+    n = texts.count()
+    found = F.array_distinct(F.transform(F.regexp_extract_all("text", F.lit(pattern), F.lit(0)), F.lower))
+    held = slim.where(F.size("base") > 0).select("k", found.alias("terms"))
+    wanted = written(held.select(F.explode("terms").alias("term")).distinct(), "wanted")
+    words = texts.select(F.explode(found).alias("term"))
+    if wanted.count() <= 200_000:
+        df_term = words.join(F.broadcast(wanted), "term", "left_semi").groupBy("term").agg(F.count("*").alias("df_term"))
+    else:
+        df_term = words.groupBy("term").agg(F.count("*").alias("df_term")).join(wanted, "term", "left_semi")
+    df_term = written(df_term, "df-term")
+    rows = held.join(classes_of(slim), "k").select("k", "classes", F.explode("terms").alias("term"))
+    rows = rows.join(df_term, "term").select("k", "term", "df_term", F.explode("classes").alias("c"))
+    share = lambda pair: F.log2(n * pair / (F.col("df_term") * F.col("c.df_value"))) / F.log2(n / F.col("c.df_value"))
+    most = F.least(F.col("df_term"), F.col("c.df_value"))
+    near = written(rows.where((F.col("c.df_value") < n) & (most >= support)).where(share(most) >= threshold), "near")
+    pair = near.groupBy("c", "term").agg(F.count("*").alias("df_pair"), F.max("df_term").alias("df_term"))
+    told = pair.where((F.col("df_pair") >= support) & (share(F.col("df_pair")) >= threshold)).select("c", "term")
+    return near.join(told, ["c", "term"]).groupBy("k").agg(F.collect_set("term").alias("told"))
+
+
+def find(docs: DataFrame, threshold: float = 0.9, support: int = 3, context: str = "line") -> DataFrame:
     """All rows with ``spans``: array of (start, order, end, kind, value), base kinds first at equal starts."""
+    if context not in ("line", "document"):
+        raise ValueError("context is line or document")
     texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     keyed = texts.withColumn("k", F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("none")), F.md5("text")))
     based = base_spans(keyed)
     slim = written(based.select("doc_id", "k", "base", F.when(F.size("base") > 0, F.col("text")).alias("text")), "base")
-    near = written(line_terms(slim), "near")
-    values = slim.select("k", F.explode("base.value").alias("value"))
-    told = near.join(disclosing(texts, near, values, threshold, support), ["value", "term"])
-    terms = told.groupBy("k").agg(F.collect_set(F.struct("start", F.lit(len(KINDS)).alias("order"), "end", F.lit("term").alias("kind"), F.col("term").alias("value"))).alias("terms"))
+    span = lambda start, end, term: F.struct(start.alias("start"), F.lit(len(KINDS)).alias("order"), end.alias("end"), F.lit("term").alias("kind"), term.alias("value"))
+    if context == "document":
+        whole = _pieces(slim.join(document_terms(texts, slim, threshold, support), "k", "left"), "text", "t", TERM, F.col("told").isNotNull())
+        all_terms = _placed("t", lambda h, s, e: span(s, e, F.lower(h)))
+        whole = whole.select("doc_id", "k", "base", F.filter(all_terms, lambda t: F.array_contains("told", t["value"])).alias("terms"))
+    else:
+        near = written(line_terms(slim), "near")
+        values = slim.select("k", F.explode("base.value").alias("value"))
+        told = near.join(disclosing(texts, near, values, threshold, support), ["value", "term"])
+        whole = slim.join(told.groupBy("k").agg(F.collect_set(span(F.col("start"), F.col("end"), F.col("term"))).alias("terms")), "k", "left")
     clear = lambda t: ~F.exists("base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"]))
     added = F.coalesce(F.filter("terms", clear), F.array().cast("array<struct<start:int,order:int,end:int,kind:string,value:string>>"))
-    return slim.join(terms, "k", "left").select("doc_id", "k", "base", F.array_sort(F.concat("base", added)).alias("spans"))
+    return whole.select("doc_id", "k", "base", F.array_sort(F.concat("base", added)).alias("spans"))
 
 
 def joined(spans: Column) -> Column:

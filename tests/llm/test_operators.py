@@ -145,6 +145,16 @@ def test_disclosing_terms_and_sanitising(make):
     assert not pii_disclosure.find(make([])).collect()
 
 
+def test_disclosing_terms_over_whole_documents(make):
+    rows = [(k, f"Zorgon wrote from z@corp.example today\nthe other line {k}") for k in range(5)] + [(5, "Zorgon went\nto z@corp.example")] * 2
+    rows += [(10 + k, f"today the weather number {k} is other") for k in range(40)]
+    for support, more in ((1, True), (3, True), (6, False)):
+        found = pii_disclosure.find(make(rows), threshold=0.8, support=support, context="document")
+        spans = {r.doc_id: r.spans.split(",") for r in pii_disclosure.digest(found).collect()}
+        assert ("term:49:53" in spans[0]) == more and "term:0:6" in spans[0] and spans[10] == [""]
+        assert {"term:0:6", "email:15:29"} <= set(spans[5]) and ("term:7:11" in spans[5]) == (support == 1)
+
+
 # 5 ------------------------------------------------------------------------------
 
 def _pages(spark, rows):
