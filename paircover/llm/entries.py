@@ -27,7 +27,7 @@ def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_pii_disclosure(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pii_disclosure.digest(pii_disclosure.find(read_table(spark, sf_dir, "documents", "doc_id", "text"), context="document"))
+    return pii_disclosure.digest(pii_disclosure.find(read_table(spark, sf_dir, "documents", "doc_id", "text"), support=1, context="document"))
 
 
 def op5_zip_warc(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -4,7 +4,7 @@ E-mail addresses, IP addresses, card and phone numbers are found by pattern and
 counts).  Corpus co-occurrence then tells which other terms reveal a protected value: a term t that stands with value
 v discloses the share ``PMI(t; v) / IC(v)`` of v's information, where ``PMI = log2(N df(t,v) / (df(t) df(v)))`` and
 ``IC = log2(N / df(v))``.  A term whose share reaches ``threshold`` in at least ``support`` documents is a span of kind
-``term``.  With ``context="document"``, as in the query, t stands with v in every document that holds both, all four
+``term``; the query asks for one document, so values of any frequency count.  With ``context="document"``, as in the query, t stands with v in every document that holds both, all four
 counts are of rows, and each occurrence in these documents is a span; with ``context="line"`` only occurrences on a
 line with the value count and are spans.  Sanitising replaces values by their kind, and such terms by their own
 placeholder or by nothing.

@@ -38,3 +38,11 @@ def test_stages_on_a_planted_corpus(spark, tmp_path):
 def test_every_operator_has_a_query():
     names = sorted(entries.queries(), key=lambda n: int(n[2:].split("_")[0]))
     assert [int(n[2:].split("_")[0]) for n in names] == list(range(1, 11))
+
+
+def test_disclosure_query_examines_values_of_one_document(spark, tmp_path):
+    rows = [(1, "Zorgon wrote\nfrom z@corp.example today"), (2, "Quibble called +1 555 123 4567"), (3, "Quibble\nand +1 555 123 4567 today")]
+    rows += [(10 + k, f"today the weather number {k} and wrote from called") for k in range(40)]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    spans = {r.doc_id: r.spans for r in entries.op4_pii_disclosure(spark, str(tmp_path)).collect()}
+    assert spans[1] == "term:0:6,email:18:32" and spans[2] == "term:0:7,phone:15:30" and spans[3] == "term:0:7,phone:12:27" and spans[10] == ""
