@@ -36,7 +36,7 @@ PATTERNS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 #: Texts without this have no match and are spared the search.
-HINTS = {"email": "[^ ]@[A-Za-z0-9-]", "ip": r"[0-9]\.[0-9]", "card": "[0-9][0-9 -]{12}[0-9]", "phone": r"\+[0-9]"}
+HINTS = {"email": "[^ ]@[A-Za-z0-9-]", "ip": r"[0-9]\.[0-9]", "card": "(?:[0-9][ -]?){13}[0-9]", "phone": r"\+[0-9]"}
 TERM = r"[\p{L}][\p{L}\p{M}'-]{2,}+"
 SPAN = "struct<kind:string,start:int,end:int>"
 

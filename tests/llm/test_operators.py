@@ -134,6 +134,12 @@ def test_pattern_spans_against_brute_force(make):
     assert got == sorted(((i or 0), brute.pii(t)[0]) for i, t in PII_ROWS)
 
 
+def test_cards_with_every_digit_parted(make):
+    rows = [(1, "pay 4 1 1 1 1 1 1 1 1 1 1 1 1 1 1 1 now"), (2, "4-1-1-1-1-1-1-1-1-1-1-1-1-1-1-1"), (3, "4 1 1 1 1 1 1 1 1 1 1 1 1 1 1 2"), (4, "4 1-1 11 1-11 1 1 1 1 1 1 11")]
+    got = sorted(tuple(r)[:6] for r in pii_disclosure.digest(pii_disclosure.find(make(rows))).collect())
+    assert got == [(i, *brute.pii(t)[0]) for i, t in rows] and [r[3] for r in got] == [1, 1, 0, 1]
+
+
 def test_disclosing_terms_and_sanitising(make):
     rows = [(k, f"Zorgon wrote from z@corp.example today\nthe other line {k}") for k in range(5)]
     rows += [(10 + k, f"today the weather number {k} is other") for k in range(40)]
