@@ -1,10 +1,13 @@
 """Line dedup by pairwise alignment.
 
-Lines are 64-bit hashes.  Each hash that several documents share names its first holder; a later document with that
-line is paired with it.  That is one pair for each shared line at most, rare or frequent, so a line that a third of
-all documents hold costs one pair a document, and its first holder stands for all others.  The line sequences of a
-pair are aligned with a patience diff: lines that are unique on both sides and in order anchor the alignment, which is
-refined between anchors.  Aligned runs with at least ``min_words`` words are deleted from the later document.
+Lines are 64-bit hashes.  Keys are the single lines, and the shortest runs of lines with at least ``min_words`` words
+from each line on and back from each line.  A block of ``min_words`` words that two documents share consists of such
+runs, whichever of its lines other documents hold alone.  Each key that several documents share names its first holder;
+a later document with that key is paired with it.  That is one pair for each shared key at most, rare or frequent, so a
+run that a third of all documents hold costs one pair a document.  The line sequences of a pair are aligned with a
+patience diff: lines that are unique on both sides and in order anchor the alignment, which is refined between anchors.
+Aligned runs with at least ``min_words`` words are deleted from the later document.  Runs that stand in another order
+than the rest of what a pair shares are not aligned.
 
 Earlier and later go by (doc_id, digest of the text), null ids last.  Alignment is judged on the input, not on what is
 left, so the result doesn't depend on the order of work.
@@ -23,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import U64, mix64, powers, written
 
 MIN_WORDS = 10
 
@@ -98,16 +101,50 @@ def document_lines(docs: DataFrame) -> DataFrame:
     return parts.select("k", F.transform("parts", lambda x: F.xxhash64(x)).alias("lines"), F.transform("parts", count).alias("words")).dropDuplicates(["k"])
 
 
-def pairs_of(lines: DataFrame) -> DataFrame:
-    """(k, first): each document with the first holders of its shared lines."""
-    single = lines.select("k", F.explode(F.array_distinct(F.filter(F.arrays_zip("lines", "words"), lambda x: x["words"] > 0))).alias("x")).select("k", F.col("x.lines").alias("h"))
+def run_keys(lines: np.ndarray, words: np.ndarray, sizes: np.ndarray, min_words: int) -> tuple[np.ndarray, np.ndarray]:
+    """(document, key) of all lines with words and all shortest runs of documents laid end to end, each once."""
+    n = len(lines)
+    owner = np.repeat(np.arange(len(sizes)), sizes)
+    ends = np.cumsum(sizes)
+    heads, stops = (ends - sizes)[owner], ends[owner]
+    sums = np.concatenate([[0], np.cumsum(words)])
+    up, down = powers(n + 1)
+    total = np.zeros(n + 1, U64)
+    np.cumsum((lines.astype(np.int64).view(U64) + U64(1)) * up[:n], out=total[1:])
+    at = np.flatnonzero(words > 0)
+    forth = np.searchsorted(sums, sums[at] + min_words, "left")
+    back = np.searchsorted(sums, sums[at + 1] - min_words, "right") - 1
+    ahead, behind = forth <= stops[at], back >= heads[at]
+    first = np.concatenate([at, at[ahead], back[behind]])
+    last = np.concatenate([at + 1, forth[ahead], at[behind] + 1])
+    keys, docs = mix64((total[last] - total[first]) * down[first]), owner[first]
+    order = np.lexsort((keys, docs))
+    keys, docs = keys[order], docs[order]
+    new = np.ones(len(keys), bool)
+    new[1:] = (keys[1:] != keys[:-1]) | (docs[1:] != docs[:-1])
+    return docs[new], keys[new]
+
+
+def pairs_of(lines: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+    """(k, first): each document with the first holders of its shared lines and runs."""
+
+    def run(batches):
+        for batch in batches:
+            parts, words = batch.column("lines"), batch.column("words")
+            sizes = np.array([len(x) for x in parts], np.int64)
+            docs, keys = run_keys(parts.flatten().to_numpy(), words.flatten().to_numpy().astype(np.int64), sizes, min_words)
+            for start in range(0, len(docs), 100_000):
+                part = slice(start, start + 100_000)
+                yield pa.RecordBatch.from_arrays([batch.column("k").take(pa.array(docs[part])), pa.array(keys[part].view(np.int64))], names=["k", "h"])
+
+    single = written(lines.mapInArrow(run, "k struct<d:bigint,m:string>, h long"), "line-keys")
     holders = written(single.groupBy("h").agg(F.min("k").alias("first"), F.count("*").alias("df")).where("df > 1").select("h", "first"), "holders")
     return single.join(holders, "h").where("k <> first").select("k", "first").distinct()
 
 
 def deletions(lines: DataFrame, min_words: int) -> DataFrame:
     """(k, gone): the indices of the lines to delete."""
-    pairs = written(pairs_of(lines), "line-pairs")
+    pairs = written(pairs_of(lines, min_words), "line-pairs")
     early = lines.select(F.col("k").alias("first"), F.col("lines").alias("early"))
     both = pairs.join(early, "first").join(lines, "k").select("k", "early", "lines", "words")
 

@@ -290,6 +290,27 @@ def test_aligned_blocks_leave_the_later_document(make):
     assert out.count() == len(rows) and not line_align.dedup_lines(make([])).collect()
 
 
+def test_blocks_of_short_lines_meet_a_document_that_holds_them(make):
+    a, b, c = "one two three four five", "six seven eight nine ten", "red green"
+    long = "a line of its own that has ten words here"
+    rows = [(1, f"{a}\nx1"), (2, f"{b}\nx2"), (3, f"{c}\nx3"), (4, f"o4\n{a}\n\n{b}\nx4"), (5, f"o5\n{a}\n\n{b}\nx5"), (6, long), (7, f"o7\n{long}\n{c}\nx7"), (8, f"o8\n{long}\n{c}\nx8")]
+    got = {r.doc_id: r.text for r in line_align.dedup_lines(make(rows)).collect()}
+    assert got == dict(rows) | {5: "o5\nx5", 7: f"o7\n{c}\nx7", 8: "o8\nx8"}
+
+
+def test_every_shared_block_consists_of_keyed_runs():
+    rng = np.random.default_rng(3)
+    for _ in range(300):
+        block = rng.integers(0, 5, int(rng.integers(1, 8)))
+        if block.sum() < 10:
+            continue
+        docs = [np.concatenate([rng.integers(0, 5, 3), block, rng.integers(0, 5, 2)]) for _ in range(2)]
+        lines = [np.concatenate([np.arange(3) + 100 * k, np.arange(len(block)) + 1000, np.arange(2) + 50 + 100 * k]) for k in (1, 2)]
+        owner, keys = line_align.run_keys(np.concatenate(lines), np.concatenate(docs), np.array([len(x) for x in docs]), 10)
+        alone = line_align.run_keys(lines[0][3:-2], block, np.array([len(block)]), 10)[1]
+        assert np.isin(alone, keys[owner == 0]).all() and np.isin(alone, keys[owner == 1]).all()
+
+
 # 10 -----------------------------------------------------------------------------
 
 def _toy():
