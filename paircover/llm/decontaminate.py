@@ -6,9 +6,12 @@ where a stretch of a text is within ``floor(rate * n)`` word edits of it.
 The CGK random walk reads a sequence one output step at a time and moves on by a random bit of the step and the word
 just read, so sequences at a small edit distance give outputs at a small Hamming distance.  The walk of a window reads
 forward from its start, so one walk serves every item of a length band.  Each repetition samples a few output steps of
-a walk of its own and looks the sampled words up among the items' samples; the number of repetitions follows from the
-hit rate of the hardest allowed edits, measured on the items, and the target recall.  Hits are verified by exact edit
-distance (bit-parallel, free start and end), and the best match of each document and item is returned.
+a walk of its own and looks the sampled words up among the items' samples; repetitions are added until items under as
+many random edits as are allowed are found at the target recall by the very repetitions that the search will use.  The
+hit rate falls with the number of edits, so an item with more than ``PIECE_EDITS`` allowed edits is embedded as several
+pieces: of ``t`` edits one of ``p`` pieces has ``floor(t / p)`` at most, and a hit of any piece names the whole item.
+Hits are verified by exact edit distance of the whole item (bit-parallel, free start and end), and the best match of
+each document and item is returned.
 
 Before the walk, windows that cannot match leave: ``t`` edits cut an item of ``n`` words into at most ``t + 1`` intact
 runs, so a matching window holds some ``ceil((n - t) / (t + 1))`` consecutive words of an item.  Windows around such a
@@ -31,7 +34,9 @@ from pyspark.sql import functions as F
 
 from .common import U64, mix64, powers, window_hashes
 
-RATE, RECALL, SAMPLES, MOST_REPEATS = 0.2, 0.98, 3, 96
+RATE, RECALL, SAMPLES = 0.2, 0.98, 3
+#: Most edits in a piece; about 60 words at the usual rate.
+PIECE_EDITS = 12
 #: Items go to the workers in blocks of about so many; a larger benchmark takes several passes.
 BLOCK_ITEMS = 20_000
 SCHEMA = "doc_id long, item_id long, edits long, item_words long, first_word long, last_word long, similarity double"
@@ -129,55 +134,67 @@ class Items:
         found = [(i, word_sequence(t or "")) for i, t in items]
         self.items = [(i, w) for i, w in found if len(w)]
         self.edits = [int(math.floor(rate * len(w) + 1e-9)) for _, w in self.items]
+        #: (item, first word, words, edits) of each piece; most items are one piece.
+        self.pieces = [piece for k in range(len(self.items)) for piece in self._pieces(k)]
+        self.split = {k for k, at, _, _ in self.pieces if at}
         self.bands = [self._band(m, recall, samples) for m in self._lengths()]
 
+    def _pieces(self, k: int) -> list[tuple[int, int, np.ndarray, int]]:
+        words, t = self.items[k][1], self.edits[k]
+        p = -(-(t + 1) // (PIECE_EDITS + 1))
+        cuts = [len(words) * j // p for j in range(p + 1)]
+        return [(k, a, words[a:b], t // p) for a, b in zip(cuts, cuts[1:], strict=False)]
+
     def _lengths(self) -> list[list[int]]:
-        order = sorted(range(len(self.items)), key=lambda k: len(self.items[k][1]))
+        order = sorted(range(len(self.pieces)), key=lambda k: len(self.pieces[k][2]))
         groups: list[list[int]] = []
         for k in order:
-            n = len(self.items[k][1])
-            if groups and n <= max(1.25 * len(self.items[groups[-1][0]][1]), 4):
+            n = len(self.pieces[k][2])
+            if groups and n <= max(1.25 * len(self.pieces[groups[-1][0]][2]), 4):
                 groups[-1].append(k)
             else:
                 groups.append([k])
         return groups
 
     def _band(self, members: list[int], recall: float, samples: int) -> Band:
-        words = [self.items[k][1] for k in members]
+        words = [self.pieces[k][2] for k in members]
+        edits = [self.pieces[k][3] for k in members]
         sizes = [len(w) for w in words]
-        gram = min(-(-(n - self.edits[k]) // (self.edits[k] + 1)) for n, k in zip(sizes, members, strict=True))
+        gram = min(-(-(n - t) // (t + 1)) for n, t in zip(sizes, edits, strict=True))
         rng = np.random.default_rng(self.seed + sizes[0])
         low, reach = min(sizes), max(1, int(1.6 * min(sizes)))
-        seeds = rng.integers(1, 1 << 62, MOST_REPEATS)
-        steps = [sorted(rng.choice(reach, min(samples, low), replace=False).tolist()) for _ in range(MOST_REPEATS)]
+        plan = lambda: (int(rng.integers(1, 1 << 62)), sorted(rng.choice(reach, min(samples, low), replace=False).tolist()))
+        seeds, steps = zip(*self._repeats(words, edits, plan, recall), strict=True)
         line, starts, ends = _laid_out(words)
-        signs = [walk(line, starts, ends, int(s), t) for s, t in zip(seeds, steps, strict=True)]
-        repeats = self._repeats(members, words, seeds, steps, signs, recall)
-        orders = [np.argsort(sign, kind="stable") for _, sign, _ in signs[:repeats]]
-        prefixes = [[np.unique(x) for x in after] for _, _, after in signs[:repeats]]
-        keys = [sign[o] for (_, sign, _), o in zip(signs, orders, strict=False)]
+        signs = [walk(line, starts, ends, s, t) for s, t in zip(seeds, steps, strict=True)]
+        orders = [np.argsort(sign, kind="stable") for _, sign, _ in signs]
+        prefixes = [[np.unique(x) for x in after] for _, _, after in signs]
+        keys = [sign[o] for (_, sign, _), o in zip(signs, orders, strict=True)]
         owners = [np.array(members)[o] for o in orders]
         grams = np.unique(np.concatenate([window_hashes(w, gram) for w in words]))
-        return Band(max(sizes), max(self.edits[k] for k in members), gram, grams, steps[:repeats], seeds[:repeats], prefixes, keys, owners)
+        return Band(max(sizes), max(edits), gram, grams, list(steps), np.array(seeds), prefixes, keys, owners)
+
+    def _repeats(self, words, edits, plan, recall: float) -> list[tuple[int, list[int]]]:
+        """Repetitions (seed, steps), as many as find the recall of items under as many random edits as are allowed.
 
-    def _repeats(self, members, words, seeds, steps, signs, recall: float, tries: int = 80, rounds: int = 12) -> int:
-        """How many repetitions reach the recall on items under as many random edits as are allowed."""
+        The bound on the misses is one of 95 % confidence, so chance on a few tries doesn't end the search early.
+        """
         rng = np.random.default_rng(self.seed)
-        picks = rng.integers(len(members), size=tries)
-        changed = [self._perturbed(words[p], self.edits[members[p]], rng) for p in picks]
+        tries = math.ceil(8 / max(1 - recall, 0.001))
+        picks = rng.integers(len(words), size=tries)
+        changed = [self._perturbed(words[p], edits[p], rng) for p in picks]
         line, starts, _ = _laid_out(changed)
         stops = np.append(starts[1:], len(line))
         ends = np.minimum(starts + np.array([len(words[p]) for p in picks]), stops)
-        hits = np.zeros((rounds, tries), bool)
-        for r in range(rounds):
+        whole, heads, tails = _laid_out([words[p] for p in picks])
+        found, repeats = np.zeros(tries, bool), []
+        while (missed := tries - int(found.sum())) + 1.65 * math.sqrt(missed + 1) + 1.35 > 8:
+            seed, steps = plan()
+            repeats.append((seed, steps))
+            _, want, _ = walk(whole, heads, tails, seed, steps)
             for shift in range(3):  # a match is as good from a start next to it
-                _, sign, _ = walk(line, np.minimum(starts + shift, stops - 1), ends, int(seeds[r]), steps[r])
-                hits[r] |= sign == signs[r][1][picks]
-        miss = 1 - np.maximum(hits.mean(axis=0), 0.5 / rounds)
-        for n in range(1, MOST_REPEATS):
-            if 1 - (miss**n).mean() >= recall:
-                return n
-        return MOST_REPEATS
+                found |= walk(line, np.minimum(starts + shift, stops - 1), ends, seed, steps)[1] == want
+        return repeats
 
     @staticmethod
     def _perturbed(words: np.ndarray, edits: int, rng) -> np.ndarray:
@@ -221,8 +238,9 @@ class Items:
                 left, right = np.searchsorted(band.keys[r], sign, "left"), np.searchsorted(band.keys[r], sign, "right")
                 for s in np.flatnonzero(right > left):
                     start = int(windows[which[s]])
-                    for k in band.owners[r][left[s] : right[s]]:
-                        spots.setdefault((int(row[start]), int(k)), set()).add(start - int(starts[row[start]]))
+                    for piece in band.owners[r][left[s] : right[s]]:
+                        k, offset, _, _ = self.pieces[piece]
+                        spots.setdefault((int(row[start]), k), set()).add(start - int(starts[row[start]]) - offset)
         found = []
         for (i, k), at in sorted(spots.items()):
             best = self._verify(k, sorted(at), sequences[i])
@@ -233,12 +251,13 @@ class Items:
     def _verify(self, k: int, at: list[int], words: np.ndarray):
         item_id, item = self.items[k]
         m, most, best = len(item), self.edits[k], None
+        room = 2 * most if k in self.split else most  # edits before a piece shift its start
         item_list, p = item.tolist(), 0
         while p < len(at):
-            first, reach = max(0, at[p] - most), at[p]
-            while p < len(at) and at[p] <= reach + most:
+            first, reach = max(0, at[p] - room), at[p]
+            while p < len(at) and at[p] <= reach + room:
                 reach, p = at[p], p + 1
-            part = words[first : reach + m + 2 * most].tolist()
+            part = words[first : max(0, reach + m + most + room)].tolist()
             edits, a, b = match(item_list, part)
             if edits <= most and (best is None or edits < best[0]):
                 best = (edits, first + a, first + b)

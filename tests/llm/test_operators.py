@@ -52,6 +52,21 @@ def test_decontamination_finds_what_brute_force_finds(spark, make):
     assert {r.doc_id for r in clean.collect()} == {d for d, _ in docs} - {d for d, _ in got}
 
 
+@pytest.mark.parametrize("n", [60, 300, 1000])
+def test_recall_holds_for_long_items(n):
+    rng = np.random.default_rng(n)
+    items = decontaminate.Items([(k, " ".join(f"i{k}w{j}" for j in range(n))) for k in range(20)])
+    texts = []
+    for k in range(20):
+        w = [f"i{k}w{j}" for j in range(n)]
+        for _ in range(int(0.2 * n)):
+            at, kind = int(rng.integers(len(w))), int(rng.integers(3))
+            w[at : at + (kind != 2)] = [f"z{rng.integers(10**6)}"] if kind else []
+        texts.append(" ".join([f"p{rng.integers(500)}" for _ in range(40)] + w + [f"q{rng.integers(500)}" for _ in range(40)]))
+    found = items.search(texts)
+    assert len({f[0] for f in found if f[0] == f[1]}) >= 19 and all(f[2] <= int(0.2 * n) and f[3] == n for f in found)
+
+
 def test_edit_distance_by_bits():
     rng = np.random.default_rng(1)
     for _ in range(60):
