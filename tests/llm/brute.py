@@ -95,3 +95,32 @@ def long_repeats(rows, width=400):
         g = bytes(gone[i])
         out[i] = (len(b), g.count(1), len(re.findall(b"\1+", g)), hashlib.sha256(bytes(c for c, x in zip(b, g, strict=True) if not x)).hexdigest())
     return out
+
+
+def line_blocks(rows, least):
+    """(id, kept text, lines deleted) for texts whose lines, but for one text and its copy, stand in one common order."""
+    texts = {}
+    for i, t in rows:
+        key = ((1 << 63) - 1 if i is None else i, hashlib.md5((t or "").encode()).hexdigest())
+        texts[t or ""] = min(texts.get(t or "", key), key)
+    order = sorted(texts, key=texts.get)
+    gone = {}
+    for n, late in enumerate(order):
+        b, gone[late] = late.split("\n"), set()
+        for early in order[:n]:
+            a = early.split("\n")
+            j = 0
+            while j < len(b):
+                spots = [i for i, x in enumerate(a) if x == b[j]][:1]
+                k = 0
+                while spots and j + k < len(b) and spots[0] + k < len(a) and a[spots[0] + k] == b[j + k]:
+                    k += 1
+                if sum(len(x.split()) for x in b[j : j + k]) >= least:
+                    gone[late] |= set(range(j, j + k))
+                j += max(k, 1)
+    for i, t in rows:
+        t = t or ""
+        parts = t.split("\n")
+        later = ((1 << 63) - 1 if i is None else i) > texts[t][0] and sum(len(x.split()) for x in parts) >= least
+        drop = set(range(len(parts))) if later else gone[t]
+        yield i, "\n".join(x for k, x in enumerate(parts) if k not in drop), len(drop)

@@ -5,6 +5,7 @@ import zipfile
 
 import brute
 import numpy as np
+import pyarrow as pa
 import pyarrow.fs as pafs
 import pytest
 from pyspark.sql import functions as F
@@ -321,11 +322,29 @@ def test_every_shared_block_consists_of_keyed_runs():
             continue
         docs = [np.concatenate([rng.integers(0, 5, 3), block, rng.integers(0, 5, 2)]) for _ in range(2)]
         lines = [np.concatenate([np.arange(3) + 100 * k, np.arange(len(block)) + 1000, np.arange(2) + 50 + 100 * k]) for k in (1, 2)]
-        owner, keys = line_align.run_keys(np.concatenate(lines), np.concatenate(docs), np.array([len(x) for x in docs]), 10)
+        owner, keys, first, size = line_align.run_keys(np.concatenate(lines), np.concatenate(docs), np.array([len(x) for x in docs]), 10)
+        assert all(docs[k][x : x + n].sum() >= 10 for k, x, n in zip(owner, first, size, strict=True))
         alone = line_align.run_keys(lines[0][3:-2], block, np.array([len(block)]), 10)[1]
         assert np.isin(alone, keys[owner == 0]).all() and np.isin(alone, keys[owner == 1]).all()
 
 
+def test_blocks_against_all_pairs(make):
+    rng = np.random.default_rng(8)
+    for least in (4, 10):
+        rows = []
+        for k in range(40):
+            picked = np.flatnonzero(rng.random(60) < rng.choice([0.2, 0.5, 0.9]))
+            rows.append((int(rng.integers(30)), "\n".join(" ".join([f"l{x}"] * int(x % 6 + 1)) for x in picked)))
+        rows += [rows[3], (50, rows[5][1]), (None, rows[6][1]), (51, "\n".join(["the same few words"] * 5000)), (52, "\n".join(["the same few words"] * 5000) + "\nmore")]
+        got = sorted((r.doc_id if r.doc_id is not None else -1, r.text, r.n_removed) for r in line_align.dedup_lines(make(rows), least).collect())
+        assert got == sorted((-1 if i is None else i, kept, gone) for i, kept, gone in brute.line_blocks(rows, least))
+
+
+def test_own_columns_pass_line_dedup(spark):
+    docs = spark.createDataFrame([(1, "x", "a", 5, "g")], "doc_id long, text string, key string, n_lines int, gone string")
+    assert line_align.dedup_lines(docs).columns == ["doc_id", "text", "key", "gone", "n_lines", "n_removed", "n_words_left"]
+
+
 # 10 -----------------------------------------------------------------------------
 
 def _toy():
@@ -352,9 +371,35 @@ def test_nbest_is_exact(n):
     for _ in range(150):
         text = "".join(rng.choice(list("aaabb ,xé"), int(rng.integers(1, 10))))
         want = sorted(_every(model, "▁" + text.replace(" ", "▁")))[:n]
-        ids, scores = model.nbest(text, n)
-        assert [-s for s in scores] == want and model.decode(ids) == text
-        assert all(model.decode(i) == text for _, i in model.segmentations(text, n))
+        found = model.segmentations(text, n)
+        assert [-s for s, _ in found] == want and all(model.decode(i) == text for _, i in found)
+        assert len({tuple(i) for _, i in found}) == len(found)
+        spelt = {k: c for k, c in model.cost.values()} | dict.fromkeys(model.byte_ids, model.byte_cost)
+        assert all(-s == sum(spelt[k] for k in i) for s, i in found)
+
+
+def test_nbest_of_the_real_vocabulary():
+    model, rng = nbest_pieces.load(), np.random.default_rng(2)
+    spelt = {k: c for k, c in model.cost.values()} | dict.fromkeys(model.byte_ids, model.byte_cost)
+    words = ["the", "of", "Zürich", "x9", "naïve,", "in", "ab\n", "\u2581", "tion!", "中", "a", ""]
+    for _ in range(40):
+        text = " ".join(rng.choice(words, 2))
+        plain = nbest_pieces.MARK + text.replace(nbest_pieces.MARK, "\0").replace(" ", nbest_pieces.MARK)
+        if "\0" in plain or len(plain) > 14:
+            continue
+        found = model.segmentations(text, 6)
+        assert [-s for s, _ in found] == sorted(_every(model, plain))[:6]
+        assert all(-s == sum(spelt[k] for k in i) and model.decode(i) == text for s, i in found)
+
+
+def test_encoding_in_groups(make, corpus, monkeypatch):
+    model = nbest_pieces.load()
+    texts = [t or "" for _, t in corpus] + ["", "x" * 300_000, " ".join(f"u{k}" for k in range(3000))]
+    whole = pa.RecordBatch.from_pydict(model.encode(texts, 4)).to_pylist()
+    monkeypatch.setattr(nbest_pieces, "KEEP_UNITS", 7)
+    model.forget()
+    assert [pa.RecordBatch.from_pydict(model.encode([t], 4)).to_pylist()[0] for t in texts] == whole
+    assert all(r["round_trip"] for r in whole)
 
 
 def test_encoding_round_trip(make, corpus):
