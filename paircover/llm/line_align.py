@@ -107,11 +107,11 @@ def text_key(text: str = "text"):
 
 
 def document_lines(docs: DataFrame) -> DataFrame:
-    """(m, d, lines, words): hashes and word counts of the lines of each different text; (d, m) orders the texts."""
+    """(m, d, n, lines, words): hashes and word counts of the lines of each different text, and its rows; (d, m) orders the texts."""
     parts = docs.select(text_key().alias("m"), F.coalesce("doc_id", F.lit(LAST)).alias("d"), F.split("text", "\n", -1).alias("parts"))
     count = lambda x: F.size(F.filter(F.split(x, r"[ \t-\r]+"), lambda w: w != ""))
     lined = parts.select("m", "d", F.transform("parts", lambda x: F.xxhash64(x)).alias("lines"), F.transform("parts", count).alias("words"))
-    return lined.groupBy("m").agg(F.min("d").alias("d"), F.first("lines").alias("lines"), F.first("words").alias("words"))
+    return lined.groupBy("m").agg(F.min("d").alias("d"), F.count("*").alias("n"), F.first("lines").alias("lines"), F.first("words").alias("words"))
 
 
 def run_keys(lines: np.ndarray, words: np.ndarray, sizes: np.ndarray, min_words: int) -> tuple[np.ndarray, ...]:
@@ -217,9 +217,11 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     key, first, full, gone = (free_name(columns, c) for c in ("key", "first", "full", "gone"))
     lines = written(document_lines(docs), "lines")
     whole = F.aggregate("words", F.lit(0).cast("long"), lambda a, x: a + x) >= min_words
-    marks = lines.select("m", F.col("d").alias(first), whole.alias(full)).join(deletions(lines, min_words).withColumnRenamed("gone", gone), "m", "left")
-    marked = docs.withColumn(key, text_key()).join(marks.withColumnRenamed("m", key), key)
-    copy = F.col(full) & (F.coalesce("doc_id", F.lit(LAST)) > F.col(first))
+    marks = lines.select(F.col("m").alias(key), F.col("d").alias(first), (whole & (F.col("n") > 1)).alias(full))
+    marks = marks.join(deletions(lines, min_words).toDF(key, gone), key, "left").where(F.col(full) | F.col(gone).isNotNull())
+    # a written table on one side, so that Spark can split the copies of one text among tasks
+    marked = docs.withColumn(key, text_key()).join(written(marks, "marks"), key, "left")
+    copy = F.coalesce(full, F.lit(False)) & (F.coalesce("doc_id", F.lit(LAST)) > F.col(first))
     schema = docs.schema
     for name in COUNTS:
         schema = schema.add(name, "long")
