@@ -1,11 +1,18 @@
 """SentencePiece encoding and decoding with exact N-best segmentation.
 
-A text is normalised the SentencePiece way (one leading space mark, spaces written as the mark).  No piece of the
-vocabulary holds a mark after another character, none a punctuation mark after a letter, and a character outside the
-vocabulary is spelt in bytes; so the piece lattice of a text splits without loss at those places into short *units*.  For each unit a forward Viterbi pass gives
+A text is normalised the SentencePiece way (one leading space mark, spaces written as the mark), and a character
+outside the vocabulary is spelt in bytes.  Where two characters stand next to each other in no piece, the piece lattice
+of a text splits without loss, so it falls into short *units*.  For each unit a forward Viterbi pass gives
 the best score of every prefix; those scores are the exact heuristic of a backward A-star search, which therefore pops
-complete segmentations in order of their score.  The N best of a whole text combine the N best of its units: only the
-N-1 units whose second choice costs least can differ from their best segmentation.
+complete segmentations in order of their score; its first result is the path back through the forward pass, which is
+all that most units need.  The N best of a whole text combine the N best of its units: only the N-1 units whose second
+choice costs least can differ from their best segmentation, and the search lists theirs.  Rows hold the best
+segmentation in full and the others as changes to it (:func:`changed` spells them out).
+
+Texts are encoded in groups of about ``GROUP`` characters: each different unit of a group is looked up once, and what
+belongs to its occurrences is gathered in Arrow.  Units of a group are told apart by 64-bit hashes; every text is decoded
+again and compared, and a group in which two units had one hash is done over by the units themselves.  Units are
+remembered in two generations, so frequent ones stay.
 
 Scores are integers (micro-nats), so sums are exact and the same in any order: a piece of rank r among the file's own
 scores costs ``ln(r + 1)``, a byte more than any piece.  Decoding is the inverse on every text: a literal space mark
@@ -20,21 +27,28 @@ from __future__ import annotations
 
 import heapq
 import math
-import re
+from collections import defaultdict
 from dataclasses import dataclass, field
 from functools import lru_cache
 from itertools import chain, count
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
+from .common import U64, powers, release
+
 MARK = "▁"
-LITERAL = MARK + "\0"
+#: Stands for a literal mark; no Arrow string holds a surrogate.
+LITERAL = "\udfff"
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-SCHEMA = "doc_id long, n_pieces long, score long, nbest_scores array<long>, ids array<int>, round_trip boolean"
-#: A worker forgets its units when it holds so many, and at the end of a task; a unit longer than LONG is never kept.
-KEEP_UNITS, LONG = 250_000, 64
+CHANGES = "array<struct<first:int,n:int,ids:array<int>>>"
+SCHEMA = f"doc_id long, n_pieces long, score long, nbest_scores array<long>, ids array<int>, nbest_changes array<{CHANGES}>, round_trip boolean"
+CHANGE_TYPE = pa.list_(pa.list_(pa.struct([("first", pa.int32()), ("n", pa.int32()), ("ids", pa.list_(pa.int32()))])))
+#: A generation of units; a worker forgets them all at the end of a task, and never keeps a unit longer than LONG.
+KEEP_UNITS, LONG = 80_000, 64
+GROUP = 1 << 20
 
 
 @dataclass
@@ -47,33 +61,31 @@ class PieceModel:
     byte_cost: int
     longest: int = field(init=False)
     heads: frozenset = field(init=False)
-    units: re.Pattern = field(init=False)
-    trie: dict = field(init=False)  # letter to (what follows, piece or -1, cost)
+    letter: np.ndarray = field(init=False)  # by code point, the number of a letter of the vocabulary or 0
+    joined: np.ndarray = field(init=False)  # whether some piece has one letter right before another
+    back: dict = field(init=False)  # pieces from their ends: letter to (what stands before, piece or -1, cost)
     known: dict = field(init=False, default_factory=dict)
+    before: dict = field(init=False, default_factory=dict)  # the generation before ``known``
     searched: dict = field(init=False, default_factory=dict)
+    bytes_of: pa.Array = field(init=False)
 
     def __post_init__(self):
+        self.bytes_of = pa.array(self.pieces, pa.binary())
         self.longest = max(map(len, self.cost), default=1)
         self.heads = frozenset(p[:k] for p in self.cost for k in range(1, len(p)))
-        self.trie = {}
+        self.back = {}
         for piece, (k, c) in self.cost.items():
-            node = self.trie
-            for letter in piece[:-1]:
+            node = self.back
+            for letter in piece[:0:-1]:
                 node = node.setdefault(letter, ({}, -1, 0))[0]
-            node[piece[-1]] = (node.get(piece[-1], ({},))[0], k, c)
-        letters = {c for p in self.cost for c in p} - {MARK}
-        before: dict[str, set[str]] = {}
-        for piece in self.cost:
-            for x, y in zip(piece, piece[1:], strict=False):
-                before.setdefault(y, set()).add(x)
-        # openers: letters that no piece has after any letter but an opener, so a unit ends before them
-        openers, size = {c for c in letters if not c.isalpha()}, -1
-        while size != len(openers):
-            size = len(openers)
-            openers = {c for c in openers if before.get(c, set()) <= openers | {MARK}}
-        of = lambda chars: "[" + "".join(map(re.escape, sorted(chars))) + "]" if chars else "(?!)"
-        opener, inner = of(openers), of(letters - openers)
-        self.units = re.compile(f"{MARK}*(?:{opener}*{inner}+|{opener}+)|{MARK}+|.", re.S)
+            node[piece[0]] = (node.get(piece[0], ({},))[0], k, c)
+        letters = sorted({c for p in self.cost for c in p})
+        number = {c: k for k, c in enumerate(letters, 1)}
+        self.letter = np.zeros(0x110000, np.uint16)
+        self.letter[[ord(c) for c in letters]] = np.arange(1, len(letters) + 1)
+        self.joined = np.zeros((len(letters) + 1, len(letters) + 1), bool)
+        for x, y in {p[k : k + 2] for p in self.cost for k in range(len(p) - 1)}:
+            self.joined[number[x], number[y]] = True
 
     # -- one unit ---------------------------------------------------------
 
@@ -92,7 +104,7 @@ class PieceModel:
                 if part not in heads:
                     break
             if alone:
-                ends[i + 1].append((i, -1, self.byte_cost * len(unit[i].encode())))
+                ends[i + 1].append((i, -1, self.byte_cost * len(_bytes(unit[i]))))
         return ends
 
     def forward(self, ends) -> list[int]:
@@ -114,56 +126,74 @@ class PieceModel:
                 ids: list[int] = []
                 while path is not None:
                     (i, j, piece), path = path
-                    ids.extend([self.byte_ids[b] for b in unit[i:j].encode()] if piece < 0 else (piece,))
+                    ids.extend([self.byte_ids[b] for b in _bytes(unit[i])] if piece < 0 else (piece,))
                 out.append((total, tuple(ids)))
                 continue
             for i, piece, c in ends[at]:
                 heapq.heappush(heap, (behind + c + ahead[i], i, next(turn), i, behind + c, ((i, at, piece), path)))
         return out
 
-    def second(self, unit: str) -> tuple[int, tuple[int, ...], int]:
-        """Cost and ids of the best segmentation, and how much more the second costs (-1: there is none): a forward pass that keeps the two least costs of each prefix."""
-        if unit == LITERAL:
-            ids = [self.byte_ids[x] for x in MARK.encode()]
-            return self.byte_cost * len(ids), tuple(ids), -1
-        n, far = len(unit), 1 << 60
-        best, other = [0] + [far] * n, [far] * (n + 1)
-        back: list = [None] * (n + 1)
-        for i in range(n):
-            one, two, node = best[i], other[i], self.trie
-            for j in range(i, n):
-                step = node.get(unit[j])
-                if step is None:
+    def solve(self, units: list[str]) -> list[tuple[int, tuple[int, ...], int]]:
+        """Cost and ids of the best segmentation of each unit, and how much more the second costs (-1: there is none).
+
+        A forward pass that keeps the two least costs of each prefix; ``units`` are sorted, and a unit starts from what
+        the one before it has for the letters that both begin with.
+        """
+        far, spelt, last = 1 << 60, self.cost, ""
+        best, other, via, out = [0], [far], [None], []
+        for unit in units:
+            same = 0
+            for x, y in zip(unit, last):  # noqa: B905
+                if x != y:
                     break
-                node, piece, c = step
-                if piece >= 0:
-                    v, b = one + c, best[j + 1]
-                    if v < b:
-                        w = two + c
-                        other[j + 1] = w if w < b else b
-                        best[j + 1], back[j + 1] = v, (i, piece)
-                    elif v < other[j + 1]:
-                        other[j + 1] = v
-            if unit[i] not in self.cost:
-                c = self.byte_cost * len(unit[i].encode())
-                v, b = one + c, best[i + 1]
-                if v < b:
-                    other[i + 1] = min(b, two + c)
-                    best[i + 1], back[i + 1] = v, (i, -1)
-                elif v < other[i + 1]:
-                    other[i + 1] = v
-        ids, at = [], n
-        while at:
-            i, piece = back[at]
-            ids.extend((piece,) if piece >= 0 else [self.byte_ids[x] for x in reversed(unit[i:at].encode())])
-            at = i
-        found = (best[n], tuple(ids[::-1]), other[n] - best[n] if other[n] < far else -1)
-        if n <= LONG:
-            if len(self.known) >= KEEP_UNITS:
-                self.known.clear()
-            self.known[unit] = found
+                same += 1
+            del best[same + 1 :], other[same + 1 :], via[same + 1 :]
+            last = unit
+            for j in range(same, len(unit)):
+                one, two, start, found, node = far, far, j, -1, self.back
+                if unit[j] not in spelt:
+                    c = self.byte_cost * len(_bytes(unit[j]))
+                    one, two = best[j] + c, other[j] + c
+                for i in range(j, -1, -1):
+                    step = node.get(unit[i])
+                    if step is None:
+                        break
+                    node, piece, c = step
+                    if piece >= 0:
+                        v = best[i] + c
+                        if v <= one:
+                            w = other[i] + c
+                            two = w if w < one else one
+                            one, start, found = v, i, piece
+                        elif v < two:
+                            two = v
+                best.append(one)
+                other.append(two)
+                via.append((start, found))
+            ids, at = [], len(unit)
+            while at:
+                start, found = via[at]
+                ids.extend((found,) if found >= 0 else [self.byte_ids[x] for x in reversed(_bytes(unit[start]))])
+                at = start
+            out.append((best[-1], tuple(ids[::-1]), other[-1] - best[-1] if other[-1] < far else -1))
+        return out
+
+    def recall(self, units: list[str]) -> list[tuple[int, tuple[int, ...], int]]:
+        """:meth:`solve` for different units in any order, with a memory: what is asked for again stays for another generation."""
+        found = [self.known.get(u) or self.before.get(u) for u in units]
+        new = sorted([(u, k) for k, (u, f) in enumerate(zip(units, found, strict=True)) if f is None])
+        for (_, k), f in zip(new, self.solve([u for u, _ in new]), strict=True):
+            found[k] = f
+        for u, f in zip(units, found, strict=True):
+            if len(u) <= LONG and u not in self.known:
+                if len(self.known) >= KEEP_UNITS:
+                    self.before, self.known = self.known, {}
+                self.known[u] = f
         return found
 
+    def forget(self) -> None:
+        self.known, self.before, self.searched = {}, {}, {}
+
     def ways(self, unit: str, n: int) -> list[tuple[int, tuple[int, ...]]]:
         """:meth:`search` with a memory for short units."""
         found = self.searched.get((unit, n))
@@ -177,56 +207,96 @@ class PieceModel:
 
     # -- whole texts --------------------------------------------------------
 
-    def split(self, text: str) -> list[str]:
-        """Units of a text; a literal mark is the unit LITERAL, which no text gives otherwise."""
-        if MARK not in text:
-            return self.units.findall(MARK + text.replace(" ", MARK)) if text else []
-        units: list[str] = []
-        for k, part in enumerate(text.split(MARK)):
-            units += [LITERAL] if k else []
-            units += self.units.findall((MARK if not k else "") + part.replace(" ", MARK))
-        return units
-
-    def nbest(self, text: str | None, n: int = 4) -> tuple[list[int], list[int]]:
-        """Ids of the best segmentation, and the scores (negative costs) of the ``n`` best."""
-        units = self.split(text or "")
-        known = self.known.get
-        found = [known(u) or self.second(u) for u in units]
-        ids = list(chain.from_iterable([f[1] for f in found]))
-        total = -sum([f[0] for f in found])
-        return ids, [total - d for d, _ in self._combine(units, found, n)]
+    def units(self, texts: list[str]) -> tuple[str, np.ndarray, np.ndarray, np.ndarray]:
+        """(all texts in one line, code points, first letter of each unit, units up to the end of each text)."""
+        parts = [MARK + t.replace(MARK, LITERAL).replace(" ", MARK) if t else "" for t in texts]
+        line, stops = "".join(parts), np.cumsum([len(p) for p in parts])
+        codes = np.frombuffer(line.encode("utf-32-le", "surrogatepass"), np.uint32)
+        letters = self.letter[codes].astype(np.int64)
+        cut = np.ones(len(codes), bool)
+        cut[1:] = ~self.joined.ravel()[letters[:-1] * len(self.joined) + letters[1:]]
+        cut[stops[stops < len(codes)]] = True
+        heads = np.flatnonzero(cut)
+        return line, codes, heads, np.searchsorted(heads, stops)
+
+    def encode(self, texts: list[str], n: int, hashed: bool = True) -> dict[str, pa.Array]:
+        """The columns of SCHEMA but for doc_id, one row for each text."""
+        line, codes, heads, ends = self.units(texts)
+        tails = np.append(heads[1:], len(codes)) if len(heads) else heads
+        if hashed:
+            up, down = powers(len(codes) + 1)
+            total = np.zeros(len(codes) + 1, U64)
+            np.cumsum((codes.astype(U64) + U64(1)) * up[: len(codes)], out=total[1:])
+            _, first, at = np.unique((total[tails] - total[heads]) * down[heads], return_index=True, return_inverse=True)
+            different = [line[a:b] for a, b in zip(heads[first].tolist(), tails[first].tolist(), strict=True)]
+        else:
+            number = defaultdict(count().__next__)
+            at = np.array([number[line[a:b]] for a, b in zip(heads.tolist(), tails.tolist(), strict=True)], np.int64)
+            different = list(number)
+        known = self.recall(different)
+        spelt = [k[1] for k in known]
+        sizes = np.fromiter(map(len, spelt), np.int64, len(spelt))
+        flat = pa.array(chain.from_iterable(spelt), pa.int32())
+        ids = pa.LargeListArray.from_arrays(pa.array(np.append(0, np.cumsum(sizes)), pa.int64()), flat).take(pa.array(at)).flatten()
+        places = np.append(0, np.cumsum(sizes[at]))  # of the pieces of each unit
+        totals = np.append(0, np.cumsum(np.array([k[0] for k in known], np.int64)[at]))
+        extra = np.array([k[2] for k in known], np.int64)[at]
+        data = self.bytes_of.take(ids)
+        offsets, blob = np.frombuffer(data.buffers()[1], np.int32, len(data) + 1, data.offset * 4), data.buffers()[2]
+        scores, changes, whole, start = [], [], [], 0
+        for text, end in zip(texts, ends.tolist(), strict=True):
+            total, first = int(totals[start] - totals[end]), int(places[start])
+            ways = self._combine(lambda k, start=start: different[at[start + k]], extra[start:end], n)
+            scores.append([total - d for d, _ in ways])
+            changes.append([[{"first": int(places[start + k]) - first, "n": int(places[start + k + 1] - places[start + k]), "ids": ids_} for k, ids_ in sorted(picked.items())] for _, picked in ways[1:]])
+            a, b = int(offsets[first]), int(offsets[places[end]])
+            whole.append((blob.slice(a, b - a).to_pybytes() if b > a else b"") == (b" " + text.encode() if text else b""))
+            start = end
+        if hashed and not all(whole):
+            return self.encode(texts, n, hashed=False)
+        rows = pa.array(places[np.append(0, ends)], pa.int32())
+        return {
+            "n_pieces": pa.array(np.diff(places[np.append(0, ends)]), pa.int64()), "score": pa.array([x[0] for x in scores], pa.int64()), "nbest_scores": pa.array(scores, pa.list_(pa.int64())),
+            "ids": pa.ListArray.from_arrays(rows, ids), "nbest_changes": pa.array(changes, CHANGE_TYPE), "round_trip": pa.array(whole, pa.bool_()),
+        }
 
     def segmentations(self, text: str, n: int = 4) -> list[tuple[int, list[int]]]:
-        """The ``n`` best segmentations of a whole text with their scores."""
-        units = self.split(text)
-        found = [self.second(u) for u in units]
-        total, out = -sum(f[0] for f in found), []
-        for d, picked in self._combine(units, found, n):
-            out.append((total - d, list(chain.from_iterable(picked.get(k, f[1]) for k, f in enumerate(found)))))
-        return out
+        """The ``n`` best segmentations of a text with their scores (negative costs)."""
+        row = pa.RecordBatch.from_pydict(self.encode([text], n)).to_pylist()[0]
+        return list(zip(row["nbest_scores"], [row["ids"], *(changed(row["ids"], c) for c in row["nbest_changes"])], strict=True))
 
-    def _combine(self, units, found, n):
-        extra = [f[2] for f in found]
-        near = self._near(extra, n) if n > 1 else -1
-        open_ = heapq.nsmallest(n - 1, [(d, k) for k, d in enumerate(extra) if 0 <= d <= near]) if n > 1 else []
+    def _combine(self, unit_at, extra: np.ndarray, n: int) -> list[tuple[int, dict]]:
+        """The ``n`` least (cost above the best, ids of the units that differ) of a text; ``extra``: what each unit's second choice costs more, -1 for none."""
         best = [(0, {})]
-        for _, k in open_:
-            ways = self.ways(units[k], n)
+        if n < 2:
+            return best
+        able = np.flatnonzero(extra >= 0)
+        if len(able) >= n:
+            able = able[extra[able] <= np.partition(extra[able], n - 2)[n - 2]]
+        for k in able[np.argsort(extra[able], kind="stable")][: n - 1].tolist():
+            ways = self.ways(unit_at(k), n)
             base = ways[0][0]
             best = heapq.nsmallest(n, [(d + w - base, {**p, k: ids} if r else p) for d, p in best for r, (w, ids) in enumerate(ways)], key=lambda x: x[0])
         return best
 
-    @staticmethod
-    def _near(extra: list[int], n: int) -> int:
-        """A bound that at least n - 1 of the second choices' costs do not exceed, if there are so many."""
-        least = heapq.nsmallest(n - 1, [d for d in extra if d >= 0])
-        return least[-1] if least else -1
-
     def decode(self, ids) -> str:
         data = b"".join(map(self.pieces.__getitem__, ids))
         return data.decode("utf-8", "replace")[1:]
 
 
+def _bytes(letter: str) -> bytes:
+    return (MARK if letter == LITERAL else letter).encode()
+
+
+def changed(ids: list[int], changes: list[dict]) -> list[int]:
+    """Another segmentation: ``ids`` with ``changes`` (first piece, pieces, their ids instead), in order."""
+    out, at = [], 0
+    for c in changes:
+        out += [*ids[at : c["first"]], *c["ids"]]
+        at = c["first"] + c["n"]
+    return out + list(ids[at:])
+
+
 def model_of(pieces: list[tuple[str, float, str]]) -> PieceModel:
     """``pieces``: (piece, score of the file, kind), kind one of "piece", "byte", "other"."""
     ranked = sorted((-s, k) for k, (_, s, kind) in enumerate(pieces) if kind == "piece")
@@ -250,38 +320,25 @@ def load(path: str = MODEL) -> PieceModel:
 
 
 def encode(docs: DataFrame, n: int = 4, path: str = MODEL) -> DataFrame:
-    """Ids of the best segmentation, the scores of the ``n`` best, and whether decoding gives the text back."""
+    """Ids of the best segmentation, the scores of the ``n`` best and how the others differ, and whether decoding gives the text back."""
 
     def run(batches):
         model = load(path)
         for batch in batches:
-            rows, size = [], 0
-            for doc_id, text in zip(batch.column("doc_id"), batch.column("text"), strict=True):
-                text = text.as_py() or ""
-                ids, scores = model.nbest(text, n)
-                rows.append((doc_id.as_py(), scores, np.array(ids, np.int32), model.decode(ids) == text if ids else not text))
-                size += len(ids)
-                if size > 2_000_000:
-                    yield _batch(rows)
-                    rows, size = [], 0
-            yield _batch(rows)
-        model.known.clear()
-        model.searched.clear()
+            lengths = np.cumsum(pc.fill_null(pc.binary_length(batch.column("text")), 0).to_numpy(zero_copy_only=False))
+            start = 0
+            while start < batch.num_rows:
+                stop = int(np.searchsorted(lengths, (lengths[start - 1] if start else 0) + GROUP, "right"))
+                part = batch.slice(start, max(stop, start + 1) - start)
+                found = model.encode([t or "" for t in part.column("text").to_pylist()], n)
+                yield pa.RecordBatch.from_pydict({"doc_id": part.column("doc_id"), **found})
+                start += part.num_rows
+        model.forget()
+        release()
 
     return docs.select("doc_id", "text").mapInArrow(run, SCHEMA)
 
 
-def _batch(rows) -> pa.RecordBatch:
-    ids = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(r[2]) for r in rows])]), pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int32), *(r[2] for r in rows)])))
-    return pa.RecordBatch.from_arrays(
-        [
-            pa.array([r[0] for r in rows], pa.int64()), pa.array([len(r[2]) for r in rows], pa.int64()), pa.array([r[1][0] for r in rows], pa.int64()),
-            pa.array([r[1] for r in rows], pa.list_(pa.int64())), ids, pa.array([r[3] for r in rows], pa.bool_()),
-        ],
-        names=["doc_id", "n_pieces", "score", "nbest_scores", "ids", "round_trip"],
-    )
-
-
 def decode(encoded: DataFrame, path: str = MODEL) -> DataFrame:
     """(doc_id, ids) to (doc_id, text)."""
 
