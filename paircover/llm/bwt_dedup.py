@@ -29,13 +29,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, discard, mix64, powers, written
+from .common import U64, discard, mix64, powers, releasing, written
 
 WIDTH, GRAM, CROWD = 400, 128, 128
 #: Bytes that one transform takes at once.
 BATCH_BYTES = 4 << 20
 BROADCAST_KEYS = 500_000
-PIECE, PLACE = 8 << 20, U64((1 << 24) - 1)
+PIECE, PLACE = 1 << 20, U64((1 << 24) - 1)
 
 
 def sliding_min(h: np.ndarray, w: int) -> np.ndarray:
@@ -89,7 +89,7 @@ def find_stretches(docs: DataFrame, width: int, gram: int) -> DataFrame:
                     columns = [pa.array(np.concatenate(c)) for c in zip(*found, strict=True)]
                     yield pa.RecordBatch.from_arrays(columns, names=["h", "g", "k", "a", "b", "p"])
 
-    return docs.mapInArrow(run, "h long, g long, k long, a long, b long, p long")
+    return docs.mapInArrow(releasing(run), "h long, g long, k long, a long, b long, p long")
 
 
 def order_by_prefix(text: np.ndarray, depth: int) -> np.ndarray:
@@ -186,7 +186,7 @@ def partial_repeats(fragments: DataFrame, width: int, parts: int) -> DataFrame:
             yield flush(rows)
 
     dealt = fragments.repartition(parts, "h").sortWithinPartitions("h", "g", "k", "a")
-    return dealt.mapInArrow(run, "h long, g long, k long, a long, b long")
+    return dealt.mapInArrow(releasing(run), "h long, g long, k long, a long, b long")
 
 
 FRAGMENT = "h long, g long, k long, a long, b long, p long, far int, reach int, piece binary"
@@ -218,7 +218,7 @@ def halves(fragments: DataFrame, width: int) -> DataFrame:
             rows = [x for row in zip(*(batch.column(c).to_pylist() for c in names), strict=True) for x in split(*row)]
             yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds)], names=names)
 
-    return fragments.select(*names).mapInArrow(run, FRAGMENT)
+    return fragments.select(*names).mapInArrow(releasing(run), FRAGMENT)
 
 
 def thin_out(loud: DataFrame, width: int, gram: int, crowd: int) -> tuple[list[DataFrame], list[DataFrame]]:
@@ -255,7 +255,7 @@ def fetch(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
                 pieces = [data[p["a"] : p["b"] + width] for p in parts]
                 yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in columns), pa.array(pieces, pa.binary())], names=["h", "g", "k", "a", "b", "p", "c", "piece"])
 
-    return docs.join(by_doc, "k").select("k", "text", "parts").mapInArrow(run, "h long, g long, k long, a long, b long, p long, c long, piece binary")
+    return docs.join(by_doc, "k").select("k", "text", "parts").mapInArrow(releasing(run), "h long, g long, k long, a long, b long, p long, c long, piece binary")
 
 
 def repeated_windows(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, crowd: int = CROWD) -> DataFrame:
@@ -305,4 +305,4 @@ def remove_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, crowd:
                 kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), *(pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds))], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
-    return texts.join(ranges, "k", "left").select("doc_id", "text", "ranges").mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    return texts.join(ranges, "k", "left").select("doc_id", "text", "ranges").mapInArrow(releasing(run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")

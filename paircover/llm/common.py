@@ -99,11 +99,44 @@ def release() -> None:
         ctypes.CDLL(None).malloc_trim(0)
 
 
+def releasing(run):
+    """``run`` for ``mapInArrow``, with :func:`release` at its end."""
+
+    def wrapped(batches):
+        yield from run(batches)
+        release()
+
+    return wrapped
+
+
+#: Hashes are summed over stretches of so many symbols, so their tables stay small whatever the length of a text.
+STRETCH = 1 << 20
+
+
+def word_hashes(data: np.ndarray, inside: np.ndarray) -> np.ndarray:
+    """64-bit hashes of the maximal runs of the bytes that are ``inside``, in order."""
+    edges = np.diff(np.concatenate([[False], inside, [False]]).astype(np.int8))
+    starts, ends = np.flatnonzero(edges == 1), np.flatnonzero(edges == -1)
+    out, k = [np.zeros(0, U64)], 0
+    while k < len(starts):
+        base = starts[k]
+        j = max(k + 1, int(np.searchsorted(ends, base + STRETCH, "right")))
+        part, first, last = data[base : ends[j - 1]], starts[k:j] - base, ends[k:j] - base
+        up, down = powers(len(part) + 1)
+        total = np.zeros(len(part) + 1, U64)
+        np.cumsum((part.astype(U64) + U64(1)) * up[: len(part)], out=total[1:])
+        out.append(mix64((total[last] - total[first]) * down[first]))
+        k = j
+    return np.concatenate(out)
+
+
 def window_hashes(symbols: np.ndarray, width: int) -> np.ndarray:
     """64-bit hash of every ``width``-long window of an integer sequence (wrap-around polynomial, then mixed)."""
     n = len(symbols)
     if n < width:
         return np.zeros(0, U64)
+    if n > STRETCH + width:
+        return np.concatenate([window_hashes(symbols[k : k + STRETCH + width - 1], width) for k in range(0, n - width + 1, STRETCH)])
     up, down = powers(n + 1)
     total = np.zeros(n + 1, U64)
     np.cumsum((symbols.astype(U64) + U64(1)) * up[:n], out=total[1:])

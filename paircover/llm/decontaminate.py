@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, mix64, powers, window_hashes
+from .common import U64, mix64, releasing, window_hashes, word_hashes
 
 RATE, RECALL, SAMPLES = 0.2, 0.98, 3
 #: Most edits in a piece; about 60 words at the usual rate.
@@ -48,14 +48,7 @@ _LETTER[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = T
 def word_sequence(text: str) -> np.ndarray:
     """Hashes of the words in order."""
     data = np.frombuffer(text.lower().encode("utf-8", "replace"), np.uint8)
-    if not len(data):
-        return np.zeros(0, U64)
-    edges = np.diff(np.concatenate([[False], _LETTER[data], [False]]).astype(np.int8))
-    starts, ends = np.flatnonzero(edges == 1), np.flatnonzero(edges == -1)
-    up, down = powers(len(data) + 1)
-    total = np.zeros(len(data) + 1, U64)
-    np.cumsum((data.astype(U64) + U64(1)) * up[: len(data)], out=total[1:])
-    return mix64((total[ends] - total[starts]) * down[starts])
+    return word_hashes(data, _LETTER[data])
 
 
 def least_edits(item: list, text: list) -> tuple[int, int]:
@@ -298,7 +291,7 @@ def _searcher(shared):
                 rows = rows_of(items, batch.slice(start, 512))
                 yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate(kinds)], names=names)
 
-    return run
+    return releasing(run)
 
 
 def clean(docs: DataFrame, leaks: DataFrame) -> DataFrame:

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, free_name, mix64, powers, release, written
+from .common import U64, free_name, mix64, powers, releasing, written
 
 MIN_WORDS = 10
 COUNTS = ("n_lines", "n_removed", "n_words_left")
@@ -153,9 +153,8 @@ def keys_of(lines: DataFrame, min_words: int) -> DataFrame:
                 rows = pa.array(docs[new])
                 arrays = [part.column("m").take(rows), part.column("d").take(rows), pa.array(keys[new].view(np.int64)), pa.array(size[new], pa.int32()), at]
                 yield pa.RecordBatch.from_arrays(arrays, names=["m", "d", "h", "n", "at"])
-        release()
 
-    return lines.mapInArrow(run, "m binary, d long, h long, n int, at array<int>")
+    return lines.mapInArrow(releasing(run), "m binary, d long, h long, n int, at array<int>")
 
 
 def matches(lines: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
@@ -205,9 +204,8 @@ def deletions(lines: DataFrame, min_words: int) -> DataFrame:
                         keep.append(at)
                         found.append(sorted(gone))
                 yield pa.RecordBatch.from_arrays([part.column("m").take(pa.array(keep, pa.int64())), pa.array(found, pa.list_(pa.int32()))], names=["m", "gone"])
-        release()
 
-    return both.mapInArrow(run, "m binary, gone array<int>")
+    return both.mapInArrow(releasing(run), "m binary, gone array<int>")
 
 
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
@@ -245,6 +243,5 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
                     counts.append((n, n - len(parts), len(text.encode().split())))
                 arrays = [pa.array(texts, pa.string()) if c == "text" else part.column(c) for c in columns]
                 yield pa.RecordBatch.from_arrays([*arrays, *(pa.array([c[i] for c in counts], pa.int64()) for i in range(3))], names=schema.names)
-        release()
 
-    return marked.withColumn(full, copy).select(*columns, full, gone).mapInArrow(run, schema)
+    return marked.withColumn(full, copy).select(*columns, full, gone).mapInArrow(releasing(run), schema)

@@ -37,7 +37,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
-from .common import U64, powers, release
+from .common import U64, powers, releasing
 
 MARK = "▁"
 #: Stands for a literal mark; no Arrow string holds a surrogate.
@@ -334,9 +334,8 @@ def encode(docs: DataFrame, n: int = 4, path: str = MODEL) -> DataFrame:
                 yield pa.RecordBatch.from_pydict({"doc_id": part.column("doc_id"), **found})
                 start += part.num_rows
         model.forget()
-        release()
 
-    return docs.select("doc_id", "text").mapInArrow(run, SCHEMA)
+    return docs.select("doc_id", "text").mapInArrow(releasing(run), SCHEMA)
 
 
 def decode(encoded: DataFrame, path: str = MODEL) -> DataFrame:
@@ -348,4 +347,4 @@ def decode(encoded: DataFrame, path: str = MODEL) -> DataFrame:
             texts = [model.decode(x.as_py() or ()) for x in batch.column("ids")]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(texts, pa.string())], names=["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+    return encoded.select("doc_id", "ids").mapInArrow(releasing(run), "doc_id long, text string")

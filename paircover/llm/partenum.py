@@ -16,7 +16,7 @@ return a link only where it joins two components, so rows stay in proportion to
 
 Defined results: a null or wordless text has no shingles, links with nothing and is its own component; a text of fewer
 words than a shingle is one shingle; repeated ids are separate rows; a null id gets the component of its class, null where no
-copy has an id (such a class links with nothing); an empty table gives no rows; other columns are ignored.  Shingles and classes are told apart by 64-bit hashes.
+copy has an id (such a class links with nothing); an empty table gives no rows; other columns are ignored unless named to be carried.  Shingles and classes are told apart by 64-bit hashes.
 """
 
 from __future__ import annotations
@@ -28,8 +28,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from .common import U64, discard, mix64, powers, window_hashes, written
+from .common import U64, discard, mix64, releasing, window_hashes, word_hashes, written
 from .components import components
 
 _SPACE = np.zeros(256, bool)
@@ -39,23 +40,10 @@ BROADCAST_KEYS = 500_000
 SKETCH = 256
 
 
-def word_hashes(text: bytes) -> np.ndarray:
-    """64-bit hashes of the words (runs without ASCII white space), A-Z lower-cased, in order."""
-    data = np.frombuffer(text.lower(), np.uint8)
-    if not len(data):
-        return np.zeros(0, U64)
-    inside = ~_SPACE[data]
-    edges = np.diff(np.concatenate([[False], inside, [False]]).astype(np.int8))
-    starts, ends = np.flatnonzero(edges == 1), np.flatnonzero(edges == -1)
-    up, down = powers(len(data) + 1)
-    total = np.zeros(len(data) + 1, U64)
-    np.cumsum((data.astype(U64) + U64(1)) * up[: len(data)], out=total[1:])
-    return mix64((total[ends] - total[starts]) * down[starts])
-
-
 def shingle_set(text: bytes, width: int) -> np.ndarray:
     """Sorted distinct shingle hashes."""
-    words = word_hashes(text)
+    data = np.frombuffer(text.lower(), np.uint8)
+    words = word_hashes(data, ~_SPACE[data])
     if not len(words):
         return words
     return np.unique(window_hashes(words, min(width, len(words))))
@@ -130,8 +118,12 @@ def class_id(hashes: np.ndarray) -> int:
     return int(mix64(mix64(hashes) * U64(2) + U64(1)).sum(dtype=U64) >> U64(1)) if len(hashes) else -1
 
 
-def document_sets(docs: DataFrame, width: int, per: int) -> DataFrame:
-    """(doc_id, n_shingles, c, sketch, sigs); ``c`` is null for the empty set."""
+def document_sets(docs: DataFrame, width: int, per: int, *carry: str) -> DataFrame:
+    """(doc_id, n_shingles, c, sketch, sigs) and the columns to carry; ``c`` is null for the empty set."""
+    source = docs.select("doc_id", "text", *carry)
+    schema = StructType.fromDDL("doc_id long, n_shingles long, c long, sketch binary, sigs array<long>")
+    for name in carry:
+        schema = schema.add(source.schema[name])
 
     def run(batches):
         bands = Bands(per)
@@ -146,9 +138,9 @@ def document_sets(docs: DataFrame, width: int, per: int) -> DataFrame:
                     sketches.append(sketch(hashes))
                     sigs.append(signatures(hashes, bands).view(np.int64))
                 offsets = pa.array(np.concatenate([[0], np.cumsum([len(s) for s in sigs])]), pa.int32())
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(sketches, pa.binary()), pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(sigs)))], names=["doc_id", "n_shingles", "c", "sketch", "sigs"])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(sketches, pa.binary()), pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(sigs))), *map(part.column, carry)], names=schema.names)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long, c long, sketch binary, sigs array<long>")
+    return source.mapInArrow(releasing(run), schema)
 
 
 def _with_keys(rows: DataFrame, keys: DataFrame, on: str) -> DataFrame:
@@ -171,7 +163,7 @@ def near_enough(pairs: DataFrame, info: DataFrame, per: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
 
     sized = pairs.join(left, "a").join(right, "b").where(100 * F.least("n", "m") >= per * F.greatest("n", "m"))
-    return sized.select("a", "b", "n", "m", "x", "y").mapInArrow(run, "a long, b long")
+    return sized.select("a", "b", "n", "m", "x", "y").mapInArrow(releasing(run), "a long, b long")
 
 
 def _blocked(members: DataFrame, by: str, block: int, *columns: str) -> DataFrame:
@@ -228,7 +220,7 @@ def _grouped(dealt: DataFrame, by: str, per: int, exact: bool) -> DataFrame:
         found.update(_joining(group, per, exact) if len(group) > 1 else ())
         yield _pairs(found)
 
-    return dealt.mapInArrow(run, "a long, b long").distinct()
+    return dealt.mapInArrow(releasing(run), "a long, b long").distinct()
 
 
 def clusters(members: DataFrame, info: DataFrame, per: int, block: int = 1024) -> DataFrame:
@@ -268,7 +260,7 @@ def class_sets(docs: DataFrame, info: DataFrame, pairs: DataFrame, width: int) -
                 yield pa.RecordBatch.from_arrays([part.column("c").take(pa.array(keep, pa.int64())), pa.array([found[k].tobytes() for k in keep], pa.binary())], names=["c", "hashes"])
 
     text = _with_keys(docs.select("doc_id", "text"), reps, "doc_id").select("c", "text")
-    return written(text.mapInArrow(run, "c long, hashes binary").dropDuplicates(["c"]), "class-sets")
+    return written(text.mapInArrow(releasing(run), "c long, hashes binary").dropDuplicates(["c"]), "class-sets")
 
 
 def similar(pairs: DataFrame, sets: DataFrame, per: int) -> DataFrame:
@@ -290,7 +282,7 @@ def similar(pairs: DataFrame, sets: DataFrame, per: int) -> DataFrame:
             at = pa.array(keep, pa.int64())
             yield pa.RecordBatch.from_arrays([batch.column("a").take(at), batch.column("b").take(at)], names=["a", "b"])
 
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(releasing(run), "a long, b long")
 
 
 def verified(docs: DataFrame, info: DataFrame, pairs: DataFrame, width: int, per: int) -> DataFrame:
@@ -302,10 +294,10 @@ def verified(docs: DataFrame, info: DataFrame, pairs: DataFrame, width: int, per
     return links
 
 
-def link_components(docs: DataFrame, width: int = 4, per: int = 85) -> DataFrame:
-    """One row for each document: doc_id, n_shingles, component_id."""
-    docs = docs.select("doc_id", "text")
-    sets = written(document_sets(docs, width, per), "sets")
+def link_components(docs: DataFrame, width: int = 4, per: int = 85, *carry: str) -> DataFrame:
+    """One row for each document: doc_id, n_shingles, component_id, and the columns of ``docs`` to carry."""
+    docs = docs.select("doc_id", "text", *carry)
+    sets = written(document_sets(docs, width, per, *carry), "sets")
     rows = sets.where("c is not null").select("c", F.explode("sigs").alias("sig"))
     shared = written(rows.groupBy("sig").agg(F.min("c").alias("hub"), F.max("c").alias("last")).where("hub < last").select("sig", "hub"), "shared")
     members = written(rows.join(shared, "sig").where("c <> hub").distinct(), "members")
@@ -326,7 +318,7 @@ def link_components(docs: DataFrame, width: int = 4, per: int = 85) -> DataFrame
     links = written(links.union(settle(docs, info, clusters(all_, info, per), labels, width, per)), "links")
     labels = components(links)
 
-    named = sets.select("doc_id", "n_shingles", "c").join(labels.withColumnRenamed("node", "c"), "c", "left").withColumn("label", F.coalesce("label", "c"))
+    named = sets.select("doc_id", "n_shingles", "c", *carry).join(labels.withColumnRenamed("node", "c"), "c", "left").withColumn("label", F.coalesce("label", "c"))
     named = written(named, "named")
     least = written(named.where("label is not null").groupBy("label").agg(F.min("doc_id").alias("least")), "least")
-    return named.join(least, "label", "left").select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"))
+    return named.join(least, "label", "left").select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"), *carry)

@@ -38,7 +38,7 @@ PATTERNS = {
 #: Texts without this have no match and are spared the search.
 HINTS = {"email": "[^ ]@[A-Za-z0-9-]", "ip": r"[0-9]\.[0-9]", "card": "(?:[0-9][ -]?){13}[0-9]", "phone": r"\+[0-9]"}
 TERM = r"[\p{L}][\p{L}\p{M}'-]{2,}+"
-SPAN = "struct<kind:string,start:int,end:int>"
+BLOCK = 256
 
 
 def _ok(kind: str, m: Column) -> Column:
@@ -66,12 +66,18 @@ def _pieces(df: DataFrame, text: str, name: str, pattern: str, hint: Column) ->
 
 
 def _placed(name: str, make) -> Column:
-    """An array of ``make(match, start, end)`` over the matches of ``_pieces``."""
+    """An array of ``make(match, start, end)`` over the matches of ``_pieces``.
+
+    Starts are summed up in blocks of BLOCK matches, so the work on a text with very many matches stays nearly linear.
+    """
     hits, gaps = F.col(f"{name}_hits"), F.col(f"{name}_gaps")
-    both = F.zip_with(hits, F.slice(gaps, 1, F.size(hits)), lambda h, g: F.struct(h.alias("h"), g.alias("g")))
-    seed = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("starts"))
-    walk = F.aggregate(both, seed, lambda a, x: F.struct((a["at"] + x["g"] + F.length(x["h"])).alias("at"), F.concat(a["starts"], F.array(a["at"] + x["g"])).alias("starts")))
-    return F.zip_with(hits, walk["starts"], lambda h, s: make(h, s, s + F.length(h)))
+    both = F.zip_with(hits, F.slice(gaps, 1, F.size(hits)), lambda h, g: F.struct(F.length(h).alias("h"), g.alias("g")))
+    blocks = F.transform(F.sequence(F.lit(0), F.floor(F.size(hits) / BLOCK).cast("int")), lambda b: F.slice(both, b * BLOCK + 1, F.lit(BLOCK)))
+    none = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("starts"))
+    walked = F.transform(blocks, lambda block: F.aggregate(block, none, lambda a, x: F.struct((a["at"] + x["g"] + x["h"]).alias("at"), F.concat(a["starts"], F.array(a["at"] + x["g"])).alias("starts"))))
+    heads = F.aggregate(walked, none, lambda a, w: F.struct((a["at"] + w["at"]).alias("at"), F.concat(a["starts"], F.array(a["at"])).alias("starts")))["starts"]
+    starts = F.flatten(F.zip_with(walked, heads, lambda w, o: F.transform(w["starts"], lambda x: x + o)))
+    return F.zip_with(hits, starts, lambda h, s: make(h, s, s + F.length(h)))
 
 
 def _checked(kind: str, order: int) -> Column:
@@ -125,7 +131,7 @@ def classes_of(slim: DataFrame) -> DataFrame:
 
 
 def document_terms(texts: DataFrame, slim: DataFrame, threshold: float, support: int, pattern: str = TERM) -> DataFrame:
-    """(k, told): the terms of each document that disclose one of its values, over whole documents."""
+    """(k, term): the terms of each document that disclose one of its values, over whole documents."""
     n = texts.count()
     found = F.array_distinct(F.transform(F.regexp_extract_all("text", F.lit(pattern), F.lit(0)), F.lower))
     held = slim.where(F.size("base") > 0).select("k", found.alias("terms"))
@@ -142,8 +148,8 @@ def document_terms(texts: DataFrame, slim: DataFrame, threshold: float, support:
     most = F.least(F.col("df_term"), F.col("c.df_value"))
     near = written(rows.where((F.col("c.df_value") < n) & (most >= support)).where(share(most) >= threshold), "near")
     pair = near.groupBy("c", "term").agg(F.count("*").alias("df_pair"), F.max("df_term").alias("df_term"))
-    told = pair.where((F.col("df_pair") >= support) & (share(F.col("df_pair")) >= threshold)).select("c", "term")
-    return near.join(told, ["c", "term"]).groupBy("k").agg(F.collect_set("term").alias("told"))
+    told = written(pair.where((F.col("df_pair") >= support) & (share(F.col("df_pair")) >= threshold)).select("c", "term"), "told")
+    return near.join(told, ["c", "term"]).select("k", "term").distinct()
 
 
 def find(docs: DataFrame, threshold: float = 0.9, support: int = 3, context: str = "line") -> DataFrame:
@@ -156,14 +162,15 @@ def find(docs: DataFrame, threshold: float = 0.9, support: int = 3, context: str
     slim = written(based.select("doc_id", "k", "base", F.when(F.size("base") > 0, F.col("text")).alias("text")), "base")
     span = lambda start, end, term: F.struct(start.alias("start"), F.lit(len(KINDS)).alias("order"), end.alias("end"), F.lit("term").alias("kind"), term.alias("value"))
     if context == "document":
-        whole = _pieces(slim.join(document_terms(texts, slim, threshold, support), "k", "left"), "text", "t", TERM, F.col("told").isNotNull())
-        all_terms = _placed("t", lambda h, s, e: span(s, e, F.lower(h)))
-        whole = whole.select("doc_id", "k", "base", F.filter(all_terms, lambda t: F.array_contains("told", t["value"])).alias("terms"))
+        held = _pieces(slim.where(F.size("base") > 0).select("k", "text").dropDuplicates(["k"]), "text", "t", TERM, F.lit(True))
+        term = lambda h, s, e: F.struct(F.lower(h).alias("term"), s.alias("start"), e.alias("end"))
+        spots = held.select("k", F.explode(_placed("t", term)).alias("x")).select("k", "x.*")
+        told = spots.join(document_terms(texts, slim, threshold, support), ["k", "term"])
     else:
         near = written(line_terms(slim), "near")
         values = slim.select("k", F.explode("base.value").alias("value"))
         told = near.join(disclosing(texts, near, values, threshold, support), ["value", "term"])
-        whole = slim.join(told.groupBy("k").agg(F.collect_set(span(F.col("start"), F.col("end"), F.col("term"))).alias("terms")), "k", "left")
+    whole = slim.join(told.groupBy("k").agg(F.collect_set(span(F.col("start"), F.col("end"), F.col("term"))).alias("terms")), "k", "left")
     clear = lambda t: ~F.exists("base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"]))
     added = F.coalesce(F.filter("terms", clear), F.array().cast("array<struct<start:int,order:int,end:int,kind:string,value:string>>"))
     return whole.select("doc_id", "k", "base", F.array_sort(F.concat("base", added)).alias("spans"))

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, window_hashes
+from .common import U64, releasing, window_hashes
 
 MAX_LABELLED = 8000
 REPEAT_WINDOW = 8
@@ -104,7 +104,7 @@ def document_stats(docs: DataFrame, *carry: str) -> DataFrame:
             columns = [batch.column("doc_id"), *(pa.array([r[k] for r in rows], pa.int64() if k < len(COUNTS) else pa.float64()) for k in range(len(names)))]
             yield pa.RecordBatch.from_arrays([*columns, *(batch.column(c) for c in carry)], names=["doc_id", *names, *carry])
 
-    return source.mapInArrow(run, schema)
+    return source.mapInArrow(releasing(run), schema)
 
 
 @dataclass(frozen=True)

@@ -177,6 +177,28 @@ def test_disclosing_terms_over_whole_documents(make):
         assert {"term:0:6", "email:15:29"} <= set(spans[5]) and ("term:7:11" in spans[5]) == (support == 1)
 
 
+def test_base_spans_of_random_strings(make):
+    rng = np.random.default_rng(12)
+    alphabet = list("0123456789012345678901234567890 -.+@()ab")
+    rows = [(k, "".join(rng.choice(alphabet, int(rng.integers(0, 60))))) for k in range(3000)]
+    cards = ["4111111111111111", "378282246310005", "30569309025904"]
+    for k in range(600):
+        card = rng.choice(cards)
+        rows.append((10_000 + k, "".join(c + str(rng.choice(["", " ", "-"])) for c in card) + str(rng.choice(["", "x", "1", " 2"]))))
+    got = {r.doc_id: (tuple(r)[1:6], r.spans) for r in pii_disclosure.digest(pii_disclosure.find(make(rows), support=10**6)).collect()}
+    want = {i: brute.pii(t) for i, t in rows}
+    assert got == want and sum(w[0][2] for w in want.values()) > 300
+
+
+def test_many_matches_in_one_text(make):
+    text = " ".join(f"a{k}@b.example 10.0.{k % 256}.1 Zürich" for k in range(1500))
+    found = pii_disclosure.digest(pii_disclosure.find(make([(1, text), (2, "é\U0001f600 a@b.example"), (3, None)]), support=1, context="document"))
+    got = {r.doc_id: (tuple(r)[1:6], r.spans) for r in found.collect()}
+    for i, t in ((1, text), (2, "é\U0001f600 a@b.example"), (3, None)):
+        counts, spans = brute.pii(t)
+        assert got[i][0] == counts and set(filter(None, spans.split(","))) <= set(got[i][1].split(","))
+
+
 # 5 ------------------------------------------------------------------------------
 
 def _pages(spark, rows):

@@ -35,6 +35,17 @@ def test_stages_on_a_planted_corpus(spark, tmp_path):
     assert not leaked & set(range(200, 205)) and {i for i in near if i < 100} <= leaked and last == leaked
 
 
+def test_one_row_of_a_group_stays(spark):
+    rng = np.random.default_rng(1)
+    a, b = (" ".join(f"w{x}" for x in rng.integers(500, size=60)) for _ in range(2))
+    rows = [(3, b), (5, a), (5, b), (5, a), (6, a + " more"), (7, None), (7, " "), (7, None), (8, None), (None, a), (9, "three small words"), (10, "three small words")]
+    docs = spark.createDataFrame([(i, t, 1, "x") for i, t in rows], "doc_id long, text string, digest int, first_id string")
+    kept = corpus_pipeline.keep_one_of_near_duplicates(spark, docs, "")
+    assert kept.columns == docs.columns
+    got = sorted((r.doc_id or -1, r.text or "") for r in kept.collect())
+    assert got == sorted([(3, b), (5, a), (7, ""), (7, " "), (8, ""), (-1, a), (9, "three small words")])
+
+
 def test_every_operator_has_a_query():
     names = sorted(entries.queries(), key=lambda n: int(n[2:].split("_")[0]))
     assert [int(n[2:].split("_")[0]) for n in names] == list(range(1, 11))
