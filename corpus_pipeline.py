@@ -28,11 +28,18 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def keep_one_of_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows without an id can't stand for a group and stay."""
-    linked = partenum.link_components(docs, SHINGLE_WORDS, SIMILARITY)
-    first = linked.where("doc_id = component_id").select("doc_id").distinct()
-    named = docs.where("doc_id is not null").join(first, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
-    return named.select(*docs.columns).union(docs.where("doc_id is null"))
+    """The row of the smallest id, and of these that of the smallest text digest, stands for its group.
+
+    Rows without words are in no group and stay, repeated ones once; rows without an id can't stand for a group and stay.
+    """
+    digest = F.unhex(F.md5(F.coalesce("text", F.lit(""))))
+    linked = partenum.link_components(docs.select("doc_id", "text", digest.alias("digest")), SHINGLE_WORDS, SIMILARITY, "digest")
+    alone = F.when(F.col("n_shingles") == 0, F.col("digest"))
+    first = linked.where("doc_id is not null").groupBy("component_id", alone.alias("alone")).agg(F.min(F.struct("doc_id", "digest")).alias("f")).select("f.*")
+    first = first.select(F.col("doc_id").alias("first_id"), F.col("digest").alias("first_digest"))
+    named = docs.where("doc_id is not null").select(F.struct(*docs.columns).alias("row"), "doc_id", digest.alias("digest"))
+    kept = named.join(first, (F.col("doc_id") == F.col("first_id")) & (F.col("digest") == F.col("first_digest")), "left_semi").dropDuplicates(["doc_id", "digest"])
+    return kept.select("row.*").union(docs.where("doc_id is null"))
 
 
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
