@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .cells import _col, top_bit
+from .cells import _col, box_key, top_bit
 
 
 def _bit(depth) -> Column:
@@ -39,6 +39,12 @@ def members(mask) -> Column:
     return F.when(_col(mask) == 0, F.array().cast("array<int>")).otherwise(F.filter(F.sequence(F.lit(0), F.when(_col(mask) == 0, 0).otherwise(top_bit(_col(mask)))), lambda i: contains(mask, i)))
 
 
+def boxes_of(nodes: DataFrame, spec) -> DataFrame:
+    """The boxes in which a node stands in pairs, from its level set: rows (..., levels, x), x any point of the node, to (..., depth, key)."""
+    each = nodes.withColumn("depth", F.explode(members("levels")))
+    return each.withColumn("key", box_key("x", "depth", spec)).drop("levels", "x")
+
+
 def of_boxes(sides: DataFrame, *by: str) -> DataFrame:
     """Level set of each key of ``sides`` (columns ``by`` and ``depth``)."""
     return sides.groupBy(*by).agg(F.bit_or(_bit("depth")).alias("levels"))

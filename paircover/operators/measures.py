@@ -103,26 +103,26 @@ def weight_identity(points: DataFrame, spec: CoverSpec) -> DataFrame:
 
 
 def separation_slack(points: DataFrame, spec: CoverSpec) -> DataFrame:
-    """(slack): the least gap of a pair in halves of its sides; at least s."""
+    """(slack, n_pairs): the least gap of a pair in halves of its sides; at least s."""
     pairs = cover.build(points, spec)
-    return pairs.agg(F.min((cells.widest_gap("a_key", "b_key") - 1) * 2).cast("long").alias("slack"))
+    return pairs.agg(F.min((cells.widest_gap("a_key", "b_key") - 1) * 2).cast("long").alias("slack"), F.count("*").alias("n_pairs"))
 
 
 def level_bounds(points: DataFrame, spec: CoverSpec) -> DataFrame:
-    """(violations): pairs whose owners don't satisfy parent's depth < pair depth <= own depth."""
+    """(violations, n_pairs): pairs whose owners don't satisfy parent's depth < pair depth <= own depth."""
     nodes = tree.compress(points, spec)
     view = cover.node_view(cover.build(points, spec), nodes, spec)
     slim = nodes.select("grp", "node_id", "parent_depth", F.col("depth").alias("own"))
     for s in "ab":
         view = view.join(slim.withColumnsRenamed({"node_id": f"{s}_node", "parent_depth": f"{s}_pd", "own": f"{s}_own"}), ["grp", f"{s}_node"], "left")
     ok = " and ".join(f"{s}_node is not null and {s}_pd < depth and depth <= {s}_own" for s in "ab")
-    return view.agg(F.count(F.when(~F.coalesce(F.expr(ok), F.lit(False)), 1)).alias("violations"))
+    return view.agg(F.count(F.when(~F.coalesce(F.expr(ok), F.lit(False)), 1)).alias("violations"), F.count("*").alias("n_pairs"))
 
 
 def maximality(points: DataFrame, spec: CoverSpec) -> DataFrame:
-    """(violations): pairs whose boxes' parents at the apart depth are apart already."""
+    """(violations, n_pairs): pairs whose boxes' parents at the apart depth are apart already."""
     up = lambda s: cells.ancestor(f"{s}_key", spec.sigma + 1)
-    return cover.build(points, spec).agg(F.count(F.when(cells.apart(up("a"), up("b")), 1)).alias("violations"))
+    return cover.build(points, spec).agg(F.count(F.when(cells.apart(up("a"), up("b")), 1)).alias("violations"), F.count("*").alias("n_pairs"))
 
 
 def index_space(posts: DataFrame, n_pairs: int) -> DataFrame:

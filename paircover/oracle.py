@@ -1,7 +1,7 @@
 """SQL twins of the workloads: brute force over point pairs, for an engine that has lists and lambdas.
 
-Nothing here is shared with the engine's own paths: the apart depth is found by trying depths, keys by shifting padded
-coordinates, counts by grouping points.
+The apart depth is found by trying depths, keys by shifting padded coordinates, counts by grouping points.  Only
+``level_cover``, for sets too large for point pairs, joins boxes as the engine does; tests hold it against ``cover``.
 """
 
 from __future__ import annotations

@@ -76,7 +76,9 @@ class PointSet:
     def load(self, spark: SparkSession, sf_dir: str, where: str | None = None) -> DataFrame:
         df = spark.read.parquet(f"{sf_dir}/{self.table}.parquet").where(where or self.where)
         grp = [F.expr(self.grp).alias("grp")] if self.grp else []
+        top, name = 2**self.bits, f"{self.table} has a coordinate outside 0 to 2**{self.bits}"
         axes = [F.expr(_dialect(a, "spark")).cast("long") for a in self.axes]
+        axes = [F.when(a.between(0, top - 1) | a.isNull(), a).otherwise(F.raise_error(F.lit(name)).cast("long")) for a in axes]  # no row leaves without a word
         return df.select(*grp, F.expr(self.pid).alias("pid"), F.array(*axes).alias("x"))
 
     def sql(self, where: str | None = None) -> str:

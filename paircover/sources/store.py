@@ -30,15 +30,15 @@ def cut(df: DataFrame, name: str = "step") -> DataFrame:
 
 # -- postings: one row for each side of a pair ------------------------------
 
-def postings(pairs: DataFrame) -> DataFrame:
-    """Both orientations of each pair, keyed by box: (grp, depth, key, partner_key, live)."""
+def postings(pairs: DataFrame, version: int = 0) -> DataFrame:
+    """Both orientations of each pair, keyed by box: (grp, depth, key, partner_key, live, version of writing)."""
     one = pairs.select("grp", "depth", F.col("a_key").alias("key"), F.col("b_key").alias("partner_key"))
     two = pairs.select("grp", "depth", F.col("b_key").alias("key"), F.col("a_key").alias("partner_key"))
-    return one.unionByName(two).withColumn("live", F.lit(True))
+    return one.unionByName(two).withColumn("live", F.lit(True)).withColumn("version", F.lit(version))
 
 
 def mirror(rows: DataFrame) -> DataFrame:
-    return rows.select("grp", "depth", F.col("partner_key").alias("key"), F.col("key").alias("partner_key"), "live")
+    return rows.select("grp", "depth", F.col("partner_key").alias("key"), F.col("key").alias("partner_key"), "live", "version")
 
 
 def mark_dirty(emptied: DataFrame, version: int) -> DataFrame:
@@ -47,12 +47,13 @@ def mark_dirty(emptied: DataFrame, version: int) -> DataFrame:
 
 
 def read(posts: DataFrame, tombstones: DataFrame | None = None, repair: bool = True) -> DataFrame:
-    """Live postings: those of a dead box and the mirrors that name it are left out as they are read."""
+    """Live postings: those that were written before a tombstone of their box or of their partner are left out; a box that filled again has newer ones."""
     if tombstones is None or not repair:
         return posts
-    dead = tombstones.select("grp", "depth", "key").distinct()
-    rest = posts.join(dead, ["grp", "depth", "key"], "left_anti")
-    return rest.join(dead.withColumnRenamed("key", "partner_key"), ["grp", "depth", "partner_key"], "left_anti").select("grp", "depth", "key", "partner_key", "live")
+    dead = tombstones.groupBy("grp", "depth", "key").agg(F.max("version").alias("died"))
+    rest = posts.join(dead, ["grp", "depth", "key"], "left").where("died is null or version >= died").drop("died")
+    rest = rest.join(dead.withColumnRenamed("key", "partner_key"), ["grp", "depth", "partner_key"], "left").where("died is null or version >= died")
+    return rest.select("grp", "depth", "key", "partner_key", "live", "version")
 
 
 def compact(posts: DataFrame, tombstones: DataFrame) -> DataFrame:
@@ -68,7 +69,7 @@ def write_pairs(pairs: DataFrame, path: str) -> None:
 
 
 class Versions:
-    """Snapshots of named tables under one folder; a pointer file names the current one and is replaced by a rename."""
+    """Snapshots of named tables under one folder.  A version counts once its pointer file stands, and a crash leaves the pointers of earlier ones."""
 
     def __init__(self, spark: SparkSession, folder: str):
         self.spark, self.folder = spark, folder.rstrip("/")
@@ -76,23 +77,30 @@ class Versions:
         self._path = path
         self._fs = path(self.folder).getFileSystem(spark._jsc.hadoopConfiguration())
 
-    def current(self) -> int | None:
-        at = self._path(f"{self.folder}/current")
+    def versions(self) -> list[int]:
+        at = self._path(f"{self.folder}/done")
         if not self._fs.exists(at):
-            return None
-        return int(self.spark.read.text(f"{self.folder}/current").first()[0])
+            return []
+        return sorted(int(f.getPath().getName()) for f in self._fs.listStatus(at) if f.getPath().getName().isdigit())
+
+    def current(self) -> int | None:
+        found = self.versions()
+        return found[-1] if found else None
 
     def write(self, version: int, **tables: DataFrame) -> None:
-        """Write all tables of a version, then point to it.  Writing a version again replaces it, so a replayed batch does no harm."""
+        """Write all tables of a version, then its pointer.  Writing a version again replaces it, so a replayed batch does no harm."""
+        pointer = self._path(f"{self.folder}/done/{version}")
+        self._fs.delete(pointer, False)
         for name, df in tables.items():
             df.write.mode("overwrite").parquet(f"{self.folder}/v{version}/{name}")
-        fresh, at = self._path(f"{self.folder}/current.new"), self._path(f"{self.folder}/current")
-        out = self._fs.create(fresh, True)
-        out.write(bytearray(str(version).encode()))
-        out.close()
-        self._fs.delete(at, False)
-        if not self._fs.rename(fresh, at):
-            raise OSError(f"can't point {self.folder} to version {version}")
+        self._fs.create(pointer, True).close()
+
+    def drop_before(self, version: int) -> None:
+        """Delete the versions before ``version``, pointers first."""
+        for old in self.versions():
+            if old < version:
+                self._fs.delete(self._path(f"{self.folder}/done/{old}"), False)
+                self._fs.delete(self._path(f"{self.folder}/v{old}"), True)
 
     def table(self, name: str, version: int | None = None) -> DataFrame:
         version = self.current() if version is None else version

@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.types import StructType
@@ -22,39 +23,65 @@ def event_points(events: DataFrame, spec: CoverSpec) -> DataFrame:
     return events.select(F.col("event_id").alias("pid"), F.col("ts").cast("timestamp").alias("ts"), F.array(micros).alias("x"))
 
 
+def withdrawals(events: DataFrame, spec: CoverSpec) -> DataFrame:
+    """:func:`event_points`, where a row of type ``error`` withdraws the last point of its user before it within the batch: (pid, ts, x, withdraw).
+
+    For ``foreachBatch``: rows of a batch are static there, so the window below is over the rows of one user of one batch.
+    """
+    points = event_points(events, spec).join(events.select(F.col("event_id").alias("pid"), "user_id", "event_type"), "pid")
+    order = W.partitionBy("user_id").orderBy("ts", "pid")
+    before = points.withColumn("last", F.max(F.when(F.col("event_type") != "error", F.struct("ts", "pid", "x"))).over(order.rowsBetween(W.unboundedPreceding, -1)))
+    back = before.where("event_type = 'error' and last is not null").select("last.pid", "last.ts", "last.x", F.lit(True).alias("withdraw"))
+    return points.where("event_type <> 'error'").select("pid", "ts", "x", F.lit(False).alias("withdraw")).unionByName(back)
+
+
 def deduplicated(points: DataFrame, late: str = "2 hours") -> DataFrame:
     """A stream with repeated ids dropped within the watermark; later rows are dropped and counted by the query's progress."""
     return points.withWatermark("ts", late).dropDuplicatesWithinWatermark(["pid"])
 
 
 class WindowCover:
-    """State: the live points and the pairs (keys only), versioned by batch, so that a replayed batch writes the same version again."""
+    """State: the live points, their boxes and the pairs (keys only), versioned by batch, so that a replayed batch writes the same version again."""
 
-    def __init__(self, spark: SparkSession, folder: str, spec: CoverSpec, lifetime: str = "7 days"):
-        self.spec, self.lifetime, self.versions = spec, lifetime, Versions(spark, folder)
+    def __init__(self, spark: SparkSession, folder: str, spec: CoverSpec, lifetime: str = "7 days", folders: int = 16):
+        self.spec, self.lifetime, self.folders, self.versions = spec, lifetime, folders, Versions(spark, folder)
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
-        """For ``foreachBatch``: rows (pid, ts, x) come in, rows older than the lifetime before the newest go."""
+        """For ``foreachBatch``: rows (pid, ts, x) come in, rows older than the lifetime before the newest go.
+
+        A row (pid, ts, x, withdraw) with ``withdraw`` true takes the point of that id back.
+        """
         spark = batch.sparkSession
-        before = None if batch_id == 0 else self._version_before(batch_id)
+        before = self._version_before(batch_id)
         old = self.versions.table("points", before) if before is not None else spark.createDataFrame([], batch.select("pid", "ts", "x").schema)
-        rows = batch.select("pid", "ts", "x").dropDuplicates(["pid"])
+        back = batch.where("withdraw").select("pid").distinct() if "withdraw" in batch.columns else None
+        rows = (batch.where("not coalesce(withdraw, false)") if back is not None else batch).select("pid", "ts", "x").dropDuplicates(["pid"])
         every = old.unionByName(rows.join(old.select("pid"), "pid", "left_anti"))
+        if back is not None:
+            every = every.join(back, "pid", "left_anti")
         newest = every.agg(F.max("ts").alias("newest"))
         live = every.crossJoin(F.broadcast(newest)).where(F.col("ts") > F.col("newest") - F.expr(f"interval {self.lifetime}")).drop("newest")  # one row
-        came = live.join(old.select("pid"), "pid", "left_anti").select(F.lit(1).alias("seq"), F.lit("I").alias("op"), "pid", "x")
-        gone = old.join(live.select("pid"), "pid", "left_anti").select(F.lit(1).alias("seq"), F.lit("D").alias("op"), "pid", "x")
-        delta = updates.apply(old, came.unionByName(gone), self.spec)
         if before is None:
-            pairs = cover.build(live, self.spec).select(*updates.IDENTITY)
+            pairs, boxes = cover.build(live, self.spec).select(*updates.IDENTITY), updates.Boxes.of(live, self.spec, self.folders)
         else:
+            came = live.join(old.select("pid"), "pid", "left_anti").select(F.lit(1).alias("seq"), F.lit("I").alias("op"), "pid", "x")
+            gone = old.join(live.select("pid"), "pid", "left_anti").select(F.lit(1).alias("seq"), F.lit("D").alias("op"), "pid", "x")
+            stored = updates.Boxes.read(spark, self._boxes(before), self.folders)
+            delta = updates.apply(old, came.unionByName(gone), self.spec, stored)
             kept = self.versions.table("pairs", before).join(delta.removed.select(*updates.IDENTITY), updates.IDENTITY, "left_anti")
-            pairs = kept.unionByName(delta.added.select(*updates.IDENTITY))
+            pairs, boxes = kept.unionByName(delta.added.select(*updates.IDENTITY)), stored.changed(delta.counts)
+        boxes.write(self._boxes(batch_id))
         self.versions.write(batch_id, points=live, pairs=pairs)
 
+    def _boxes(self, version: int) -> str:
+        return f"{self.versions.folder}/v{version}/boxes"
+
     def _version_before(self, batch_id: int) -> int | None:
-        now = self.versions.current()
-        return None if now is None else min(now, batch_id - 1)
+        """The state to start from; a later batch without one means that state was lost."""
+        found = [v for v in self.versions.versions() if v < batch_id]
+        if batch_id > 0 and not found:
+            raise ValueError(f"no state before batch {batch_id} in {self.versions.folder}")
+        return found[-1] if found else None
 
     def drain(self, points: DataFrame, checkpoint: str) -> DataFrame:
         """Run a stream until its source is empty; returns the pairs."""

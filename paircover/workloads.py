@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -65,15 +67,15 @@ def cover_by_nation(spark, sf):
     return named.groupBy("n_name", "r_name").agg(F.count("*").alias("n_pairs"), F.sum(F.col("a_n") * F.col("b_n")).alias("point_pairs"))
 
 
-DOCUMENT_SQL = "select '' grp, d.doc_id pid, n_chars x0, cast(len(string_split(text, ' ')) as bigint) x1 from documents d join (select distinct doc_id from labels where quality = 1) l on l.doc_id = d.doc_id where n_chars < 262144"
+DOCUMENT_SQL = "select '' grp, d.doc_id pid, n_chars x0, cast(len(string_split(text, ' ')) as bigint) x1 from documents d join (select distinct doc_id from labels where quality = 1) l on l.doc_id = d.doc_id"
 
 
-@query("cover_document_plane", oracle.cover(DOCUMENT_SQL, 2, 18, 0))
+@query("cover_document_plane", oracle.cover(DOCUMENT_SQL, 2, 40, 0))
 def cover_document_plane(spark, sf):
     good = spark.read.parquet(f"{sf}/labels.parquet").where("quality = 1").select("doc_id").distinct()
     docs = spark.read.parquet(f"{sf}/documents.parquet").join(good, "doc_id", "left_semi")
     points = docs.select(F.col("doc_id").alias("pid"), F.array(F.col("n_chars"), F.size(F.split("text", " ")).cast("long")).alias("x"))
-    return shown(cover.build(points, CoverSpec(2, 18)))
+    return shown(cover.build(points, CoverSpec(2, 40)))
 
 
 def _between_sql() -> str:
@@ -110,7 +112,7 @@ def cover_standard_supplier(spark, sf):
 
 @query("strong_inflation_by_s")
 def strong_inflation_by_s(spark, sf):
-    return measures.inflation(store.cut(ps.SUPPLIER.load(spark, sf), "points"), 1, 21, [1.0, 4.0])
+    return measures.inflation(store.cut(ps.SUPPLIER.load(spark, sf), "points"), 1, 21, [1.0, 4.0, 8.0, 16.0])
 
 
 @query("shifted_cover_sizes")
@@ -174,9 +176,6 @@ def box_query_customer(spark, sf):
 
 # -- maintenance -----------------------------------------------------------------
 
-_ORDERS_CUT = "2000-01-01"
-
-
 def _delta_sql(before: str, after: str, sign: str) -> str:
     old, new = (oracle.level_cover(f"select * from ({ps.ORDERS.sql()}) z join orders on o_orderkey = pid where {w}", 2, 26, 0) for w in (before, after))
     a, b = (new, old) if sign == "added" else (old, new)
@@ -194,6 +193,15 @@ def insert_orders_batch(spark, sf):
     return _keys(updates.insert(base, more, ps.ORDERS.spec()).added)
 
 
+@query("insert_orders_few", _delta_sql("o_orderkey % 1500 <> 7", "true", "added"))
+def insert_orders_few(spark, sf):
+    """One order in 1,500 arrives: its new pairs, from the stored boxes of the others."""
+    spec = ps.ORDERS.spec()
+    base, more = (ps.ORDERS.load(spark, sf, f"o_orderkey % 1500 {op} 7") for op in ("<>", "="))
+    stored = updates.Boxes.of(base, spec).write(f"{store.work_dir(spark)}/boxes-{uuid.uuid4().hex}")
+    return _keys(updates.apply(base, more.select(F.lit(1).alias("seq"), F.lit("I").alias("op"), "pid", "x"), spec, stored).added)
+
+
 @query("delete_orders_batch", _delta_sql("true", "o_orderstatus <> 'F'", "removed"))
 def delete_orders_batch(spark, sf):
     """All fulfilled orders go: the pairs that they take along."""
@@ -233,10 +241,33 @@ def moved_pairs_supplier(spark, sf):
 _CUSTOMER_COVER = oracle.cover(ps_customer_sql, 2, 21, 0, counts=False)
 
 
-@query("level_sets_customer", f"with c as ({_CUSTOMER_COVER}), s as (select depth, a_key k from c union all select depth, b_key from c) select k as box, bit_or(1::bigint << depth) as levels from s group by k")
+_SIDES_SQL = f"""c as ({_CUSTOMER_COVER}), s as (select depth, a_key k from c union select depth, b_key from c), p as ({ps_customer_sql}),
+    e as (select depth, x0, x1, {oracle.key('', 'depth', 2, 21)} k from p, (select distinct depth from s)),
+    h as (select s.depth, s.k, min(x0) a0, max(x0) b0, min(x1) a1, max(x1) b1 from s join e on e.depth = s.depth and e.k = s.k group by s.depth, s.k),
+    o as (select depth, k, case when a0 = b0 and a1 = b1 then concat('p:', a0, ',', a1) else
+        (select max(struct_pack(d := d, t := concat(d, ':', a0 >> (21 - d), ',', a1 >> (21 - d)))).t from (select unnest(range(0, 22)) d) where (a0 >> (21 - d)) = (b0 >> (21 - d)) and (a1 >> (21 - d)) = (b1 >> (21 - d))) end node from h)"""
+
+
+def _level_sets(spark, sf) -> tuple[DataFrame, DataFrame]:
+    """(nodes of the customers, level set of each): a node's set has the depths of the boxes in which it stands in pairs."""
+    spec, points = ps.CUSTOMER.spec(), ps.CUSTOMER.load(spark, sf)
+    nodes = store.cut(tree.compress(points, spec), "nodes")
+    pairs = cover.node_view(cover.build(points, spec), nodes, spec)
+    sides = pairs.select(F.col("a_node").alias("node_id"), "depth").union(pairs.select("b_node", "depth"))
+    return nodes, levelset.of_boxes(sides, "node_id")
+
+
+@query("level_sets_customer", f"with {_SIDES_SQL} select node as node_id, bit_or(1::bigint << depth) as levels from o group by node")
 def level_sets_customer(spark, sf):
-    posts = store.postings(cover.build(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec()))
-    return levelset.of_boxes(posts.withColumn("box", cells.shown("key")), "box")
+    return _level_sets(spark, sf)[1]
+
+
+@query("node_boxes_customer", f"with {_SIDES_SQL} select node as node_id, depth, k as box from o")
+def node_boxes_customer(spark, sf):
+    """The boxes of each node, from its level set and one of its points."""
+    nodes, levels = _level_sets(spark, sf)
+    found = levelset.boxes_of(levels.join(nodes.select("node_id", "x"), "node_id"), ps.CUSTOMER.spec())
+    return found.select("node_id", F.col("depth").cast("int"), cells.shown("key").alias("box"))
 
 
 @query("level_set_ops", "select s_suppkey id, (s_suppkey % 1000) | (1 << 12) added, (s_suppkey % 1000) & ~4 removed, ((s_suppkey % 1000) & 8) <> 0 has3, (s_suppkey % 1000) & 31 moved, (s_suppkey % 1000) & ~31 stays, cast(bit_count(s_suppkey % 1000) as int) size from supplier")
@@ -265,10 +296,10 @@ def lazy_delete_view(spark, sf):
 
 # -- the experiment: new pairs of one insertion --------------------------------------
 
-_SIDE = "(select case when count(*) >= 100000 then 316 when count(*) >= 10000 then 100 else 30 end from events)"
+_SIDE = "(select 2 * cast(floor(sqrt(count(*)) / 2) as bigint) from events)"
 _WALK = "select event_id e, cast(sum(cast(round(value * 100) as bigint) - 4963) over (order by event_id) as bigint) w from events"
 _TERRAIN_SQL = f"""select '' grp, cast((e // m // 2) * (m // 2) + (e % m) // 2 as bigint) pid, {', '.join(f'cast(max(w) filter (((e // m) % 2) * 2 + (e % m) % 2 = {k}) + 1048576 as bigint) x{k}' for k in range(4))}
-    from (select e, w, m from ({_WALK}), (select {_SIDE} m)) where e < m * m group by 2"""
+    from (select e, w, m from ({_WALK}), (select {_SIDE} m)) group by 2 having count(*) = 4"""
 _PROBES = "select pid from (select pid, count(*) over () n from p) where (pid - 7) % (n // 12) = 0 and pid >= 7 and (pid - 7) // (n // 12) < 12"
 
 
@@ -277,11 +308,14 @@ def _twin_sql(points: str, bits: int) -> str:
 
 
 def terrain_points(spark: SparkSession, sf: str) -> DataFrame:
-    """Running sum of the event values as a square raster, in 2 x 2 blocks: the largest even square that the table fills of three stated sizes."""
+    """Running sum of the event values as a raster, in 2 x 2 blocks.
+
+    The raster is as wide as the largest even number whose square the table fills, and as long as the table lasts;
+    only blocks that its last one or two rows leave incomplete are missing.
+    """
     events = spark.read.parquet(f"{sf}/events.parquet")
-    n = events.count()
-    side = 316 if n >= 100_000 else 100 if n >= 10_000 else 30
-    walk = ps.running_sum(events, "event_id", F.round(F.col("value") * 100).cast("long") - 4963).where(F.col("key") < side * side)
+    side = 2 * (math.isqrt(events.count()) // 2)
+    walk = ps.running_sum(events, "event_id", F.round(F.col("value") * 100).cast("long") - 4963)
     return ps.blocks(walk.select(F.floor(F.col("key") / side).alias("r"), (F.col("key") % side).alias("c"), (F.col("w") + 1048576).alias("z")), 2, side)
 
 
@@ -335,15 +369,15 @@ def embedding_new_pairs_by_s(spark, sf):
 LINEITEM_AXES = ("cast((l_quantity - 1) * 668 as bigint)", "cast(round(l_extendedprice * 100) as bigint) >> 9", "cast(round(l_discount * 100) as bigint) * 3000", "cast(round(l_tax * 100) as bigint) * 4000")
 
 
-@query("lineitem_new_pairs_by_s", oracle.new_pairs("select '' grp, row_number() over (order by x0, x1, x2, x3) - 1 pid, x0, x1, x2, x3 from (select distinct " + ", ".join(f"{a} x{j}" for j, a in enumerate(LINEITEM_AXES)) + " from lineitem)", "select pid from p where pid in (0, 1, 2)", 4, 15, _SWEEP))
+@query("lineitem_new_pairs_by_s", oracle.new_pairs("select '' grp, row_number() over (order by x0, x1, x2, x3) - 1 pid, x0, x1, x2, x3 from (select distinct " + ", ".join(f"{a} x{j}" for j, a in enumerate(LINEITEM_AXES)) + " from lineitem)", "select pid from p where pid < 12", 4, 15, _SWEEP))
 def lineitem_new_pairs_by_s(spark, sf):
-    """Distinct line items as 4-D points; the probes are the three smallest."""
+    """Distinct line items as 4-D points; the probes are the twelve smallest."""
     axes = [F.expr(a.replace(">> 9", "div 512")).cast("long") for a in LINEITEM_AXES]
     points = store.cut(spark.read.parquet(f"{sf}/lineitem.parquet").select(F.array(*axes).alias("x")).distinct(), "lineitem")
-    first = [r[0] for r in points.orderBy("x").limit(3).collect()]
-    number = F.coalesce(*(F.when(F.col("x") == F.array(*(F.lit(v) for v in x)), F.lit(k)) for k, x in enumerate(first)), F.xxhash64("x").bitwiseAND(F.lit((1 << 62) - 1)) + 3)
+    first = [r[0] for r in points.orderBy("x").limit(12).collect()]
+    number = F.coalesce(*(F.when(F.col("x") == F.array(*(F.lit(v) for v in x)), F.lit(k)) for k, x in enumerate(first)), F.xxhash64("x").bitwiseAND(F.lit((1 << 62) - 1)) + 12)
     points = points.select(number.cast("long").alias("pid"), "x")
-    return measures.new_pairs(points, spark.range(3).select(F.col("id").alias("pid")), CoverSpec(4, 15), S_SWEEP)
+    return measures.new_pairs(points, spark.range(12).select(F.col("id").alias("pid")), CoverSpec(4, 15), S_SWEEP)
 
 
 # -- applications ------------------------------------------------------------------
@@ -377,22 +411,22 @@ def all_nearest_customer(spark, sf):
     return apps.all_nearest(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec()).select("pid", "nearest", "dist")
 
 
-@query("diameter_customer", f"{_CUSTOMER_ALL} select true as within_error from d having max(dist) > 0")
+@query("diameter_customer", f"{_CUSTOMER_ALL} select max(dist) true_diameter, true within_error from d")
 def diameter_customer(spark, sf):
     """Whether the approximate diameter is within its error of the true one, found over all pairs of extreme coordinates."""
     points, spec = store.cut(ps.CUSTOMER.load(spark, sf), "points"), ps.CUSTOMER.spec()
     true = points.agg(F.greatest(F.max(F.col("x")[0]) - F.min(F.col("x")[0]), F.max(F.col("x")[1]) - F.min(F.col("x")[1])).alias("t"))
     near = apps.diameter(points, spec, 0.25)
-    return near.crossJoin(true).select(((F.col("diameter") <= F.col("t")) & (F.col("diameter") >= 0.75 * F.col("t"))).alias("within_error"))  # one row each
+    return near.crossJoin(true).select(F.col("t").cast("double").alias("true_diameter"), ((F.col("diameter") <= F.col("t")) & (F.col("diameter") >= 0.75 * F.col("t"))).alias("within_error"))  # one row each
 
 
-@query("kth_distance_part", f"{_all_sql(ps.PART.sql(), 2)} select true as within_error from d having count(*) >= 500")
+@query("kth_distance_part", f"{_all_sql(ps.PART.sql(), 2)} select dist exact, true within_error from (select dist from d order by dist limit 1 offset 499)")
 def kth_distance_part(spark, sf):
     """Whether the approximate 500th distance is within its error of the exact one."""
     points, spec = store.cut(ps.PART.load(spark, sf), "points"), ps.PART.spec()
     exact = apps.k_closest(points, 500, spec).agg(F.max("dist").alias("t"))
     near = apps.kth_distance(points, 500, spec, 0.25)
-    return near.crossJoin(exact).select((F.abs(F.col("dist") - F.col("t")) <= 0.25 * F.col("t")).alias("within_error"))  # one row each
+    return near.crossJoin(exact).select(F.col("t").alias("exact"), (F.abs(F.col("dist") - F.col("t")) <= 0.25 * F.col("t")).alias("within_error"))  # one row each
 
 
 @query("pairs_within_r", f"{_CUSTOMER_ALL} select count(*) exact from d where dist <= 5000")
@@ -415,13 +449,13 @@ def spanner_customer(spark, sf):
     return apps.spanner(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(), 3.0).select("src", "dst", F.round("w", 6).alias("w"))
 
 
-@query("spanning_tree_supplier", f"with p as ({ps.SUPPLIER.sql()}), d as (select distinct x0 from p) select count(*) - 1 edges, true as within_error from d")
+@query("spanning_tree_supplier", f"with p as ({ps.SUPPLIER.sql()}), d as (select distinct x0 from p) select count(*) - 1 edges, max(x0) - min(x0) least, true within_error from d")
 def spanning_tree_supplier(spark, sf):
     """Edges of the tree, and whether its weight is within the spanner's stretch of the least (on a line: its length)."""
     points = store.cut(ps.SUPPLIER.load(spark, sf), "points")
     least = points.agg((F.max(F.col("x")[0]) - F.min(F.col("x")[0])).alias("least"))
     found = apps.spanning_tree(apps.spanner(points, ps.SUPPLIER.spec(), 1.5)).agg(F.count("*").alias("edges"), F.sum("w").alias("weight"))
-    return found.crossJoin(least).select("edges", F.col("weight").between(F.col("least") - 0.001, 1.5 * F.col("least")).alias("within_error"))  # one row each
+    return found.crossJoin(least).select("edges", "least", F.col("weight").between(F.col("least") - 0.001, 1.5 * F.col("least")).alias("within_error"))  # one row each
 
 
 @query("similar_regions_supplier")
@@ -459,17 +493,21 @@ def coverage_check(spark, sf):
     return measures.coverage(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(4))
 
 
-@query("separation_check", "select true separated")
+def _n_pairs(points: ps.PointSet, s: float) -> str:
+    return f"(select count(*) from ({oracle.cover(points.sql(), points.dims, points.bits, extra_depths(s), counts=False)})) n_pairs"
+
+
+@query("separation_check", f"select {_n_pairs(ps.CUSTOMER, 4)}, true separated")
 def separation_check(spark, sf):
-    return measures.separation_slack(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(4)).select((F.col("slack") >= 4).alias("separated"))
+    return measures.separation_slack(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(4)).select("n_pairs", (F.col("slack") >= 4).alias("separated"))
 
 
-@query("level_bound_check", "select cast(0 as bigint) violations")
+@query("level_bound_check", f"select {_n_pairs(ps.SUPPLIER, 4)}, cast(0 as bigint) violations")
 def level_bound_check(spark, sf):
     return measures.level_bounds(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(4))
 
 
-@query("maximality_check", "select cast(0 as bigint) violations")
+@query("maximality_check", f"select {_n_pairs(ps.CUSTOMER, 4)}, cast(0 as bigint) violations")
 def maximality_check(spark, sf):
     return measures.maximality(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(4))
 
@@ -486,14 +524,14 @@ def saving_customer(spark, sf):
 
 @query("streaming_window_cover", oracle.level_cover(f"select z.* from ({EVENT_LINE.sql()}) z join events on event_id = pid where ts > (select max(ts) from events) - interval 7 day", 1, 42, 0))
 def streaming_window_cover(spark, sf):
-    """The events as a stream whose points live seven days, drained; the stored pairs with the counts of the live points."""
-    import uuid
-
+    """The events as a stream of files whose points live seven days, drained file by file; the stored pairs with the counts of the live points."""
     from .streaming.window_cover import WindowCover, event_points
 
     folder = f"{store.work_dir(spark)}/stream-{uuid.uuid4().hex}"
-    schema = spark.read.parquet(f"{sf}/events.parquet").schema
-    stream = event_points(spark.readStream.schema(schema).parquet(f"{sf}/event[s].parquet"), EVENT_LINE.spec())
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    events.repartitionByRange(4, "ts").write.parquet(f"{folder}/in")
+    files = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+    stream = event_points(files, EVENT_LINE.spec())
     state = WindowCover(spark, f"{folder}/state", EVENT_LINE.spec())
     pairs = state.drain(stream, f"{folder}/checkpoint")
     live = tree.clean(state.versions.table("points"), EVENT_LINE.spec())

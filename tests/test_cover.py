@@ -191,6 +191,60 @@ def test_updates_from_and_to_nothing(spark):
     assert updates.delete(two.union(again), again, spec).rows().count() == 0
 
 
+def test_groups_are_updated_apart(spark):
+    spec = CoverSpec(1, 6)
+    base = spark.createDataFrame([(g, p, [v]) for g, p, v in (("a", 1, 3), ("a", 2, 40), ("b", 1, 5), ("b", 2, 60))], "grp string, pid long, x array<long>")
+    ops = spark.createDataFrame([("a", 1, "D", 1, None), ("b", 1, "I", 3, [20]), ("c", 1, "I", 1, [3])], "grp string, seq int, op string, pid long, x array<long>")
+    delta = updates.apply(base, ops, spec)
+    assert {(r.grp, r.pid) for r in delta.points.collect()} == {("a", 2), ("b", 1), ("b", 2), ("b", 3), ("c", 1)}
+    grouped = lambda df: {(r.grp, r.depth, str(r.a_key), str(r.b_key)) for r in df.collect()}
+    before, after = grouped(cover.build(base, spec)), grouped(cover.build(delta.points, spec))
+    assert grouped(delta.added) == after - before and grouped(delta.removed) == before - after and before & after
+
+
+@pytest.mark.parametrize("s", [1, 4])
+def test_stored_boxes_follow_batches(spark, tmp_path, s):
+    spec, pts = CoverSpec(2, 6, s), random_points(5, 60, 2, 6)
+    points, boxes = frame(spark, pts[:30]), None
+    for n in range(3):
+        boxes = (updates.Boxes.of(points, spec, 8) if boxes is None else boxes).write(f"{tmp_path}/boxes{n}")
+        ops = [(1, "I", 100 * n + k, list(pts[30 + 10 * n + k])) for k in range(10)] + [(2, "D", k, None) for k in range(5 * n, 5 * n + 8)]
+        delta = updates.apply(points, spark.createDataFrame(ops, "seq int, op string, pid long, x array<long>"), spec, boxes)
+        before, after = cover.build(points, spec), cover.build(delta.points, spec)
+        assert pairs_of(delta.added) == pairs_of(after) - pairs_of(before) and pairs_of(delta.removed) == pairs_of(before) - pairs_of(after)
+        counted = {(r.depth, str(r.a_key), str(r.b_key)): (r.a_n, r.b_n) for r in after.collect()}
+        assert all(counted[r.depth, str(r.a_key), str(r.b_key)] == (r.a_n, r.b_n) for r in delta.added.collect())
+        points, boxes = store.cut(delta.points), boxes.changed(delta.counts)
+        stored = lambda b: sorted((r.depth, r.key, r.n) for r in b.table.collect())
+        assert stored(boxes) == stored(updates.Boxes.of(points, spec))
+
+
+def test_a_small_batch_opens_few_folders(spark, tmp_path):
+    spec = CoverSpec(1, 16)
+    read = []
+    for n in (300, 3000):
+        points = spark.range(n).select(F.col("id").alias("pid"), F.array(F.pmod(F.xxhash64("id"), F.lit(1 << 16))).alias("x"))
+        boxes = updates.Boxes.of(points, spec, 16 * n // 100).write(f"{tmp_path}/boxes{n}")
+        asked = spark.createDataFrame([(9999, [12345])], "pid long, x array<long>")
+        counts = updates.count_changes(boxes, tree.clean(asked, spec), tree.clean(asked, spec).limit(0), spec)
+        wanted = counts.select("grp", "depth", F.transform("key", lambda v: F.shiftright(v, 1)).alias("parent"))
+        read.append((boxes.around(wanted).count(), boxes.table.count()))
+    assert read[1][1] > 6 * read[0][1] and read[1][0] < 2 * read[0][0] and read[0][0] < read[0][1]
+
+
+def test_box_cover_in_sql_equals_point_pairs(spark):
+    import duckdb
+
+    from paircover import oracle
+
+    rng = random.Random(9)
+    for dims, bits, sigma in ((1, 9, 0), (2, 6, 1), (3, 4, 0)):
+        xs = lambda: ", ".join(f"{rng.randrange(1 << bits)} x{j}" for j in range(dims))
+        points = " union all ".join(f"select '' grp, {p} pid, {xs()}" for p in range(40))
+        a, b = (duckdb.sql(f(points, dims, bits, sigma)).fetchall() for f in (oracle.cover, oracle.level_cover))
+        assert sorted(a) == sorted(b) and a
+
+
 def test_handed_over_pairs(spark):
     spec = CoverSpec(1, 6)
     base, more = frame(spark, [(0,), (32,), (60,)]), spark.createDataFrame([(9, [1])], "pid long, x array<long>")
@@ -221,11 +275,20 @@ def test_lazy_deletion_and_versions(spark, tmp_path):
     rows = lambda x: sorted((r.depth, r.key, r.partner_key) for r in x.collect())
     assert rows(store.read(posts, dead)) == rows(store.compact(posts, dead)) == rows(want)
     assert rows(store.mirror(want)) == rows(want) and rows(store.read(posts)) == rows(posts)
+    again = store.postings(updates.insert(left, df.where("pid <= 4"), spec).added, 2)  # a box that fills again has newer postings
+    assert rows(store.read(posts.unionByName(again), dead)) == rows(posts)
+    gone = store.mark_dirty(boxes(df).join(boxes(left), ["grp", "depth", "key"], "left_anti"), 3)
+    assert rows(store.read(posts.unionByName(again), dead.unionByName(gone))) == rows(want)
     v = store.Versions(spark, f"file://{tmp_path}/state")
     assert v.current() is None
     for n in (0, 1, 1):
         v.write(n, points=df.limit(n + 1))
     assert v.current() == 1 and v.table("points").count() == 2
+    with pytest.raises(Exception):  # noqa: B017
+        v.write(2, points=df.select(F.raise_error(F.lit("crash"))))
+    assert v.current() == 1 and v.table("points").count() == 2
+    v.drop_before(1)
+    assert v.versions() == [1]
     store.write_pairs(cover.build(df, spec), f"file://{tmp_path}/pairs")
     assert spark.read.parquet(f"file://{tmp_path}/pairs").count() == cover.build(df, spec).count()
 

@@ -35,9 +35,9 @@ def test_queries_equal_their_sql(spark, sql, name):
 
 def test_golden_totals(spark):
     assert [workloads.QUERIES[f"cover_customer_s{s}"](spark, SF).count() for s in (1, 4, 8)] == [588, 1143, 2160]
-    assert workloads.QUERIES["cover_terrain"](spark, SF).count() == 5883
+    assert workloads.QUERIES["cover_terrain"](spark, SF).count() == 6600  # 245 blocks; found by brute force over point pairs, as the curve below
     curve = {r.s: (r.real_pairs, r.uniform_pairs, r.ratio) for r in workloads.QUERIES["new_pair_ratio_by_s"](spark, SF).collect()}
-    assert {s: v[:2] for s, v in curve.items()} == {1: (553, 1223), 4: (1399, 2657), 8: (2224, 2688), 16: (2650, 2688), 32: (2688, 2688), 64: (2688, 2688)}
+    assert {s: v[:2] for s, v in curve.items()} == {1: (597, 865), 4: (1478, 2878), 8: (2299, 2928), 16: (2788, 2928), 32: (2905, 2928), 64: (2928, 2928)}
     assert all(v[2] >= 1 for v in curve.values())
 
 
@@ -80,6 +80,36 @@ def test_stream_in_pieces(spark, tmp_path):
     assert state.versions.current() == 3 and key(pairs) == key(cover.build(live, spec))
 
 
+def test_stream_with_withdrawals(spark, tmp_path):
+    spec = workloads.EVENT_LINE.spec()
+    events = spark.read.parquet(f"{SF}/events.parquet").where("event_id < 120")
+    state = window_cover.WindowCover(spark, f"file://{tmp_path}/state", spec, "2 days")
+    for batch, where in enumerate(("event_id < 60", "event_id >= 60")):
+        state(window_cover.withdrawals(events.where(where), spec), batch)
+    live = {r.pid for r in state.versions.table("points").collect()}
+    want: dict = {}
+    rows = sorted(events.collect(), key=lambda r: (r.ts, r.event_id))
+    for part in ([r for r in rows if r.event_id < 60], [r for r in rows if r.event_id >= 60]):
+        last: dict = {}
+        for r in part:
+            if r.event_type != "error":
+                want[r.event_id], last[r.user_id] = r.ts, r.event_id
+            elif r.user_id in last:
+                want.pop(last[r.user_id], None)
+    newest = max(want.values())
+    assert live == {k for k, t in want.items() if (newest - t).total_seconds() < 2 * 86400}
+    key = lambda df: sorted((r.depth, r.a_key, r.b_key) for r in df.select("depth", "a_key", "b_key").collect())
+    assert key(state.versions.table("pairs")) == key(cover.build(state.versions.table("points"), spec))
+    with pytest.raises(ValueError):
+        window_cover.WindowCover(spark, f"file://{tmp_path}/lost", spec)(window_cover.event_points(events, spec), 3)
+
+
+def test_coordinates_outside_the_domain_are_reported(spark, tmp_path):
+    spark.createDataFrame([(20000, 5.0)], "c_custkey long, c_acctbal double").write.parquet(f"file://{tmp_path}/customer.parquet")
+    with pytest.raises(Exception, match="outside"):
+        ps.CUSTOMER.load(spark, f"file://{tmp_path}").collect()
+
+
 def test_stateful_operators(spark, tmp_path):
     events = spark.read.parquet(f"{SF}/events.parquet").where("event_id < 60")
     events.coalesce(1).write.parquet(f"file://{tmp_path}/in")
