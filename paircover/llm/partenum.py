@@ -37,7 +37,7 @@ _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 #: Up to so many rows a key list is broadcast (8 bytes each); beyond it the join shuffles.
 BROADCAST_KEYS = 500_000
-SKETCH = 256
+SKETCH, MOST_BINS = 256, 1 << 14
 
 
 def shingle_set(text: bytes, width: int) -> np.ndarray:
@@ -108,9 +108,23 @@ def signatures(hashes: np.ndarray, bands: Bands, poor: int = 2) -> np.ndarray:
     return np.concatenate(out)
 
 
-def sketch(hashes: np.ndarray) -> bytes:
-    """How many shingles fall into each of SKETCH ranges of the hash, 255 at most: sets differ in at least the sum of these differences."""
-    return np.minimum(np.bincount((hashes >> U64(20)).astype(np.int64) & (SKETCH - 1), minlength=SKETCH), 255).astype(np.uint8).tobytes()
+def sketch(hashes: np.ndarray, bins: int = SKETCH) -> bytes:
+    """How many shingles fall into each of ``bins`` (a power of two) ranges of some bits, 255 at most: sets differ in at least the sum of these differences."""
+    shift = U64(36 - bins.bit_length() + 1)
+    return np.minimum(np.bincount(((hashes & U64((1 << 36) - 1)) >> shift).astype(np.int64), minlength=bins), 255).astype(np.uint8).tobytes()
+
+
+def fine_bins(size: int) -> int:
+    """Ranges of the fine sketch of a set: one to four shingles fall into each."""
+    return min(max(SKETCH, 1 << size.bit_length()), MOST_BINS)
+
+
+def least_difference(x: bytes, y: bytes) -> int:
+    """A lower bound of the number of shingles in which two sets differ, from their sketches; the finer one is summed up to the ranges of the other."""
+    a, b = np.frombuffer(x, np.uint8).astype(np.int64), np.frombuffer(y, np.uint8).astype(np.int64)
+    if len(a) < len(b):
+        a, b = b, a
+    return int(np.abs(np.minimum(a.reshape(len(b), -1).sum(axis=1), 255) - b).sum())
 
 
 def class_id(hashes: np.ndarray) -> int:
@@ -148,22 +162,38 @@ def _with_keys(rows: DataFrame, keys: DataFrame, on: str) -> DataFrame:
     return rows.join(F.broadcast(keys) if few else keys, on)
 
 
+def _with_sketches(pairs: DataFrame, info: DataFrame, per: int, kind: str) -> DataFrame:
+    left = info.select(F.col("c").alias("a"), F.col("n_shingles").alias("n"), F.col(kind).alias("x"))
+    right = info.select(F.col("c").alias("b"), F.col("n_shingles").alias("m"), F.col(kind).alias("y"))
+    sized = pairs.join(left, "a").join(right, "b").where(100 * F.least("n", "m") >= per * F.greatest("n", "m"))
+    return sized.select("a", "b", (F.col("n") + F.col("m")).alias("total"), "x", "y")
+
+
 def near_enough(pairs: DataFrame, info: DataFrame, per: int) -> DataFrame:
     """Drop the (a, b) pairs that their sizes or sketches show to be too different; no similar pair is dropped."""
-    left = info.select(F.col("c").alias("a"), F.col("n_shingles").alias("n"), F.col("sketch").alias("x"))
-    right = info.select(F.col("c").alias("b"), F.col("n_shingles").alias("m"), F.col("sketch").alias("y"))
 
     def run(batches):
         for batch in batches:
             if not batch.num_rows:
                 continue
-            total = batch.column("n").to_numpy() + batch.column("m").to_numpy()
             x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint8).reshape(-1, SKETCH).astype(np.int16) for c in "xy")
-            keep = pa.array(np.abs(x - y).sum(axis=1, dtype=np.int64) * (100 + per) <= total * (100 - per))
-            yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
+            near = pa.array(np.abs(x - y).sum(axis=1, dtype=np.int64) * (100 + per) <= batch.column("total").to_numpy() * (100 - per))
+            yield batch.select(["a", "b"]).filter(near)
+
+    return _with_sketches(pairs, info, per, "sketch").mapInArrow(releasing(run), "a long, b long")
 
-    sized = pairs.join(left, "a").join(right, "b").where(100 * F.least("n", "m") >= per * F.greatest("n", "m"))
-    return sized.select("a", "b", "n", "m", "x", "y").mapInArrow(releasing(run), "a long, b long")
+
+def finely_near(pairs: DataFrame, sets: DataFrame, per: int) -> DataFrame:
+    """The same by the fine sketches of :func:`class_sets`, before sets are sent."""
+
+    def run(batches):
+        for batch in batches:
+            for start in range(0, batch.num_rows, 512):
+                part = batch.slice(start, 512)
+                near = [least_difference(*p) * (100 + per) <= total * (100 - per) for *p, total in zip(part.column("x").to_pylist(), part.column("y").to_pylist(), part.column("total").to_pylist(), strict=True)]
+                yield part.select(["a", "b"]).filter(pa.array(near, pa.bool_()))
+
+    return _with_sketches(pairs, sets, per, "fine").mapInArrow(releasing(run), "a long, b long")
 
 
 def _blocked(members: DataFrame, by: str, block: int, *columns: str) -> DataFrame:
@@ -180,14 +210,22 @@ def _blocked(members: DataFrame, by: str, block: int, *columns: str) -> DataFram
 
 def _joining(group: list[tuple], per: int, exact: bool):
     """(a, b) pairs that join different labels of a group of (own, c, l, n, sketch, hashes), as sizes and sketches allow, or exactly."""
+    group.sort(key=lambda g: g[3])
     own, c, l, n = (np.array(x) for x in list(zip(*group, strict=True))[:4])
+    reach = np.searchsorted(n, n * 100 // per, "right")
     x = np.frombuffer(b"".join(g[4] for g in group), np.uint8).reshape(-1, SKETCH).astype(np.int16)
+    rough = x.reshape(len(x), -1, 8).sum(axis=2, dtype=np.int16)
     sets = [np.frombuffer(g[5], U64) for g in group] if exact else []
     # what is joined so far: by verified links whole labels, by possible ones single members
     joined, mixed = l.copy() if exact else np.arange(len(c)), own.min() != own.max()
     for i in range(len(c) - 1):
-        j = np.arange(i + 1, len(c))
-        j = j[(l[j] != l[i]) & (joined[j] != joined[i]) & (100 * np.minimum(n[j], n[i]) >= per * np.maximum(n[j], n[i])) & ((own[j] != own[i]) | (not mixed))]
+        near = slice(i + 1, reach[i])
+        able = (l[near] != l[i]) & (joined[near] != joined[i])
+        if mixed:
+            able &= own[near] != own[i]
+        j = i + 1 + np.flatnonzero(able)
+        if len(j):
+            j = j[np.abs(rough[j] - rough[i]).sum(axis=1, dtype=np.int64) * (100 + per) <= (n[j] + n[i]) * (100 - per)]
         if len(j):
             j = j[np.abs(x[j] - x[i]).sum(axis=1, dtype=np.int64) * (100 + per) <= (n[j] + n[i]) * (100 - per)]
         if len(j) and exact:
@@ -223,18 +261,18 @@ def _grouped(dealt: DataFrame, by: str, per: int, exact: bool) -> DataFrame:
     return dealt.mapInArrow(releasing(run), "a long, b long").distinct()
 
 
-def clusters(members: DataFrame, info: DataFrame, per: int, block: int = 1024) -> DataFrame:
+def clusters(members: DataFrame, info: DataFrame, per: int, block: int = 8192) -> DataFrame:
     """(node, label): candidate clusters of a signature's members (sig, c, l) with different labels ``l``, by sizes and sketches."""
     rows = members.join(info.select("c", F.col("n_shingles").alias("n"), "sketch"), "c")
     found = _grouped(_blocked(rows, "sig", block, "c", "l", "n", "sketch"), "sig", per, False)
     return components(written(found, "candidates"))
 
 
-def settle(docs: DataFrame, info: DataFrame, near: DataFrame, labels: DataFrame, width: int, per: int, block: int = 512) -> DataFrame:
+def settle(docs: DataFrame, info: DataFrame, near: DataFrame, labels: DataFrame, width: int, per: int, block: int = 2048) -> DataFrame:
     """Links that join different labels inside the candidate clusters ``near`` (node, label), by exact comparison."""
     ids = near.select(F.col("node").alias("a"), F.col("label").alias("b"))
     hashes = class_sets(docs, info, ids, width)
-    rows = near.select(F.col("node").alias("c"), F.col("label").alias("cluster")).join(hashes, "c").join(info.select("c", F.col("n_shingles").alias("n"), "sketch"), "c")
+    rows = near.select(F.col("node").alias("c"), F.col("label").alias("cluster")).join(hashes.select("c", "hashes"), "c").join(info.select("c", F.col("n_shingles").alias("n"), "sketch"), "c")
     rows = rows.join(labels.select(F.col("node").alias("c"), F.col("label").alias("l")), "c", "left").withColumn("l", F.coalesce("l", "c"))
     links = written(_grouped(_blocked(rows, "cluster", block, "c", "l", "n", "sketch", "hashes"), "cluster", per, True), "links")
     discard(hashes)
@@ -247,7 +285,7 @@ def _pairs(found) -> pa.RecordBatch:
 
 
 def class_sets(docs: DataFrame, info: DataFrame, pairs: DataFrame, width: int) -> DataFrame:
-    """(c, hashes) of the classes in the pairs, from one document of each."""
+    """(c, n_shingles, fine, hashes) of the classes in the pairs, from one document of each; ``fine`` is a sketch with more ranges for larger sets."""
     classes = pairs.select(F.col("a").alias("c")).union(pairs.select(F.col("b").alias("c"))).distinct()
     reps = written(info.join(classes, "c", "left_semi").select("c", "doc_id"), "reps")
 
@@ -257,10 +295,11 @@ def class_sets(docs: DataFrame, info: DataFrame, pairs: DataFrame, width: int) -
                 part = batch.slice(start, 256)
                 found = [shingle_set(x.as_py() or b"", width) for x in part.column("text").cast(pa.large_binary())]
                 keep = [k for k, (h, c) in enumerate(zip(found, part.column("c").to_pylist(), strict=True)) if len(h) and class_id(h) == c]
-                yield pa.RecordBatch.from_arrays([part.column("c").take(pa.array(keep, pa.int64())), pa.array([found[k].tobytes() for k in keep], pa.binary())], names=["c", "hashes"])
+                arrays = [part.column("c").take(pa.array(keep, pa.int64())), pa.array([len(found[k]) for k in keep], pa.int64()), pa.array([sketch(found[k], fine_bins(len(found[k]))) for k in keep], pa.binary()), pa.array([found[k].tobytes() for k in keep], pa.binary())]
+                yield pa.RecordBatch.from_arrays(arrays, names=["c", "n_shingles", "fine", "hashes"])
 
     text = _with_keys(docs.select("doc_id", "text"), reps, "doc_id").select("c", "text")
-    return written(text.mapInArrow(releasing(run), "c long, hashes binary").dropDuplicates(["c"]), "class-sets")
+    return written(text.mapInArrow(releasing(run), "c long, n_shingles long, fine binary, hashes binary").dropDuplicates(["c"]), "class-sets")
 
 
 def similar(pairs: DataFrame, sets: DataFrame, per: int) -> DataFrame:
@@ -289,8 +328,9 @@ def verified(docs: DataFrame, info: DataFrame, pairs: DataFrame, width: int, per
     """The linked ones of candidate (a, b) pairs, written."""
     pairs = written(near_enough(pairs, info, per), "pairs")
     hashes = class_sets(docs, info, pairs, width)
-    links = written(similar(pairs, hashes, per), "links")
-    discard(hashes, pairs)
+    few = written(finely_near(pairs, hashes, per), "near-pairs")
+    links = written(similar(few, hashes, per), "links")
+    discard(hashes, pairs, few)
     return links
 
 

@@ -302,6 +302,19 @@ def test_signatures_never_miss_a_similar_pair():
                 assert np.isin(partenum.signatures(a, bands), partenum.signatures(b, bands)).any()
             x, y = (np.frombuffer(partenum.sketch(s), np.uint8).astype(int) for s in (a, b))
             assert np.abs(x - y).sum() <= len(a) + len(b) - 2 * common
+            fine = partenum.least_difference(*(partenum.sketch(s, partenum.fine_bins(len(s))) for s in (a, b)))
+            assert fine <= len(a) + len(b) - 2 * common
+
+
+def test_fine_sketches_of_different_sizes():
+    rng = np.random.default_rng(7)
+    for n, more in ((1000, 60), (40_000, 5000), (300, 300), (5, 0)):
+        a = np.unique(rng.integers(1, 1 << 63, n).astype(np.uint64))
+        b = np.unique(np.concatenate([a[more // 2 :], rng.integers(1, 1 << 63, more).astype(np.uint64)]))
+        differ = len(a) + len(b) - 2 * len(np.intersect1d(a, b))
+        x, y = (partenum.sketch(s, partenum.fine_bins(len(s))) for s in (a, b))
+        assert partenum.least_difference(x, y) <= differ and partenum.least_difference(x, x) == 0
+        assert partenum.least_difference(x, y) >= differ * 0.6 or n > 16_384
 
 
 # 9 ------------------------------------------------------------------------------
