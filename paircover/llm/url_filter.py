@@ -3,7 +3,8 @@
 A rule names a host and a path prefix; it fits that host and its subdomains where the path starts with the prefix, and
 the longest fitting rule decides.  URLs without a rule are judged by a logistic model over hashed character 3- to
 5-grams of host and path.  The model is fitted on the driver from a small labelled URL table (at most ``MAX_LABELLED``
-rows, the smallest URL hashes); its weights are one vector of ``2**BITS`` numbers, whatever the input.
+rows, the smallest URL hashes); its weights are one vector of ``2**BITS`` numbers, whatever the input.  Where none is
+given, :func:`labelled_urls` is one: addresses made of telling words by a rule, which has nothing to do with the rules.
 
 Defined results: a null URL or one without ``://`` has an empty host and path, fits no rule and scores the bias only;
 repeated rows are judged alike; with no labelled rows of both classes the verdict is "allow"; other columns are ignored.
@@ -26,6 +27,24 @@ GRAMS = (3, 4, 5)
 MAX_LABELLED = 4000
 
 
+#: Words that tell unwanted addresses, and words of ordinary ones.
+UNWANTED = ("ads", "adserver", "track", "tracker", "casino", "poker", "bet", "slots", "porn", "xxx", "sex", "escort", "viagra", "pills", "pharma", "loan", "payday", "warez", "torrent", "crack", "keygen", "clickbait", "popup", "banner", "affiliate", "spam", "phish", "malware")
+ORDINARY = ("news", "blog", "docs", "wiki", "forum", "shop", "store", "library", "school", "museum", "city", "health", "science", "travel", "recipes", "garden", "music", "books", "history", "weather", "sports", "photo", "maps", "jobs", "help", "support", "about", "archive")
+_FORMS = ("http://{w}.{o}.example.com/{n}", "https://www.{w}-{o}.net/{l}/{n}", "https://{o}{n}.example.org/{w}/{n}.html", "http://m.{o}.example.net/{l}/{n}?from={w}", "https://{w}{n}.org/{o}?page={n}")
+
+
+def labelled_urls(n: int = 1400) -> list[tuple[str, int]]:
+    """(url, block 0/1), half of them each: every form with telling words of its class beside neutral ones."""
+    out = []
+    for k in range(n):
+        block, j = k % 2, k // 2
+        words = UNWANTED if block else ORDINARY
+        form = _FORMS[j % len(_FORMS)].replace("?from={w}", "/{w}")
+        other = ("example", "site", "web", "page", "home", "one", "net")[j // 5 % 7]
+        out.append((form.format(w=words[j % len(words)], o=other, l=("en", "de", "fr", "es")[j // 3 % 4], n=17 + j * 31 % 9973), block))
+    return out
+
+
 def url_parts(url: Column) -> tuple[Column, Column]:
     at = F.instr(url, "://")
     rest = F.when(at > 0, F.substring(url, at + 3, F.length(url))).otherwise("")
@@ -123,15 +142,14 @@ def train(labelled: DataFrame, max_labelled: int = MAX_LABELLED) -> np.ndarray |
 
 
 def judge(pages: DataFrame, rules: Sequence[tuple[str, str, str]], labelled: DataFrame | None = None, threshold: float = 0.5) -> DataFrame:
-    """Host, path, deciding rule and verdict of each page.  ``labelled`` is (url, block 0/1); without it, the URLs that a rule decides are the labelled table."""
+    """Host, path, deciding rule and verdict of each page.  ``labelled`` is (url, block 0/1), :func:`labelled_urls` where it is missing."""
     host, path = url_parts(F.col("url"))
     parted = pages.select("page_id", host.alias("host"), path.alias("path"))
     name, action = rule_of(F.col("host"), F.col("path"), rules)
     ruled = parted.select("*", name.alias("rule"), action.alias("action"))
     if labelled is None:
-        table = ruled.where("action is not null").select("host", "path", F.expr("int(action = 'block')").alias("block"))
-    else:
-        table = labelled.select(host.alias("host"), path.alias("path"), "block")
+        labelled = pages.sparkSession.createDataFrame(labelled_urls(), "url string, block int")
+    table = labelled.select(host.alias("host"), path.alias("path"), "block")
     weights = train(table)
     if weights is None:
         return ruled.select("page_id", "host", "path", "rule", F.coalesce("action", F.lit("allow")).alias("verdict"), F.lit(None).cast("double").alias("score"))

@@ -259,6 +259,36 @@ def test_url_rules_and_model(spark):
     assert not url_filter.judge(pages.limit(0), URL_RULES).collect()
 
 
+def test_labelled_urls_teach_words_not_rules(spark):
+    urls = url_filter.labelled_urls()
+    assert abs(sum(b for _, b in urls) * 2 - len(urls)) <= 1 and len({u for u, _ in urls}) > 0.9 * len(urls)
+    split = lambda u: u.split("://")[1].replace("/", " /", 1).encode()
+    train, held = [u for k, u in enumerate(urls) if k % 10 > 1], [u for k, u in enumerate(urls) if k % 10 <= 1]
+    weights = url_filter.fit([split(u) for u, _ in train], np.array([b for _, b in train]))
+    rows, buckets = url_filter.gram_rows([split(u) for u, _ in held])
+    z = np.bincount(rows, weights[buckets], len(held)) / np.sqrt(np.bincount(rows, minlength=len(held))) + weights[-1]
+    assert ((z > 0) == np.array([b for _, b in held])).mean() > 0.95
+    pages = spark.createDataFrame([(1, "https://casino-bet.info/x"), (2, "https://wiki.school.info/x"), (3, "http://ads-track.info/en/7")], "page_id long, url string")
+    assert {r.page_id: r.verdict for r in url_filter.judge(pages, URL_RULES).collect()} == {1: "block", 2: "allow", 3: "block"}
+
+
+def test_url_rules_against_plain_matching(spark):
+    rng = np.random.default_rng(4)
+    part = lambda: ".".join(rng.choice(["a", "b", "example", "COM", "net", "org"], int(rng.integers(1, 4))))
+    urls = [f"http://{part()}{rng.choice(['', '/', '/en/', '/en/7', '/de/8x', '?q', '#z/en/'])}" for _ in range(300)]
+    rules = [("block", "com", "/en/"), ("allow", "a.com", "/en/7"), ("block", "net", ""), ("allow", "b.net", "/de/8"), ("block", "example.com", "/en/"), ("allow", "org", "/e"), ("block", "b.org", "/")]
+    got = {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in url_filter.judge(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string"), rules).collect()}
+    for k, u in enumerate(urls):
+        rest = u.split("://", 1)[1]
+        cut = min([rest.find(c) for c in "/?#" if c in rest], default=len(rest))
+        host = rest[:cut].lower()
+        path = rest[cut:]
+        path = path[: min([path.find(c) for c in "?#" if c in path], default=len(path))]
+        fit = [(len(h + p), h + p, a) for a, h, p in rules if (host == h or host.endswith("." + h)) and path.startswith(p)]
+        assert got[k][:3] == (host, path, max(fit)[1] if fit else None)
+        assert not fit or got[k][3] == max(fit)[2]
+
+
 def test_url_model_generalises():
     rng = np.random.default_rng(5)
     bad, good = ["casino", "pills", "win"], ["news", "docs", "blog"]
