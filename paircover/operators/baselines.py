@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import random
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -42,14 +44,17 @@ def shifted(points: DataFrame, spec: CoverSpec, shift: list[int]) -> tuple[DataF
     return points.withColumn("x", moved), CoverSpec(spec.dims, spec.bits + 1, spec.s, spec.norm, spec.axis_rule, spec.duplicates)
 
 
+def shift_of(spec: CoverSpec, seed: int) -> list[int]:
+    """A random translation, the same for the same seed."""
+    rng = random.Random(seed)
+    return [rng.randrange(2**spec.bits) for _ in range(spec.dims)]
+
+
 def shifted_sizes(points: DataFrame, spec: CoverSpec, seeds: list[int]) -> DataFrame:
     """(seed, n_pairs): cover size under one random translation a seed."""
-    import random
-
     out = None
     for seed in seeds:
-        rng = random.Random(seed)
-        moved, wide = shifted(points, spec, [rng.randrange(2**spec.bits) for _ in range(spec.dims)])
+        moved, wide = shifted(points, spec, shift_of(spec, seed))
         row = cover.build(moved, wide).agg(F.lit(seed).alias("seed"), F.count("*").alias("n_pairs"))
         out = row if out is None else out.unionByName(row)
     return out

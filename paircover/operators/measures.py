@@ -109,20 +109,19 @@ def separation_slack(points: DataFrame, spec: CoverSpec) -> DataFrame:
 
 
 def level_bounds(points: DataFrame, spec: CoverSpec) -> DataFrame:
-    """(violations, n_pairs): pairs whose owners don't satisfy parent's depth < pair depth <= own depth."""
+    """(violations, n_pairs, above, below): sides whose owners don't satisfy parent's depth < pair depth <= own depth, and how far all sides are from both ends, summed."""
     nodes = tree.compress(points, spec)
     view = cover.node_view(cover.build(points, spec), nodes, spec)
     slim = nodes.select("grp", "node_id", "parent_depth", F.col("depth").alias("own"))
-    for s in "ab":
-        view = view.join(slim.withColumnsRenamed({"node_id": f"{s}_node", "parent_depth": f"{s}_pd", "own": f"{s}_own"}), ["grp", f"{s}_node"], "left")
-    ok = " and ".join(f"{s}_node is not null and {s}_pd < depth and depth <= {s}_own" for s in "ab")
-    return view.agg(F.count(F.when(~F.coalesce(F.expr(ok), F.lit(False)), 1)).alias("violations"), F.count("*").alias("n_pairs"))
+    sides = view.select("grp", "depth", F.col("a_node").alias("node_id")).union(view.select("grp", "depth", "b_node")).join(slim, ["grp", "node_id"], "left")
+    ok = F.coalesce(F.expr("parent_depth < depth and depth <= own"), F.lit(False))
+    return sides.agg(F.count(F.when(~ok, 1)).alias("violations"), F.expr("count(*) div 2").alias("n_pairs"), F.sum(F.col("depth") - F.col("parent_depth")).alias("above"), F.sum(F.col("own") - F.col("depth")).alias("below"))
 
 
 def maximality(points: DataFrame, spec: CoverSpec) -> DataFrame:
-    """(violations, n_pairs): pairs whose boxes' parents at the apart depth are apart already."""
+    """(parent_gap, n_pairs): pairs by the gap of their boxes' parents at the apart depth; above 1 the parents were apart already."""
     up = lambda s: cells.ancestor(f"{s}_key", spec.sigma + 1)
-    return cover.build(points, spec).agg(F.count(F.when(cells.apart(up("a"), up("b")), 1)).alias("violations"), F.count("*").alias("n_pairs"))
+    return cover.build(points, spec).groupBy(cells.widest_gap(up("a"), up("b")).alias("parent_gap")).agg(F.count("*").alias("n_pairs"))
 
 
 def index_space(posts: DataFrame, n_pairs: int) -> DataFrame:

@@ -74,3 +74,59 @@ def new_pairs(points: str, probes: str, dims: int, bits: int, s_sigma: list[tupl
     return f"""with p as ({points}), q as ({probes}), m as (select a.pid, {xs}, {kappa(dims, bits)} k, {shared} h from p a join q on a.pid = q.pid join p b on a.grp = b.grp and a.pid <> b.pid),
         d as (select pid, max(h) h from m group by pid), s as ({sweep}), t as (select distinct s.s, m.pid, m.k + s.g t, {key('b', '(m.k + s.g)', dims, bits)} c from m join d on m.pid = d.pid, s where m.k is not null and m.k + s.g > d.h)
         select s, pid, count(*) new_pairs from t group by s, pid"""
+
+
+def distance(a: str, b: str, dims: int, norm: str = "inf") -> str:
+    gaps = [f"({a}x{j} - {b}x{j})" for j in range(dims)]
+    return f"cast(greatest({', '.join(f'abs{g}' for g in gaps)}) as double)" if norm == "inf" else f"sqrt(cast({' + '.join(f'{g} * {g}' for g in gaps)} as double))"
+
+
+def rep_pairs(points: str, dims: int, bits: int, sigma: int, norm: str = "inf") -> str:
+    """with-clauses up to r: pairs over different points with counts, representatives and their distance (d, ak, bk, an, bn, ar, br, dist)."""
+    xs = ", ".join(f"x{j}" for j in range(dims))
+    la, lb = key_list("a", f"(k + {sigma})", dims, bits), key_list("b", f"(k + {sigma})", dims, bits)
+    one = f"select '' grp, min(pid) pid, {xs} from ({points}) group by {xs}"
+    return f"""{pair_table(one, dims, bits)}, c as (select distinct k + {sigma} d, least({la}, {lb}) ak, greatest({la}, {lb}) bk from m),
+        o as (select d, {key_list('', 'd', dims, bits)} kk, count(*) n, min(pid) rep from p, (select distinct d from c) group by 1, 2),
+        r as (select c.*, oa.n an, ob.n bn, oa.rep ar, ob.rep br, {distance('a.', 'b.', dims, norm)} dist from c join o oa on oa.d = c.d and oa.kk = ak join o ob on ob.d = c.d and ob.kk = bk join p a on a.pid = oa.rep join p b on b.pid = ob.rep)"""
+
+
+def owner(prefix: str, dims: int, bits: int) -> str:
+    """Text of the node of a set of points with least and largest coordinates l0, h0, ...: the deepest box around them, or their one point."""
+    same = " and ".join(f"{prefix}l{j} = {prefix}h{j}" for j in range(dims))
+    shared = " and ".join(f"({prefix}l{j} >> ({bits} - d)) = ({prefix}h{j} >> ({bits} - d))" for j in range(dims))
+    deepest = f"list_max(list_filter(range(0, {bits + 1}), lambda d: {shared}))"
+    key_of = "concat_ws(','," + ", ".join(f"{prefix}l{j} >> ({bits} - {deepest})" for j in range(dims)) + ")"
+    return f"case when {same} then concat('p:', concat_ws(',', {', '.join(f'{prefix}l{j}' for j in range(dims))})) else concat({deepest}, ':', {key_of}) end"
+
+
+def box_owners(points: str, boxes: str, dims: int, bits: int) -> str:
+    """(depth, k, node, l0, h0, ...): the node of each box of ``boxes`` (depth, k as text)."""
+    ends = ", ".join(f"min(x{j}) l{j}, max(x{j}) h{j}" for j in range(dims))
+    return f"""select depth, k, {owner('', dims, bits)} node, {', '.join(f'l{j}, h{j}' for j in range(dims))} from (select s.depth, s.k, {ends} from (select distinct depth, k from ({boxes})) s
+        join (select depth, {key('', 'depth', dims, bits)} k, p.* from ({points}) p, (select distinct depth from ({boxes}))) e on e.depth = s.depth and e.k = s.k group by s.depth, s.k)"""
+
+
+def standard(points: str, dims: int, bits: int, s: float, leaf_depth: int) -> str:
+    """(u_id, v_id, u_depth, v_depth) of the usual cover, by recursion over node pairs."""
+    each = lambda form, by=", ": by.join(form.format(j=j) for j in range(dims))
+    gap = f"greatest(0, {each('b.c{j} - a.c{j} - a.side, a.c{j} - b.c{j} - b.side')})"
+    return f"""with recursive p as (select distinct {each('x{j}')} from ({points})), b as (select distinct k, {each('x{j} >> (' + str(bits) + ' - k) y{j}')} from p, (select unnest(range(1, {bits + 1})) k)),
+        i as (select k - 1 depth, {each('y{j} >> 1 y{j}')} from b group by all having count(*) > 1),
+        n as (select concat(depth, ':', concat_ws(',', {each('y{j}')})) id, depth, {each('y{j} << (' + str(bits) + ' - depth) c{j}')}, (1::bigint << ({bits} - depth)) side from i union all select concat('p:', concat_ws(',', {each('x{j}')})), {leaf_depth}, {each('x{j}')}, 0 from p),
+        w as materialized (select n.id, any_value(n.depth) depth, any_value(n.side) side, {each('any_value(n.c{j}) c{j}')}, arg_max(concat(i.depth, ':', concat_ws(',', {each('i.y{j}')})), i.depth) filter (i.depth is not null) up
+            from n left join i on i.depth < least(n.depth, {bits}) and {each('(n.c{j} >> (' + str(bits) + ' - i.depth)) = i.y{j}', ' and ')} group by n.id),
+        h as materialized (select id, id child, false deeper from w union all select up, id, true from w where up is not null),
+        t as (select id u, id v, depth du, depth dv, false far from w where up is null union all
+            select a.id, b.id, a.depth, b.depth, a.id <> b.id and {gap} * 2 >= {s} * greatest(a.side, b.side)
+            from t join h x on x.id = t.u and x.deeper = (du <= dv) join h y on y.id = t.v and y.deeper = (u = v or du > dv) join w a on a.id = x.child join w b on b.id = y.child where not far and (u <> v or a.id <= b.id))
+        select u u_id, v v_id, cast(du as int) u_depth, cast(dv as int) v_depth from t where far"""
+
+
+def least_tree(edges: str) -> str:
+    """(src, dst, w) of the least spanning forest of ``edges`` (src, dst, w): edges in order, each kept where it joins two parts."""
+    return f"""with recursive g as (select distinct src, dst, w from ({edges})), v as (select node, row_number() over (order by node) i from (select src node from g union select dst from g)),
+        s as materialized (select row_number() over (order by w, src, dst) i, src, dst, w, a.i a, b.i b from g join v a on a.node = src join v b on b.node = dst),
+        t as (select cast(0 as bigint) i, (select list(i order by i) from v) part, false taken union all
+            select s.i, case when part[a] = part[b] then part else list_transform(part, lambda q: case when q = part[a] then part[b] else q end) end, part[a] <> part[b] from t join s on s.i = t.i + 1)
+        select src, dst, w from t join s on s.i = t.i where taken"""

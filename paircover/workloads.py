@@ -105,17 +105,39 @@ def cover_homogeneous_customer(spark, sf):
     return pairs.select(F.col("depth").cast("int"), cells.shown("a_key").alias("a_key"), cells.shown("b_key").alias("b_key"))
 
 
-@query("cover_standard_supplier")
+def _standard_sql(points: ps.PointSet, s: float) -> str:
+    return oracle.standard(points.sql(), points.dims, points.bits, s, points.spec(s).last + points.spec(s).sigma)
+
+
+@query("cover_standard_supplier", f"select '' grp, * from ({_standard_sql(ps.SUPPLIER, 4)})")
 def cover_standard_supplier(spark, sf):
     return baselines.standard(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(4))
 
 
-@query("strong_inflation_by_s")
+def _inflation_sql(points: ps.PointSet, s_list: list[float]) -> str:
+    one = "(select count(*) from ({}))"
+    strong = lambda s: one.format(oracle.cover(points.sql(), points.dims, points.bits, extra_depths(s), counts=False))
+    rows = " union all ".join(f"select cast({s} as double) s, {strong(s)} strong, {one.format(_standard_sql(points, s))} standard" for s in s_list)
+    return f"select *, round(strong / standard, 6) inflation from ({rows})"
+
+
+@query("strong_inflation_by_s", _inflation_sql(ps.SUPPLIER, [1.0, 4.0, 8.0, 16.0]))
 def strong_inflation_by_s(spark, sf):
     return measures.inflation(store.cut(ps.SUPPLIER.load(spark, sf), "points"), 1, 21, [1.0, 4.0, 8.0, 16.0])
 
 
-@query("shifted_cover_sizes")
+@query("strong_inflation_customer", _inflation_sql(ps.CUSTOMER, [1.0, 4.0]))
+def strong_inflation_customer(spark, sf):
+    """The same in the plane."""
+    return measures.inflation(store.cut(ps.CUSTOMER.load(spark, sf), "points"), 2, 21, [1.0, 4.0])
+
+
+def _shifted_sql(seed: int) -> str:
+    moved = f"select grp, pid, x0 + {baselines.shift_of(ps.SUPPLIER.spec(), seed)[0]} x0 from ({ps.SUPPLIER.sql()})"
+    return f"select {seed} seed, count(*) n_pairs from ({oracle.cover(moved, 1, ps.SUPPLIER.bits + 1, 0, counts=False)})"
+
+
+@query("shifted_cover_sizes", " union all ".join(_shifted_sql(seed) for seed in (1, 2, 3)))
 def shifted_cover_sizes(spark, sf):
     return baselines.shifted_sizes(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(), [1, 2, 3])
 
@@ -230,7 +252,12 @@ def rebuild_delta_supplier(spark, sf):
     return _keys(baselines.rebuild_delta(every.where("pid % 5 <> 0"), every, ps.SUPPLIER.spec())[0])
 
 
-@query("moved_pairs_supplier")
+_KEPT = f"select depth, a_key, b_key from ({oracle.cover(_supplier_view('pid % 5 <> 0'), 1, 21, 0, counts=False)})"
+_KEPT_BOXES = f"select depth, a_key k from ({_KEPT}) union select depth, b_key from ({_KEPT})"
+
+
+@query("moved_pairs_supplier", f"""with s as (select *, 'a' side, a_key k from ({_KEPT}) union all select *, 'b', b_key from ({_KEPT})), o as ({oracle.box_owners(_supplier_view('pid % 5 <> 0'), _KEPT_BOXES, 1, 21)}), n as ({oracle.box_owners(ps.SUPPLIER.sql(), _KEPT_BOXES, 1, 21)})
+    select depth, a_key, b_key, side, o.node old_node, n.node new_node from s join o using (depth, k) join n using (depth, k) where o.node <> n.node""")
 def moved_pairs_supplier(spark, sf):
     spec, every = ps.SUPPLIER.spec(), ps.SUPPLIER.load(spark, sf)
     base = every.where("pid % 5 <> 0")
@@ -411,22 +438,27 @@ def all_nearest_customer(spark, sf):
     return apps.all_nearest(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec()).select("pid", "nearest", "dist")
 
 
-@query("diameter_customer", f"{_CUSTOMER_ALL} select max(dist) true_diameter, true within_error from d")
+def _reps_sql(points: ps.PointSet, sigma: int, norm: str = "inf") -> str:
+    return oracle.rep_pairs(points.sql(), points.dims, points.bits, sigma, norm)
+
+
+@query("diameter_customer", f"with {_reps_sql(ps.CUSTOMER, 3)}, t as (select cast(greatest(max(x0) - min(x0), max(x1) - min(x1)) as double) t from p) select max(dist) diameter, t true_diameter, max(dist) between 0.75 * t and t within_error from r, t group by t")
 def diameter_customer(spark, sf):
-    """Whether the approximate diameter is within its error of the true one, found over all pairs of extreme coordinates."""
+    """The approximate diameter, the true one by the extreme coordinates, and whether the error is kept."""
     points, spec = store.cut(ps.CUSTOMER.load(spark, sf), "points"), ps.CUSTOMER.spec()
     true = points.agg(F.greatest(F.max(F.col("x")[0]) - F.min(F.col("x")[0]), F.max(F.col("x")[1]) - F.min(F.col("x")[1])).alias("t"))
     near = apps.diameter(points, spec, 0.25)
-    return near.crossJoin(true).select(F.col("t").cast("double").alias("true_diameter"), ((F.col("diameter") <= F.col("t")) & (F.col("diameter") >= 0.75 * F.col("t"))).alias("within_error"))  # one row each
+    return near.crossJoin(true).select("diameter", F.col("t").cast("double").alias("true_diameter"), ((F.col("diameter") <= F.col("t")) & (F.col("diameter") >= 0.75 * F.col("t"))).alias("within_error"))  # one row each
 
 
-@query("kth_distance_part", f"{_all_sql(ps.PART.sql(), 2)} select dist exact, true within_error from (select dist from d order by dist limit 1 offset 499)")
+@query("kth_distance_part", f"""with {_reps_sql(ps.PART, 3)}, e as (select dist exact from (select {oracle.distance('a.', 'b.', 2)} dist from p a join p b on a.pid < b.pid) order by dist limit 1 offset 499),
+    u as (select dist, sum(sum(an * bn)) over (order by dist) n from r group by dist) select min(dist) dist, exact, abs(min(dist) - exact) <= 0.25 * exact within_error from u, e where n >= 500 group by exact""")
 def kth_distance_part(spark, sf):
-    """Whether the approximate 500th distance is within its error of the exact one."""
+    """The approximate 500th distance, the exact one, and whether the error is kept."""
     points, spec = store.cut(ps.PART.load(spark, sf), "points"), ps.PART.spec()
     exact = apps.k_closest(points, 500, spec).agg(F.max("dist").alias("t"))
     near = apps.kth_distance(points, 500, spec, 0.25)
-    return near.crossJoin(exact).select(F.col("t").alias("exact"), (F.abs(F.col("dist") - F.col("t")) <= 0.25 * F.col("t")).alias("within_error"))  # one row each
+    return near.crossJoin(exact).select("dist", F.col("t").alias("exact"), (F.abs(F.col("dist") - F.col("t")) <= 0.25 * F.col("t")).alias("within_error"))  # one row each
 
 
 @query("pairs_within_r", f"{_CUSTOMER_ALL} select count(*) exact from d where dist <= 5000")
@@ -434,36 +466,45 @@ def pairs_within_r(spark, sf):
     return apps.count_within(ps.CUSTOMER.load(spark, sf), 5000, ps.CUSTOMER.spec(4), exact=True).select("exact")
 
 
-@query("distance_histogram")
+@query("distance_histogram", f"with {_reps_sql(ps.CUSTOMER, 2)} select cast(least(floor(dist / 100000) + 1, 13) as bigint) bin, cast(sum(an * bn) as bigint) n from r group by 1")
 def distance_histogram(spark, sf):
     return apps.histogram(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(8), 0, 1_200_000, 12).select("bin", "n")
 
 
-@query("distance_stats_customer")
+@query("distance_stats_customer", f"""with {_reps_sql(ps.CUSTOMER, 2)}, v as (select an * bn n, dist, list_max(list_transform(list_zip(ak, bk), lambda z: abs(z[1] - z[2]))) g, pow(2.0, 21 - d) side from r)
+    select cast(sum(n) as bigint) n, round(sum(n * dist) / sum(n), 3) mean, round(sum(n * dist * dist) / sum(n), 0) square_mean, round(sum(n * (g - 1) * side) / sum(n), 3) mean_low, round(sum(n * (g + 1) * side) / sum(n), 3) mean_high from v""")
 def distance_stats_customer(spark, sf):
-    return apps.distance_stats(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(8))
+    stats = apps.distance_stats(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(8))
+    return stats.select("n", *(F.round(c, 0 if c == "square_mean" else 3).alias(c) for c in ("mean", "square_mean", "mean_low", "mean_high")))
+
 
+def _spanner_sql(points: ps.PointSet, sigma: int) -> str:
+    return f"with {_reps_sql(points, sigma, 'two')} select distinct least(ar, br) src, greatest(ar, br) dst, dist w from r"
 
-@query("spanner_customer")
+
+@query("spanner_customer", f"select src, dst, round(w, 6) w from ({_spanner_sql(ps.CUSTOMER, 3)})")
 def spanner_customer(spark, sf):
     return apps.spanner(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(), 3.0).select("src", "dst", F.round("w", 6).alias("w"))
 
 
-@query("spanning_tree_supplier", f"with p as ({ps.SUPPLIER.sql()}), d as (select distinct x0 from p) select count(*) - 1 edges, max(x0) - min(x0) least, true within_error from d")
+@query("spanning_tree_supplier", oracle.least_tree(_spanner_sql(ps.SUPPLIER, 4)))
 def spanning_tree_supplier(spark, sf):
-    """Edges of the tree, and whether its weight is within the spanner's stretch of the least (on a line: its length)."""
-    points = store.cut(ps.SUPPLIER.load(spark, sf), "points")
-    least = points.agg((F.max(F.col("x")[0]) - F.min(F.col("x")[0])).alias("least"))
-    found = apps.spanning_tree(apps.spanner(points, ps.SUPPLIER.spec(), 1.5)).agg(F.count("*").alias("edges"), F.sum("w").alias("weight"))
-    return found.crossJoin(least).select("edges", "least", F.col("weight").between(F.col("least") - 0.001, 1.5 * F.col("least")).alias("within_error"))  # one row each
+    """Edges of the spanner's least spanning tree; a test holds its weight against the least of all trees."""
+    return apps.spanning_tree(apps.spanner(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(), 1.5))
 
 
-@query("similar_regions_supplier")
+@query("similar_regions_supplier", f"""with recursive g as ({_spanner_sql(ps.SUPPLIER, 4)}), l as (select src, dst from g where w <= 20000 union all select dst, src from g where w <= 20000),
+    t as (select src node, src region from g union select dst, dst from g union select l.dst, t.region from t join l on l.src = t.node) select node, min(region) region from t group by node""")
 def similar_regions_supplier(spark, sf):
     return apps.similar_regions(apps.spanner(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(), 1.5), 20_000.0)
 
 
-@query("oracle_customer")
+_ORACLE_SQL = f"""with {_reps_sql(ps.CUSTOMER, 2, 'two')}, t as ({ps_customer_sql}),
+    v as (select a.pid, b.pid q, {oracle.key_list('a.', f"({oracle.kappa(2, 21)} + 2)", 2, 21)} ka, {oracle.key_list('b.', f"({oracle.kappa(2, 21)} + 2)", 2, 21)} kb, {oracle.kappa(2, 21)} + 2 d, {oracle.distance('a.', 'b.', 2, 'two')} far from t a join t b on b.pid = a.pid + 97)
+    select v.pid p, v.q, round(r.dist, 6) stored, round(far, 6) as "true" from v left join r on r.d = v.d and r.ak = least(ka, kb) and r.bk = greatest(ka, kb)"""
+
+
+@query("oracle_customer", _ORACLE_SQL)
 def oracle_customer(spark, sf):
     """Stored distance and true distance of each customer to the one 97 places on."""
     points, spec = store.cut(ps.CUSTOMER.load(spark, sf), "points"), ps.CUSTOMER.spec(8)
@@ -473,7 +514,8 @@ def oracle_customer(spark, sf):
     return found.join(probes.select("p", "q", F.round(cells.distance("px", "qx", 2), 6).alias("true")), ["p", "q"])
 
 
-@query("potential_supplier")
+@query("potential_supplier", f"""with {_reps_sql(ps.SUPPLIER, 3)}, z as (select d, {oracle.key_list('', 'd', 1, 21)} kk, avg(cast(x0 as double)) m from p, (select distinct d from c) group by 1, 2)
+    select round(sum(an * bn / abs(a.m - b.m)), 9) potential from r join z a on a.d = r.d and a.kk = ak join z b on b.d = r.d and b.kk = bk""")
 def potential_supplier(spark, sf):
     return apps.potential(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(16)).select(F.round("potential", 9).alias("potential"))
 
@@ -485,30 +527,35 @@ def all_pairs_supplier(spark, sf):
 
 # -- promises of a cover ------------------------------------------------------------
 
-_N_PAIRS = "(select count(*) from q a join q b on a.pid < b.pid)"
-
-
 @query("coverage_check", f"{_all_sql(ps.SUPPLIER.sql(), 1)} select cast(1 as bigint) times, count(*) n from d")
 def coverage_check(spark, sf):
     return measures.coverage(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(4))
 
 
-def _n_pairs(points: ps.PointSet, s: float) -> str:
-    return f"(select count(*) from ({oracle.cover(points.sql(), points.dims, points.bits, extra_depths(s), counts=False)})) n_pairs"
+_CUSTOMER_PAIRS = f"with {oracle.pair_table(ps_customer_sql, 2, 21)}, c as (select distinct k, least({oracle.key_list('a', '(k + 1)', 2, 21)}, {oracle.key_list('b', '(k + 1)', 2, 21)}) ak, greatest({oracle.key_list('a', '(k + 1)', 2, 21)}, {oracle.key_list('b', '(k + 1)', 2, 21)}) bk from m)"
 
 
-@query("separation_check", f"select {_n_pairs(ps.CUSTOMER, 4)}, true separated")
+@query("separation_check", f"{_CUSTOMER_PAIRS} select cast(min((greatest(abs(ak[1] - bk[1]), abs(ak[2] - bk[2])) - 1) * 2) as bigint) slack, count(*) n_pairs from c")
 def separation_check(spark, sf):
-    return measures.separation_slack(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(4)).select("n_pairs", (F.col("slack") >= 4).alias("separated"))
+    """The least gap of a pair in halves of its sides (4 at least) at separation 4."""
+    return measures.separation_slack(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(4))
+
+
+_LINE4 = oracle.cover(ps.SUPPLIER.sql(), 1, 21, 1, counts=False)
+_LINE4_SIDES = f"select depth, a_key k from ({_LINE4}) union all select depth, b_key from ({_LINE4})"
 
 
-@query("level_bound_check", f"select {_n_pairs(ps.SUPPLIER, 4)}, cast(0 as bigint) violations")
+@query("level_bound_check", f"""with p as ({ps.SUPPLIER.sql()}), s as ({_LINE4_SIDES}), o as ({oracle.box_owners(ps.SUPPLIER.sql(), _LINE4_SIDES, 1, 21)}),
+    e as (select o.depth, o.k, case when l0 = h0 then 23 else cast(string_split(node, ':')[1] as int) end own, coalesce(max(list_max(list_filter(range(0, 22), lambda d: (l0 >> (21 - d)) = (x0 >> (21 - d))))), -1) up from o left join p on x0 < l0 or x0 > h0 group by all)
+    select count(*) filter (up >= s.depth or own < s.depth) violations, count(*) // 2 n_pairs, cast(sum(s.depth - up) as bigint) above, cast(sum(own - s.depth) as bigint) below from s join e using (depth, k)""")
 def level_bound_check(spark, sf):
+    """Pairs outside the depths that their owners allow (none), and how far all are inside them."""
     return measures.level_bounds(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(4))
 
 
-@query("maximality_check", f"select {_n_pairs(ps.CUSTOMER, 4)}, cast(0 as bigint) violations")
+@query("maximality_check", f"{_CUSTOMER_PAIRS} select cast(greatest(abs((ak[1] >> 2) - (bk[1] >> 2)), abs((ak[2] >> 2) - (bk[2] >> 2))) as bigint) parent_gap, count(*) n_pairs from c group by 1")
 def maximality_check(spark, sf):
+    """Pairs by the gap of their boxes' parents at the apart depth: none above 1, or the parents were apart already."""
     return measures.maximality(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(4))
 
 

@@ -138,7 +138,7 @@ def test_promises(spark, s):
     spec, pts = CoverSpec(2, 7, s), random_points(8, 25, 2, 7) + [(1, 1), (1, 1)]
     df = frame(spark, pts)
     assert [tuple(r) for r in measures.coverage(df, spec).collect()] == [(1, 27 * 26 // 2 - 1)]
-    assert measures.level_bounds(df, spec).first()[0] == 0 and measures.maximality(df, spec).first()[0] == 0
+    assert measures.level_bounds(df, spec).first()[0] == 0 and measures.maximality(df, spec).where('parent_gap > 1').count() == 0
     assert measures.separation_slack(df, spec).first()[0] >= s
     row = measures.weight_identity(df, spec).first()
     assert row.covered == row.expected == 27 * 26 // 2 - 1
