@@ -111,13 +111,30 @@ def diameter(points: DataFrame, spec: CoverSpec, eps: float = 0.1, p: float = ma
 
 
 def kth_distance(points: DataFrame, k: int, spec: CoverSpec, eps: float = 0.1, p: float = math.inf) -> DataFrame:
-    """(grp, k, dist): the k-th smallest distance of different points with a relative error of at most eps."""
+    """(grp, k, dist): the k-th smallest distance of different points with a relative error of at most eps.
+
+    Weights are summed over bins of the distance first, then over the parts of the one bin that holds the k-th, then
+    over the distances of the one part: no task orders all distances.
+    """
     one = distinct_points(points, spec)
     wide = spec_for(spec, eps / 2, p)
     pairs = at_reps(cover.build(one.select("grp", "pid", "x"), wide), one)
     steps = pairs.groupBy("grp", cells.distance("a_x", "b_x", p).alias("dist")).agg(F.sum(F.col("a_n") * F.col("b_n")).alias("n"))
-    upto = F.sum("n").over(W.partitionBy("grp").orderBy("dist"))
-    return steps.withColumn("upto", upto).where(F.col("upto") >= k).groupBy("grp").agg(F.lit(k).alias("k"), F.min("dist").alias("dist"))
+    steps = cut(steps.withColumn("at", F.log2("dist")), "distances")
+    left = steps.select("grp").distinct().withColumn("k", F.lit(k).cast("long"))
+    for parts in (2**6, 2**18):  # bins of an octave; a word's distances have some thousand of the first, each with 4,096 of the second
+        steps = steps.withColumn("bin", F.floor(F.col("at") * parts))
+        left = cut(_bin_of(steps.groupBy("grp", "bin").agg(F.sum("n").alias("n")), "bin", left), "bin")
+        steps = steps.join(left.select("grp", "bin"), ["grp", "bin"], "left_semi").drop("bin")
+        left = left.drop("bin")
+    return _bin_of(steps, "dist", left).select("grp", F.lit(k).alias("k"), "dist")
+
+
+def _bin_of(bins: DataFrame, by: str, left: DataFrame) -> DataFrame:
+    """(grp, k, by): the first bin of each group up to which k lie, and which of its own the k-th is."""
+    upto = F.sum("n").over(W.partitionBy("grp").orderBy(by))
+    first = bins.withColumn("upto", upto).join(left, "grp").where("upto >= k").groupBy("grp", "k").agg(F.min(F.struct(by, "upto", "n")).alias("b"))
+    return first.select("grp", (F.col("k") - F.col("b.upto") + F.col("b.n")).alias("k"), f"b.{by}")
 
 
 def distance_stats(points: DataFrame, spec: CoverSpec, p: float = math.inf) -> DataFrame:
@@ -198,18 +215,17 @@ def oracle_query(probes: DataFrame, stored: DataFrame, spec: CoverSpec) -> DataF
     return cover.locate_pair(probes, stored, spec)
 
 
-def graph_distances(edges: DataFrame, sources: DataFrame, rounds: int = 64) -> DataFrame:
-    """Shortest paths from each source (column ``src``) over an undirected edge list, by bounded relaxation: (source, node, dist)."""
+def graph_distances(edges: DataFrame, sources: DataFrame) -> DataFrame:
+    """Shortest paths from each source (column ``src``) over an undirected edge list, by relaxation until nothing changes: (source, node, dist)."""
     both = cut(edges.select("src", "dst", "w").union(edges.select("dst", "src", "w")), "edges")
     found = cut(sources.select(F.col("src").alias("source"), F.col("src").alias("node"), F.lit(0.0).alias("dist")), "paths")
-    for _ in range(rounds):
+    while True:
         step = found.join(both, found["node"] == both["src"]).select("source", F.col("dst").alias("node"), (F.col("dist") + F.col("w")).alias("dist"))
         new = cut(found.union(step).groupBy("source", "node").agg(F.min("dist").alias("dist")), "paths")
         changed = new.join(found.withColumnRenamed("dist", "was"), ["source", "node"], "left").where("was is null or dist < was").limit(1).count()
         found = new
         if not changed:
-            break
-    return found
+            return found
 
 
 def similar_regions(edges: DataFrame, longest: float) -> DataFrame:

@@ -61,8 +61,7 @@ def compress(points: DataFrame, spec: CoverSpec, method: str = "count") -> DataF
     ident = lambda depth, key: F.concat_ws(":", depth.cast("string"), cells.shown(key))
     one = points.groupBy("grp", "x").agg(F.count("*").alias("n_points"), F.min("pid").alias("rep_pid"))
     if method == "sorted":
-        order = W.partitionBy("grp").orderBy(cells.morton("x", spec.bits, spec.dims))
-        near = one.withColumn("after", F.lead("x").over(order)).where("after is not null").withColumn("depth", cells.shared_depth("x", "after", spec))
+        near = in_order(one.select("grp", "x", cells.morton("x", spec.bits, spec.dims).alias("code"))).withColumn("depth", cells.shared_depth("x", "after", spec))
         inner = near.select("grp", "depth", cells.box_key("x", "depth", spec).alias("key")).distinct()
     else:
         boxes = occupied(points, range(1, spec.bits + 1), spec)
@@ -76,6 +75,15 @@ def compress(points: DataFrame, spec: CoverSpec, method: str = "count") -> DataF
     return with_parent(nodes, spec)
 
 
+def in_order(rows: DataFrame) -> DataFrame:
+    """(grp, x, after): neighbours in the order of ``code`` in each group.  Ranges of rows are ordered one by one; only their ends meet in one task."""
+    ranges = cut(rows.repartitionByRange("grp", "code").withColumn("part", F.spark_partition_id()), "ranges")  # written, so a row's range is fixed
+    inside = ranges.withColumn("after", F.lead("x").over(W.partitionBy("grp", "part").orderBy("code"))).where("after is not null").select("grp", "x", "after")
+    ends = ranges.groupBy("grp", "part").agg(F.min(F.struct("code", "x")).alias("first"), F.max(F.struct("code", "x")).alias("last"))
+    across = ends.withColumn("after", F.lead("first.x").over(W.partitionBy("grp").orderBy("part"))).where("after is not null").select("grp", F.col("last.x").alias("x"), "after")
+    return inside.union(across)
+
+
 def with_parent(nodes: DataFrame, spec: CoverSpec) -> DataFrame:
     """The deepest node above each node; the root has none (depth -1)."""
     upper = nodes.where("not is_leaf").select("grp", F.col("depth").alias("d"), F.col("key").alias("k"), F.col("node_id").alias("parent_id"))

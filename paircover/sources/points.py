@@ -42,11 +42,18 @@ def read_raster(spark: SparkSession, path: str) -> DataFrame:
 
 
 def running_sum(df: DataFrame, key: str, value, block: int = 4096) -> DataFrame:
-    """(key, w): sum of ``value`` up to each integer key, in two levels, so no task sees all rows."""
-    rows = df.select(F.col(key).cast("long").alias("key"), value.alias("v")).withColumn("b", F.floor(F.col("key") / block))
-    heads = rows.groupBy("b").agg(F.sum("v").alias("t")).withColumn("before", F.coalesce(F.sum("t").over(W.orderBy("b").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)))
+    """(key, w): sum of ``value`` up to each integer key.  Blocks of keys, blocks of blocks and so on: the one task at the top sees one row in ``block**3``."""
+    return _summed(df.select(F.col(key).cast("long").alias("key"), value.alias("v")), block, 3)
+
+
+def _summed(rows: DataFrame, block: int, levels: int) -> DataFrame:
+    if not levels:
+        return rows.select("key", F.sum("v").over(W.orderBy("key")).alias("w"))
+    rows = rows.withColumn("b", F.floor(F.col("key") / block))
+    heads = rows.groupBy(F.col("b").alias("key")).agg(F.sum("v").alias("v"))
+    before = _summed(heads, block, levels - 1).join(heads, "key").select(F.col("key").alias("b"), (F.col("w") - F.col("v")).alias("before"))
     inside = F.sum("v").over(W.partitionBy("b").orderBy("key"))
-    return rows.withColumn("inside", inside).join(heads.select("b", "before"), "b").select("key", (F.col("before") + F.col("inside")).alias("w"))
+    return rows.withColumn("inside", inside).join(before, "b").select("key", (F.col("before") + F.col("inside")).alias("w"))
 
 
 def uniform_twin(points: DataFrame, spec: CoverSpec) -> DataFrame:
