@@ -111,8 +111,8 @@ def _cents(c: str) -> str:
     return f"cast(round({c} * 100) as bigint)"
 
 
-CUSTOMER = PointSet("customer", "c_custkey", (f"{_cents('c_acctbal')} + 100000", "c_custkey * 128"), 21)
-CUSTOMER_BY_NATION = PointSet("customer", "c_custkey", CUSTOMER.axes, 21, grp="c_nationkey")
+CUSTOMER = PointSet("customer", "c_custkey", (f"{_cents('c_acctbal')} + 100000", "c_custkey * 128"), 42)  # keys up to 2**35
+CUSTOMER_BY_NATION = PointSet("customer", "c_custkey", CUSTOMER.axes, CUSTOMER.bits, grp="c_nationkey")
 PART = PointSet("part", "p_partkey", ("(p_size - 1) * 327", f"{_cents('p_retailprice')} - 90000"), 14)
 SUPPLIER = PointSet("supplier", "s_suppkey", (f"{_cents('s_acctbal')} + 100000",), 21)
 ORDERS = PointSet("orders", "o_orderkey", ("{days} * 16384", _cents("o_totalprice")), 26)

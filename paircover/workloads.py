@@ -18,6 +18,8 @@ from .spec import CoverSpec, extra_depths
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
+CUST_BITS = ps.CUSTOMER.bits
+ps_customer_sql = ps.CUSTOMER.sql()
 S_SWEEP = [1.0, 4.0, 8.0, 16.0, 32.0, 64.0]
 
 
@@ -55,10 +57,8 @@ _cover("cover_brute_customer", ps.CUSTOMER, 4, "brute")
 EVENT_LINE = ps.PointSet("events", "event_id", ("{micros}",), 42)
 _cover("cover_event_line", EVENT_LINE, brute=False)
 
-ps_customer_sql = ps.CUSTOMER.sql()
-
 
-@query("cover_by_nation", f"""with c as ({oracle.cover(ps.CUSTOMER_BY_NATION.sql(), 2, 21, 0, grp=True)})
+@query("cover_by_nation", f"""with c as ({oracle.cover(ps.CUSTOMER_BY_NATION.sql(), 2, CUST_BITS, 0, grp=True)})
     select n_name, r_name, count(*) n_pairs, cast(sum(a_n * b_n) as bigint) point_pairs from c join nation on n_nationkey = cast(grp as int) join region on r_regionkey = n_regionkey group by n_name, r_name""")
 def cover_by_nation(spark, sf):
     pairs = cover.build(ps.CUSTOMER_BY_NATION.load(spark, sf), ps.CUSTOMER.spec())
@@ -80,8 +80,8 @@ def cover_document_plane(spark, sf):
 
 def _between_sql() -> str:
     one = lambda seg: f"select grp, pid, x0, x1 from ({ps_customer_sql}) z join customer on c_custkey = pid where c_mktsegment = '{seg}'"
-    la, lb = (oracle.key(t, "k", 2, 21) for t in ("a.", "b."))
-    return f"select distinct cast(k as int) depth, {la} a_key, {lb} b_key from (select a, b, {oracle.kappa(2, 21)} k from ({one('BUILDING')}) a join ({one('MACHINERY')}) b on {oracle.different(2)})"
+    la, lb = (oracle.key(t, "k", 2, CUST_BITS) for t in ("a.", "b."))
+    return f"select distinct cast(k as int) depth, {la} a_key, {lb} b_key from (select a, b, {oracle.kappa(2, CUST_BITS)} k from ({one('BUILDING')}) a join ({one('MACHINERY')}) b on {oracle.different(2)})"
 
 
 @query("cover_between_segments", _between_sql())
@@ -92,10 +92,10 @@ def cover_between_segments(spark, sf):
 
 
 def _homogeneous_sql(s: float) -> str:
-    gap = "greatest(" + ", ".join(f"abs(((a.x{j} << 8) >> (29 - k)) - ((b.x{j} << 8) >> (29 - k)))" for j in (0, 1)) + ")"
-    la, lb = (oracle.key_list(t, "k", 2, 21) for t in ("a", "b"))
+    gap = "greatest(" + ", ".join(f"abs(((a.x{j} << 8) >> ({CUST_BITS + 8} - k)) - ((b.x{j} << 8) >> ({CUST_BITS + 8} - k)))" for j in (0, 1)) + ")"
+    la, lb = (oracle.key_list(t, "k", 2, CUST_BITS) for t in ("a", "b"))
     pick = ", ".join(f"a.x{j} ax{j}, b.x{j} bx{j}" for j in (0, 1))
-    return f"""with p as ({ps_customer_sql}), m as (select {pick}, list_min(list_filter(range(2, 29), lambda k: ({gap} - 1) * 2 >= {s})) k from p a join p b on a.pid < b.pid and {oracle.different(2)})
+    return f"""with p as ({ps_customer_sql}), m as (select {pick}, list_min(list_filter(range(2, {CUST_BITS + 8}), lambda k: ({gap} - 1) * 2 >= {s})) k from p a join p b on a.pid < b.pid and {oracle.different(2)})
         select distinct cast(k as int) depth, array_to_string(least({la}, {lb}), ',') a_key, array_to_string(greatest({la}, {lb}), ',') b_key from m"""
 
 
@@ -129,7 +129,7 @@ def strong_inflation_by_s(spark, sf):
 @query("strong_inflation_customer", _inflation_sql(ps.CUSTOMER, [1.0, 4.0]))
 def strong_inflation_customer(spark, sf):
     """The same in the plane."""
-    return measures.inflation(store.cut(ps.CUSTOMER.load(spark, sf), "points"), 2, 21, [1.0, 4.0])
+    return measures.inflation(store.cut(ps.CUSTOMER.load(spark, sf), "points"), 2, CUST_BITS, [1.0, 4.0])
 
 
 def _shifted_sql(seed: int) -> str:
@@ -144,16 +144,16 @@ def shifted_cover_sizes(spark, sf):
 
 # -- tree and primitives ---------------------------------------------------------
 
-@query("compressed_tree_customer", f"""with p as ({ps_customer_sql}), b as (select distinct k, (x0 >> (21 - k)) y0, (x1 >> (21 - k)) y1 from p, (select unnest(range(1, 22)) k)),
+@query("compressed_tree_customer", f"""with p as ({ps_customer_sql}), b as (select distinct k, (x0 >> ({CUST_BITS} - k)) y0, (x1 >> ({CUST_BITS} - k)) y1 from p, (select unnest(range(1, {CUST_BITS + 1})) k)),
     i as (select k - 1 depth, (y0 >> 1) k0, (y1 >> 1) k1 from b group by all having count(*) > 1),
-    n as (select cast(depth as int) depth, concat(k0, ',', k1) key, false is_leaf, count(*) n_points, min(pid) rep_pid from i join p on (x0 >> (21 - depth)) = k0 and (x1 >> (21 - depth)) = k1 group by all)
-    select * from n union all select 22, concat(x0, ',', x1), true, count(*), min(pid) from p group by x0, x1""")
+    n as (select cast(depth as int) depth, concat(k0, ',', k1) key, false is_leaf, count(*) n_points, min(pid) rep_pid from i join p on (x0 >> ({CUST_BITS} - depth)) = k0 and (x1 >> ({CUST_BITS} - depth)) = k1 group by all)
+    select * from n union all select {CUST_BITS + 1}, concat(x0, ',', x1), true, count(*), min(pid) from p group by x0, x1""")
 def compressed_tree_customer(spark, sf):
     nodes = tree.compress(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec())
     return nodes.select(F.col("depth").cast("int"), cells.shown("key").alias("key"), "is_leaf", "n_points", "rep_pid")
 
 
-@query("tree_size_customer", f"""with p as ({ps_customer_sql}), d as (select distinct x0, x1 from p), b as (select distinct k, (x0 >> (21 - k)) y0, (x1 >> (21 - k)) y1 from p, (select unnest(range(0, 22)) k)),
+@query("tree_size_customer", f"""with p as ({ps_customer_sql}), d as (select distinct x0, x1 from p), b as (select distinct k, (x0 >> ({CUST_BITS} - k)) y0, (x1 >> ({CUST_BITS} - k)) y1 from p, (select unnest(range(0, {CUST_BITS + 1})) k)),
     i as (select 1 from b where k > 0 group by k, y0 >> 1, y1 >> 1 having count(*) > 1) select (select count(*) from d) n_points, (select count(*) from d) + (select count(*) from i) nodes, (select count(*) from b) boxes""")
 def tree_size_customer(spark, sf):
     return measures.tree_size(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec())
@@ -187,12 +187,12 @@ def axis_rule_gap(spark, sf):
     return met.agg(F.count("*").alias("pairs"), F.count(F.when(wide > best, 1)).alias("deeper"))
 
 
-@query("box_query_customer", f"""with p as ({ps_customer_sql}), q as (select d, i, j from (select unnest([3, 6, 9]) d), (select unnest(range(0, 8)) i), (select unnest(range(0, 8)) j))
-    select cast(d as int) depth, concat(i, ',', j) key, nullif(count(pid), 0) n_points from q left join p on (x0 >> (21 - d)) = i and (x1 >> (21 - d)) = j group by d, i, j""")
+@query("box_query_customer", f"""with p as ({ps_customer_sql}), q as (select d, i, j from (select unnest([24, 27, 30]) d), (select unnest(range(0, 8)) i), (select unnest(range(0, 8)) j))
+    select cast(d as int) depth, concat(i, ',', j) key, nullif(count(pid), 0) n_points from q left join p on (x0 >> ({CUST_BITS} - d)) = i and (x1 >> ({CUST_BITS} - d)) = j group by d, i, j""")
 def box_query_customer(spark, sf):
     nodes = tree.compress(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec())
     grid = lambda name: spark.range(8).select(F.col("id").alias(name))
-    boxes = grid("i").crossJoin(grid("j")).select(F.lit("").alias("grp"), F.explode(F.array(F.lit(3), F.lit(6), F.lit(9))).alias("depth"), F.array("i", "j").alias("key"))  # 64 rows
+    boxes = grid("i").crossJoin(grid("j")).select(F.lit("").alias("grp"), F.explode(F.array(F.lit(24), F.lit(27), F.lit(30))).alias("depth"), F.array("i", "j").alias("key"))  # 64 rows
     return tree.node_of(boxes, nodes, ps.CUSTOMER.spec()).select("depth", cells.shown("key").alias("key"), "n_points")
 
 
@@ -265,14 +265,14 @@ def moved_pairs_supplier(spark, sf):
     return moves.select("depth", cells.shown("a_key").alias("a_key"), cells.shown("b_key").alias("b_key"), "side", "old_node", "new_node")
 
 
-_CUSTOMER_COVER = oracle.cover(ps_customer_sql, 2, 21, 0, counts=False)
+_CUSTOMER_COVER = oracle.cover(ps_customer_sql, 2, CUST_BITS, 0, counts=False)
 
 
 _SIDES_SQL = f"""c as ({_CUSTOMER_COVER}), s as (select depth, a_key k from c union select depth, b_key from c), p as ({ps_customer_sql}),
-    e as (select depth, x0, x1, {oracle.key('', 'depth', 2, 21)} k from p, (select distinct depth from s)),
+    e as (select depth, x0, x1, {oracle.key('', 'depth', 2, CUST_BITS)} k from p, (select distinct depth from s)),
     h as (select s.depth, s.k, min(x0) a0, max(x0) b0, min(x1) a1, max(x1) b1 from s join e on e.depth = s.depth and e.k = s.k group by s.depth, s.k),
     o as (select depth, k, case when a0 = b0 and a1 = b1 then concat('p:', a0, ',', a1) else
-        (select max(struct_pack(d := d, t := concat(d, ':', a0 >> (21 - d), ',', a1 >> (21 - d)))).t from (select unnest(range(0, 22)) d) where (a0 >> (21 - d)) = (b0 >> (21 - d)) and (a1 >> (21 - d)) = (b1 >> (21 - d))) end node from h)"""
+        (select max(struct_pack(d := d, t := concat(d, ':', a0 >> ({CUST_BITS} - d), ',', a1 >> ({CUST_BITS} - d)))).t from (select unnest(range(0, {CUST_BITS + 1})) d) where (a0 >> ({CUST_BITS} - d)) = (b0 >> ({CUST_BITS} - d)) and (a1 >> ({CUST_BITS} - d)) = (b1 >> ({CUST_BITS} - d))) end node from h)"""
 
 
 def _level_sets(spark, sf) -> tuple[DataFrame, DataFrame]:
@@ -310,7 +310,7 @@ def postings_customer(spark, sf):
     return posts.select(F.col("depth").cast("int"), cells.shown("key").alias("box"), cells.shown("partner_key").alias("partner"))
 
 
-@query("lazy_delete_view", f"with c as ({oracle.cover(f'select * from ({ps_customer_sql}) z where pid % 7 <> 0', 2, 21, 0, counts=False)}) select depth, a_key as box, b_key partner from c union all select depth, b_key, a_key from c")
+@query("lazy_delete_view", f"with c as ({oracle.cover(f'select * from ({ps_customer_sql}) z where pid % 7 <> 0', 2, CUST_BITS, 0, counts=False)}) select depth, a_key as box, b_key partner from c union all select depth, b_key, a_key from c")
 def lazy_delete_view(spark, sf):
     """Postings of the full set read through the tombstones of a deletion."""
     spec, every = ps.CUSTOMER.spec(), ps.CUSTOMER.load(spark, sf)
@@ -471,7 +471,7 @@ def distance_histogram(spark, sf):
     return apps.histogram(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(8), 0, 1_200_000, 12).select("bin", "n")
 
 
-@query("distance_stats_customer", f"""with {_reps_sql(ps.CUSTOMER, 2)}, v as (select an * bn n, dist, list_max(list_transform(list_zip(ak, bk), lambda z: abs(z[1] - z[2]))) g, pow(2.0, 21 - d) side from r)
+@query("distance_stats_customer", f"""with {_reps_sql(ps.CUSTOMER, 2)}, v as (select an * bn n, dist, list_max(list_transform(list_zip(ak, bk), lambda z: abs(z[1] - z[2]))) g, pow(2.0, {CUST_BITS} - d) side from r)
     select cast(sum(n) as bigint) n, round(sum(n * dist) / sum(n), 3) mean, round(sum(n * dist * dist) / sum(n), 0) square_mean, round(sum(n * (g - 1) * side) / sum(n), 3) mean_low, round(sum(n * (g + 1) * side) / sum(n), 3) mean_high from v""")
 def distance_stats_customer(spark, sf):
     stats = apps.distance_stats(ps.CUSTOMER.load(spark, sf), ps.CUSTOMER.spec(8))
@@ -500,7 +500,7 @@ def similar_regions_supplier(spark, sf):
 
 
 _ORACLE_SQL = f"""with {_reps_sql(ps.CUSTOMER, 2, 'two')}, t as ({ps_customer_sql}),
-    v as (select a.pid, b.pid q, {oracle.key_list('a.', f"({oracle.kappa(2, 21)} + 2)", 2, 21)} ka, {oracle.key_list('b.', f"({oracle.kappa(2, 21)} + 2)", 2, 21)} kb, {oracle.kappa(2, 21)} + 2 d, {oracle.distance('a.', 'b.', 2, 'two')} far from t a join t b on b.pid = a.pid + 97)
+    v as (select a.pid, b.pid q, {oracle.key_list('a.', f"({oracle.kappa(2, CUST_BITS)} + 2)", 2, CUST_BITS)} ka, {oracle.key_list('b.', f"({oracle.kappa(2, CUST_BITS)} + 2)", 2, CUST_BITS)} kb, {oracle.kappa(2, CUST_BITS)} + 2 d, {oracle.distance('a.', 'b.', 2, 'two')} far from t a join t b on b.pid = a.pid + 97)
     select v.pid p, v.q, round(r.dist, 6) stored, round(far, 6) as "true" from v left join r on r.d = v.d and r.ak = least(ka, kb) and r.bk = greatest(ka, kb)"""
 
 
@@ -532,7 +532,7 @@ def coverage_check(spark, sf):
     return measures.coverage(ps.SUPPLIER.load(spark, sf), ps.SUPPLIER.spec(4))
 
 
-_CUSTOMER_PAIRS = f"with {oracle.pair_table(ps_customer_sql, 2, 21)}, c as (select distinct k, least({oracle.key_list('a', '(k + 1)', 2, 21)}, {oracle.key_list('b', '(k + 1)', 2, 21)}) ak, greatest({oracle.key_list('a', '(k + 1)', 2, 21)}, {oracle.key_list('b', '(k + 1)', 2, 21)}) bk from m)"
+_CUSTOMER_PAIRS = f"with {oracle.pair_table(ps_customer_sql, 2, CUST_BITS)}, c as (select distinct k, least({oracle.key_list('a', '(k + 1)', 2, CUST_BITS)}, {oracle.key_list('b', '(k + 1)', 2, CUST_BITS)}) ak, greatest({oracle.key_list('a', '(k + 1)', 2, CUST_BITS)}, {oracle.key_list('b', '(k + 1)', 2, CUST_BITS)}) bk from m)"
 
 
 @query("separation_check", f"{_CUSTOMER_PAIRS} select cast(min((greatest(abs(ak[1] - bk[1]), abs(ak[2] - bk[2])) - 1) * 2) as bigint) slack, count(*) n_pairs from c")

@@ -105,7 +105,7 @@ def test_stream_with_withdrawals(spark, tmp_path):
 
 
 def test_coordinates_outside_the_domain_are_reported(spark, tmp_path):
-    spark.createDataFrame([(20000, 5.0)], "c_custkey long, c_acctbal double").write.parquet(f"file://{tmp_path}/customer.parquet")
+    spark.createDataFrame([(2**36, 5.0)], "c_custkey long, c_acctbal double").write.parquet(f"file://{tmp_path}/customer.parquet")
     with pytest.raises(Exception, match="outside"):
         ps.CUSTOMER.load(spark, f"file://{tmp_path}").collect()
 
