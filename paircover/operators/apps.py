@@ -13,7 +13,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions import cells
-from ..plans.strategy import maybe_broadcast
+from ..plans.strategy import maybe_broadcast, meet
 from ..sources.store import cut
 from ..spec import CoverSpec
 from . import cover, tree
@@ -31,7 +31,7 @@ def at_reps(pairs: DataFrame, points: DataFrame) -> DataFrame:
     """Pairs with the coordinates of both representatives."""
     xs = points.select("grp", "pid", "x")
     for s in "ab":
-        pairs = pairs.join(xs.select("grp", F.col("pid").alias(f"{s}_rep"), F.col("x").alias(f"{s}_x")), ["grp", f"{s}_rep"])
+        pairs = meet(pairs, xs.select("grp", F.col("pid").alias(f"{s}_rep"), F.col("x").alias(f"{s}_x")), ["grp", f"{s}_rep"])
     return pairs
 
 
@@ -95,9 +95,9 @@ def all_nearest(points: DataFrame, spec: CoverSpec, p: float = math.inf) -> Data
         part = pairs.where(f"{s}_n = 1").select("grp", F.col(f"{s}_rep").alias("pid"), "depth", F.col(f"{o}_key").alias("b_key"), "low", "high")
         flat = part if flat is None else flat.unionByName(part)
     best = flat.groupBy("grp", "pid").agg(F.min("high").alias("bound"))
-    hopeful = flat.join(best, ["grp", "pid"]).where("low <= bound").select("grp", F.col("pid").alias("q"), "depth", "b_key")
+    hopeful = meet(flat, best, ["grp", "pid"]).where("low <= bound").select("grp", F.col("pid").alias("q"), "depth", "b_key")
     met = cover.members(hopeful, one.select("grp", "pid", "x"), "b", wide)
-    met = met.join(one.select("grp", F.col("pid").alias("q"), F.col("x").alias("qx")), ["grp", "q"])
+    met = meet(met, one.select("grp", F.col("pid").alias("q"), F.col("x").alias("qx")), ["grp", "q"])
     near = met.groupBy("grp", "q").agg(F.min(F.struct(cells.distance("qx", "x", p).alias("dist"), "pid")).alias("m"))
     return near.select("grp", F.col("q").alias("pid"), F.col("m.pid").alias("nearest"), F.col("m.dist").alias("dist"))
 
@@ -251,5 +251,5 @@ def potential(points: DataFrame, spec: CoverSpec) -> DataFrame:
     depths = maybe_broadcast(pairs.select("depth").distinct(), 64)
     moments = one.join(depths).groupBy("grp", "depth", cells.box_key("x", "depth", spec).alias("key")).agg(*(F.avg(F.col("x")[j].cast("double")).alias(f"c{j}") for j in range(spec.dims)))
     for s in "ab":
-        pairs = pairs.join(moments.select("grp", "depth", F.col("key").alias(f"{s}_key"), F.array(*(f"c{j}" for j in range(spec.dims))).alias(f"{s}_c")), ["grp", "depth", f"{s}_key"])
+        pairs = meet(pairs, moments.select("grp", "depth", F.col("key").alias(f"{s}_key"), F.array(*(f"c{j}" for j in range(spec.dims))).alias(f"{s}_c")), ["grp", "depth", f"{s}_key"])
     return pairs.groupBy("grp").agg(F.sum(F.col("a_n") * F.col("b_n") / cells.distance("a_c", "b_c", 2)).alias("potential"))

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import cells
+from ..plans.strategy import meet
 from ..spec import CoverSpec, extra_depths
 from . import baselines, cover, tree
 
@@ -113,7 +114,7 @@ def level_bounds(points: DataFrame, spec: CoverSpec) -> DataFrame:
     nodes = tree.compress(points, spec)
     view = cover.node_view(cover.build(points, spec), nodes, spec)
     slim = nodes.select("grp", "node_id", "parent_depth", F.col("depth").alias("own"))
-    sides = view.select("grp", "depth", F.col("a_node").alias("node_id")).union(view.select("grp", "depth", "b_node")).join(slim, ["grp", "node_id"], "left")
+    sides = meet(view.select("grp", "depth", F.col("a_node").alias("node_id")).union(view.select("grp", "depth", "b_node")), slim, ["grp", "node_id"], "left")
     ok = F.coalesce(F.expr("parent_depth < depth and depth <= own"), F.lit(False))
     return sides.agg(F.count(F.when(~ok, 1)).alias("violations"), F.expr("count(*) div 2").alias("n_pairs"), F.sum(F.col("depth") - F.col("parent_depth")).alias("above"), F.sum(F.col("own") - F.col("depth")).alias("below"))
 

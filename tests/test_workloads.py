@@ -33,6 +33,12 @@ def test_queries_equal_their_sql(spark, sql, name):
     assert round_(tuple(r) for r in got.select(*names).collect()) == round_(tuple(r[i] for i in at) for r in found.fetchall())
 
 
+@pytest.mark.parametrize("name", ["cover_customer_s1", "cover_customer_s8", "level_sets_customer", "node_boxes_customer", "oracle_customer", "postings_customer", "saving_customer", "box_query_customer", "diameter_customer", "distance_histogram", "spanner_customer", "cover_event_line", "cover_homogeneous_customer"])
+def test_no_table_that_grows_is_broadcast(spark, name):
+    plan = workloads.QUERIES[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
+
+
 def test_golden_totals(spark):
     assert [workloads.QUERIES[f"cover_customer_s{s}"](spark, SF).count() for s in (1, 4, 8)] == [588, 1143, 2160]
     assert workloads.QUERIES["cover_terrain"](spark, SF).count() == 6600  # 245 blocks; found by brute force over point pairs, as the curve below
