@@ -39,6 +39,22 @@ def test_no_table_that_grows_is_broadcast(spark, name):
     assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
 
 
+def same_as_sql(spark, name, folder, *tables):
+    con = duckdb.connect()
+    for t in tables:
+        con.execute(f"create view {t} as select * from '{folder}/{t}.parquet/*.parquet'")
+    got = workloads.QUERIES[name](spark, f"file://{folder}")
+    found = con.execute(workloads.SQL[name])
+    at = [[d[0] for d in found.description].index(n) for n in got.columns]
+    want = sorted(tuple(r[i] for i in at) for r in found.fetchall())
+    assert want and sorted(map(tuple, got.collect())) == want
+
+
+def test_coverage_of_points_with_copies(spark, tmp_path):
+    spark.createDataFrame([(k, k % 4 * 10.0) for k in range(1, 11)], "s_suppkey long, s_acctbal double").write.parquet(f"file://{tmp_path}/supplier.parquet")
+    same_as_sql(spark, "coverage_check", tmp_path, "supplier")
+
+
 def test_golden_totals(spark):
     assert [workloads.QUERIES[f"cover_customer_s{s}"](spark, SF).count() for s in (1, 4, 8)] == [588, 1143, 2160]
     assert workloads.QUERIES["cover_terrain"](spark, SF).count() == 6600  # 245 blocks; found by brute force over point pairs, as the curve below
