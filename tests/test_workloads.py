@@ -55,6 +55,13 @@ def test_coverage_of_points_with_copies(spark, tmp_path):
     same_as_sql(spark, "coverage_check", tmp_path, "supplier")
 
 
+@pytest.mark.parametrize("name", ["cover_terrain", "terrain_new_pairs_by_s", "new_pair_ratio_by_s"])
+def test_terrain_goes_on_beyond_the_cube(spark, tmp_path, name):
+    spark.createDataFrame([(k, 49.63 + 300.0 * (k % 7)) for k in range(256)], "event_id long, value double").write.parquet(f"file://{tmp_path}/events.parquet")
+    assert workloads.terrain_points(spark, f"file://{tmp_path}").where("exists(x, v -> v >= 4194304)").count() > 20
+    same_as_sql(spark, name, tmp_path, "events")
+
+
 def test_golden_totals(spark):
     assert [workloads.QUERIES[f"cover_customer_s{s}"](spark, SF).count() for s in (1, 4, 8)] == [588, 1143, 2160]
     assert workloads.QUERIES["cover_terrain"](spark, SF).count() == 6600  # 245 blocks; found by brute force over point pairs, as the curve below
