@@ -359,3 +359,15 @@ def test_point_sources(spark, tmp_path):
     assert ps.uniform_twin(spark.createDataFrame([(7,)], "pid long"), CoverSpec(2, 32)).first().x[1] == 1842792950
     (tmp_path / "grid.txt").write_text("0 5 6\n1 7 8\n")
     assert sorted(tuple(r) for r in ps.read_raster(spark, f"file://{tmp_path}/grid.txt").collect()) == [(0, 0, 5.0), (0, 1, 6.0), (1, 0, 7.0), (1, 1, 8.0)]
+
+
+@pytest.mark.parametrize("bits", [1, 6, 21, 46])
+def test_apart_depths_of_columns(spark, bits):
+    pts = [list(p) for p in random_points(31, 30, 2, bits)] + [[0, 0], [2**bits - 1, 0], [2**bits - 1, 2**bits - 1], [2 ** (bits - 1), 0]]
+    met = spark.createDataFrame([(*u, *v) for u in pts for v in pts], "u0 long, u1 long, v0 long, v1 long")
+    for rule in ("all", "widest"):
+        spec = CoverSpec(2, bits, axis_rule=rule)
+        flat = cells.with_axis_depths(met, ["u0", "u1"], ["v0", "v1"], spec)
+        u, v = F.array("u0", "u1"), F.array("v0", "v1")
+        rows = flat.select(cells.apart_depth_flat(["u0", "u1"], ["v0", "v1"], spec).alias("a"), cells.apart_depth(u, v, spec).alias("b"), cells.apart_depth_scan_flat(["u0", "u1"], ["v0", "v1"], spec).alias("c"), cells.apart_depth_scan(u, v, spec).alias("d")).collect()
+        assert all(r.a == r.b and r.c == r.d for r in rows)
