@@ -27,12 +27,10 @@ def spec_for(spec: CoverSpec, rho: float, p: float = math.inf) -> CoverSpec:
     return CoverSpec(spec.dims, spec.bits, float(max(1, 2 ** (sigma + 1))) if sigma else 1.0, axis_rule=spec.axis_rule)
 
 
-def at_reps(pairs: DataFrame, points: DataFrame) -> DataFrame:
-    """Pairs with the coordinates of both representatives."""
-    xs = points.select("grp", "pid", "x")
-    for s in "ab":
-        pairs = meet(pairs, xs.select("grp", F.col("pid").alias(f"{s}_rep"), F.col("x").alias(f"{s}_x")), ["grp", f"{s}_rep"])
-    return pairs
+def at_reps(points: DataFrame, spec: CoverSpec) -> DataFrame:
+    """The cover of different points with the coordinates of both representatives, ``a_x`` and ``b_x``."""
+    pairs = cover.build(points.select("grp", "pid", "x"), spec, located=True)
+    return pairs.withColumns({f"{s}_{c}": F.col(f"{s}_rep.{f}") for s in "ab" for c, f in (("x", "x"), ("rep", "pid"))})
 
 
 def bounds(pairs: DataFrame, spec: CoverSpec, p: float = math.inf) -> DataFrame:
@@ -106,7 +104,7 @@ def diameter(points: DataFrame, spec: CoverSpec, eps: float = 0.1, p: float = ma
     """(grp, diameter): the largest representative distance, at least (1 - eps) times the true one."""
     one = distinct_points(points, spec)
     wide = spec_for(spec, eps / 2, p)
-    pairs = at_reps(cover.build(one.select("grp", "pid", "x"), wide), one)
+    pairs = at_reps(one, wide)
     return pairs.groupBy("grp").agg(F.max(cells.distance("a_x", "b_x", p)).alias("diameter"))
 
 
@@ -118,7 +116,7 @@ def kth_distance(points: DataFrame, k: int, spec: CoverSpec, eps: float = 0.1, p
     """
     one = distinct_points(points, spec)
     wide = spec_for(spec, eps / 2, p)
-    pairs = at_reps(cover.build(one.select("grp", "pid", "x"), wide), one)
+    pairs = at_reps(one, wide)
     steps = pairs.groupBy("grp", cells.distance("a_x", "b_x", p).alias("dist")).agg(F.sum(F.col("a_n") * F.col("b_n")).alias("n"))
     steps = cut(steps.withColumn("at", F.log2("dist")), "distances")
     left = steps.select("grp").distinct().withColumn("k", F.lit(k).cast("long"))
@@ -140,7 +138,7 @@ def _bin_of(bins: DataFrame, by: str, left: DataFrame) -> DataFrame:
 def distance_stats(points: DataFrame, spec: CoverSpec, p: float = math.inf) -> DataFrame:
     """Weighted count, mean and second moment of representative distances, and the bounds of the mean."""
     one = distinct_points(points, spec)
-    pairs = bounds(at_reps(cover.build(one.select("grp", "pid", "x"), spec), one), spec, p)
+    pairs = bounds(at_reps(one, spec), spec, p)
     w, d = F.col("a_n") * F.col("b_n"), cells.distance("a_x", "b_x", p)
     total = F.sum(w)
     return pairs.groupBy("grp").agg(total.alias("n"), (F.sum(w * d) / total).alias("mean"), (F.sum(w * d * d) / total).alias("square_mean"), (F.sum(w * F.col("low")) / total).alias("mean_low"), (F.sum(w * F.col("high")) / total).alias("mean_high"))
@@ -149,7 +147,7 @@ def distance_stats(points: DataFrame, spec: CoverSpec, p: float = math.inf) -> D
 def histogram(points: DataFrame, spec: CoverSpec, low: float, high: float, bins: int, p: float = math.inf) -> DataFrame:
     """Point pairs by bin of the representative distance (bin 0: below, bins + 1: above)."""
     one = distinct_points(points, spec)
-    pairs = at_reps(cover.build(one.select("grp", "pid", "x"), spec), one)
+    pairs = at_reps(one, spec)
     return pairs.groupBy("grp", F.width_bucket(cells.distance("a_x", "b_x", p), F.lit(float(low)), F.lit(float(high)), F.lit(bins)).alias("bin")).agg(F.sum(F.col("a_n") * F.col("b_n")).alias("n"))
 
 
@@ -172,7 +170,7 @@ def spanner(points: DataFrame, spec: CoverSpec, stretch: float = 2.0, p: float =
     """Edges (grp, src, dst, w) between representatives: paths are at most ``stretch`` times the distance."""
     one = distinct_points(points, spec)
     wide = spec_for(spec, (stretch - 1) / (2 * (stretch + 1)), p)
-    pairs = at_reps(cover.build(one.select("grp", "pid", "x"), wide), one)
+    pairs = at_reps(one, wide)
     return pairs.select("grp", F.least("a_rep", "b_rep").alias("src"), F.greatest("a_rep", "b_rep").alias("dst"), cells.distance("a_x", "b_x", p).alias("w")).distinct()
 
 
@@ -207,7 +205,7 @@ def spanning_tree(edges: DataFrame) -> DataFrame:
 def oracle_build(points: DataFrame, spec: CoverSpec, p: float = 2) -> DataFrame:
     """One stored distance for each pair: (grp, depth, a_key, b_key, dist)."""
     one = distinct_points(points, spec)
-    return at_reps(cover.build(one.select("grp", "pid", "x"), spec), one).select("grp", "depth", "a_key", "b_key", cells.distance("a_x", "b_x", p).alias("dist"))
+    return at_reps(one, spec).select("grp", "depth", "a_key", "b_key", cells.distance("a_x", "b_x", p).alias("dist"))
 
 
 def oracle_query(probes: DataFrame, stored: DataFrame, spec: CoverSpec) -> DataFrame:
