@@ -38,6 +38,8 @@ _SPACE[[9, 10, 11, 12, 13, 32]] = True
 #: Up to so many rows a key list is broadcast (8 bytes each); beyond it the join shuffles.
 BROADCAST_KEYS = 500_000
 SKETCH, MOST_BINS = 256, 1 << 14
+#: Pairs of members whose sketches are compared in one step; their differences stay in a processor's cache.
+PAIRS_AT_ONCE = 1 << 14
 
 
 def shingle_set(text: bytes, width: int) -> np.ndarray:
@@ -208,54 +210,96 @@ def _blocked(members: DataFrame, by: str, block: int, *columns: str) -> DataFram
     return rows.repartition(parts, by, "low", "high").sortWithinPartitions(by, "low", "high", "c")
 
 
-def _joining(group: list[tuple], per: int, exact: bool):
-    """(a, b) pairs that join different labels of a group of (own, c, l, n, sketch, hashes), as sizes and sketches allow, or exactly."""
-    group.sort(key=lambda g: g[3])
-    own, c, l, n = (np.array(x) for x in list(zip(*group, strict=True))[:4])
+def _apart(bins: np.ndarray, one: slice, near: slice) -> np.ndarray:
+    """Sums of the differences in ``bins`` (a row each) of members of one stretch to those of another; at most 255 * SKETCH."""
+    if (one.stop - one.start) * (near.stop - near.start) <= 1024:
+        return np.abs(bins[:, one, None] - bins[:, None, near]).sum(axis=0)
+    total = np.zeros((one.stop - one.start, near.stop - near.start), np.uint16)
+    gap = np.empty(total.shape, np.int16)
+    for row in bins:
+        np.subtract(row[one, None], row[near], out=gap)
+        np.abs(gap, out=gap)
+        total += gap.view(np.uint16)
+    return total
+
+
+def _joining(own, c, l, n, x, sets, per: int):
+    """(a, b) pairs that join different labels ``l`` of a group of members, as sizes and sketches ``x`` allow, or exactly where their ``sets`` are given.
+
+    Members in order of size are held against those after them, some rows of such pairs at a time.
+    """
+    order = np.argsort(n, kind="stable")
+    own, c, l, n, x = own[order], c[order], l[order], n[order], x[order].astype(np.int16)
     reach = np.searchsorted(n, n * 100 // per, "right")
-    x = np.frombuffer(b"".join(g[4] for g in group), np.uint8).reshape(-1, SKETCH).astype(np.int16)
     rough = x.reshape(len(x), -1, 8).sum(axis=2, dtype=np.int16)
-    sets = [np.frombuffer(g[5], U64) for g in group] if exact else []
+    coarse = np.ascontiguousarray(rough.reshape(len(x), -1, 4).sum(axis=2, dtype=np.int16).T)
     # what is joined so far: by verified links whole labels, by possible ones single members
-    joined, mixed = l.copy() if exact else np.arange(len(c)), own.min() != own.max()
-    for i in range(len(c) - 1):
-        near = slice(i + 1, reach[i])
-        able = (l[near] != l[i]) & (joined[near] != joined[i])
+    joined, mixed = np.arange(len(c)) if sets is None else l.copy(), own.min() != own.max()
+    rows = max(1, PAIRS_AT_ONCE // len(c))
+    for start in range(0, len(c) - 1, rows):
+        stop = min(start + rows, len(c) - 1)
+        one, near = slice(start, stop), slice(start + 1, max(int(reach[stop - 1]), start + 1))
+        most = (n[one, None] + n[near]) * (100 - per) // (100 + per)
+        i, j = np.nonzero(_apart(coarse, one, near) <= most)
+        able = (j >= i) & (j + start + 1 < reach[i + start])
+        i, j = i[able] + start, j[able] + start + 1
+        able = (l[i] != l[j]) & (joined[i] != joined[j])
         if mixed:
-            able &= own[near] != own[i]
-        j = i + 1 + np.flatnonzero(able)
-        if len(j):
-            j = j[np.abs(rough[j] - rough[i]).sum(axis=1, dtype=np.int64) * (100 + per) <= (n[j] + n[i]) * (100 - per)]
-        if len(j):
-            j = j[np.abs(x[j] - x[i]).sum(axis=1, dtype=np.int64) * (100 + per) <= (n[j] + n[i]) * (100 - per)]
-        if len(j) and exact:
-            ends = np.cumsum([len(sets[k]) for k in j])
-            every = np.concatenate([sets[k] for k in j])
-            at = np.searchsorted(sets[i], every)
-            hit = np.concatenate([[0], np.cumsum(sets[i][np.minimum(at, len(sets[i]) - 1)] == every)])
-            common = hit[ends] - hit[np.concatenate([[0], ends[:-1]])]
-            j = j[100 * common >= per * (n[j] + n[i] - common)]
-        for k in j:
-            if joined[k] != joined[i]:
-                yield int(min(c[i], c[k])), int(max(c[i], c[k]))
-                joined[joined == joined[k]] = joined[i]
+            able &= own[i] != own[j]
+        i, j = i[able], j[able]
+        able = np.abs(rough[i] - rough[j]).view(np.uint16).sum(axis=1, dtype=np.uint16) <= (n[i] + n[j]) * (100 - per) // (100 + per)
+        i, j = i[able], j[able]
+        for k in range(0, len(i), 1024):
+            u, v = i[k : k + 1024], j[k : k + 1024]
+            close = np.abs(x[u] - x[v]).view(np.uint16).sum(axis=1, dtype=np.uint16) <= (n[u] + n[v]) * (100 - per) // (100 + per)
+            u, v = u[close], v[close]
+            for first in np.unique(u).tolist():
+                others = v[u == first]
+                others = others[joined[others] != joined[first]]
+                if len(others) and sets is not None:
+                    others = others[_alike(sets[order[first]], [sets[order[m]] for m in others], per)]
+                for m in others.tolist():
+                    if joined[m] != joined[first]:
+                        yield int(min(c[first], c[m])), int(max(c[first], c[m]))
+                        joined[joined == joined[m]] = joined[first]
+
+
+def _alike(one: np.ndarray, others: list[np.ndarray], per: int) -> np.ndarray:
+    """Which of the other sets are similar enough to the one."""
+    sizes = np.array([len(s) for s in others])
+    ends, every = np.cumsum(sizes), np.concatenate(others)
+    at = np.searchsorted(one, every)
+    hit = np.concatenate([[0], np.cumsum(one[np.minimum(at, len(one) - 1)] == every)])
+    common = hit[ends] - hit[ends - sizes]
+    return 100 * common >= per * (len(one) + sizes - common)
 
 
 def _grouped(dealt: DataFrame, by: str, per: int, exact: bool) -> DataFrame:
-    names = ["own", "c", "l", "n", "sketch", *(["hashes"] if exact else [])]
-
     def run(batches):
         key, group, found = None, [], set()
+
+        def settled():
+            if sum(len(g[1]) for g in group) > 1:
+                *columns, sets = zip(*group, strict=True)
+                found.update(_joining(*map(np.concatenate, columns), [s for part in sets for s in part] if exact else None, per))
+
         for batch in batches:
-            for row in zip(*(batch.column(k).to_pylist() for k in (by, "low", "high", *names)), strict=True):
-                if row[:3] != key:
-                    found.update(_joining(group, per, exact) if len(group) > 1 else ())
-                    key, group = row[:3], []
-                group.append(row[3:])
+            if not batch.num_rows:
+                continue
+            keys = np.stack([batch.column(k).to_numpy() for k in (by, "low", "high")])
+            columns = [batch.column(k).to_numpy() for k in ("own", "c", "l", "n")]
+            columns.append(np.frombuffer(b"".join(batch.column("sketch").to_pylist()), np.uint8).reshape(-1, SKETCH))
+            sets = [np.frombuffer(h, U64) for h in batch.column("hashes").to_pylist()] if exact else None
+            heads = np.append(0, np.flatnonzero((keys[:, 1:] != keys[:, :-1]).any(axis=0)) + 1).tolist()
+            for start, stop in zip(heads, [*heads[1:], batch.num_rows], strict=True):
+                if (at := tuple(keys[:, start].tolist())) != key:
+                    settled()
+                    key, group = at, []
+                group.append((*(v[start:stop] for v in columns), sets and sets[start:stop]))
             if len(found) > 50_000:
                 yield _pairs(found)
-                found = set()
-        found.update(_joining(group, per, exact) if len(group) > 1 else ())
+                found.clear()
+        settled()
         yield _pairs(found)
 
     return dealt.mapInArrow(releasing(run), "a long, b long").distinct()

@@ -1,6 +1,7 @@
 import base64
 import hashlib
 import io
+import sys
 import zipfile
 
 import brute
@@ -354,6 +355,37 @@ def test_fine_sketches_of_different_sizes():
         assert partenum.least_difference(x, y) >= differ * 0.6 or n > 16_384
 
 
+@pytest.mark.parametrize("exact", [False, True])
+def test_large_groups_are_compared_many_pairs_at_once(exact):
+    """600 members that share a signature: the same clusters as by all pairs, in fewer steps than ten a member."""
+    rng = np.random.default_rng(8)
+    own = [rng.integers(0, 2**63, 90, dtype=np.uint64) for _ in range(560)]
+    sets = [np.unique(s) for s in [*own, *(np.concatenate([s[:88], rng.integers(0, 2**63, 2, dtype=np.uint64)]) for s in own[:40])]]
+    rows = {"sig": [5] * 600, "low": [0] * 600, "high": [0] * 600, "own": pa.array([0] * 600, pa.int32()), "c": range(1000, 1600), "l": range(1000, 1600), "n": [len(s) for s in sets], "sketch": [partenum.sketch(s) for s in sets], "hashes": [s.tobytes() for s in sets]}
+
+    class Dealt:
+        def mapInArrow(self, run, schema):
+            self.run = run
+            return self
+
+        def distinct(self):
+            return self
+
+    batch, steps, dealt = pa.RecordBatch.from_pydict(rows), [0], Dealt()
+    partenum._grouped(dealt, "sig", 80, exact)
+
+    def count(frame, event, arg):
+        steps[0] += event == "c_call"
+
+    sys.setprofile(count)
+    try:
+        out = list(dealt.run(iter([batch.slice(0, 250), batch.slice(250)])))
+    finally:
+        sys.setprofile(None)
+    assert {p for b in out for p in zip(*b.to_pydict().values(), strict=True)} == {(1000 + k, 1560 + k) for k in range(40)}
+    assert steps[0] < 6000
+
+
 # 9 ------------------------------------------------------------------------------
 
 def test_patience_alignment():
