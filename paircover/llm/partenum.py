@@ -4,9 +4,11 @@ A document is the set of its word shingles.  Sizes fall into bands whose ends di
 works in its band, and in the next one too where a similar set could lie there.  In a band, similar sets differ in at
 most ``k`` shingles.  The shingle domain (64-bit hashes) is cut into ``n1`` ranges of ``n2`` parts; for each range, each
 choice of ``n2 - k2`` parts gives a signature, the hash of the set's shingles there.  With ``n1 (k2 + 1) > k`` two
-similar sets share at least one signature.  Where ``n2`` is 1, ``n1 = k + 1 + e`` leaves ``e + 1`` equal ranges, so a set
-with at most ``e`` poor ranges (fewer than two shingles) need not send those: no link is lost, and no key holds all
-sets with an empty range.
+similar sets share at least one signature.  A set of ``s`` shingles differs from a similar one in ``s (100 - per) / per`` at most, so
+of any so many ranges and one more, one is equal in both.  Where ``n2`` is 1 (``n1 = k + 1 + e``), a set sends the ranges that
+are as full as the last of its so many fullest; of two similar sets the one that asks for more sends a range that the other
+sends too.  Empty ranges, whose keys would hold a share of all sets, are sent only by sets that lie in no more ranges than
+they may differ; the choices of small sets follow the same rule.
 
 Copies are one class.  For each signature the smallest class is a hub; the members are verified against it.  Linked
 classes form components; members of one signature that still lie in different components are compared by size and
@@ -83,7 +85,7 @@ class Bands:
         return k + 1 + spare, 1, 0, spare
 
 
-def signatures(hashes: np.ndarray, bands: Bands, poor: int = 2) -> np.ndarray:
+def signatures(hashes: np.ndarray, bands: Bands) -> np.ndarray:
     if not len(hashes):
         return np.zeros(0, U64)
     size, out = len(hashes), []
@@ -93,19 +95,20 @@ def signatures(hashes: np.ndarray, bands: Bands, poor: int = 2) -> np.ndarray:
     own = bands.of(size)
     for band in {own, bands.of(bands.top(size))}:
         bands.of(bands.lows[band] + 1)
-        n1, n2, k2, spare = bands.plan(bands.differing(band))
-        parts = n1 * n2
+        k = bands.differing(band)
+        n1, n2, k2, _ = bands.plan(k)
+        parts, most = n1 * n2, min(k, bands.top(size) - size)
         cuts = np.searchsorted((high * U64(parts)) >> U64(32), np.arange(parts + 1).astype(U64))
         part_sums, fill = sums[cuts[1:]] - sums[cuts[:-1]], np.diff(cuts)
+        # any most + 1 parts hold one that is equal in a similar set: the fullest do
+        least = np.sort(fill)[parts - 1 - most]
         if n2 == 1:
-            which = np.arange(parts)
-            if (fill < poor).sum() <= spare:
-                which = which[fill >= poor]
+            which = np.flatnonzero(fill >= least)
             values = part_sums[which]
         else:
             choices = [c for r in range(n1) for c in combinations(range(r * n2, r * n2 + n2), n2 - k2)]
-            which = np.arange(len(choices))
-            values = np.array([mix64(part_sums[list(c)] + np.array(c, U64)).sum(dtype=U64) for c in choices], U64)
+            which = np.array([w for w, c in enumerate(choices) if not least or fill[list(c)].any()])
+            values = np.array([mix64(part_sums[list(choices[w])] + np.array(choices[w], U64)).sum(dtype=U64) for w in which], U64)
         out.append(mix64(mix64(values) + mix64((U64(band) << U64(32)) + which.astype(U64))))
     return np.concatenate(out)
 

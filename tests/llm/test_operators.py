@@ -344,6 +344,21 @@ def test_signatures_never_miss_a_similar_pair():
             assert fine <= len(a) + len(b) - 2 * common
 
 
+def test_signatures_of_different_sets_differ():
+    """Sets of all sizes without a common shingle share no signature, whatever ranges they leave empty; near ones of all sizes do."""
+    rng = np.random.default_rng(9)
+    bands, senders = partenum.Bands(80), {}
+    for c in range(3000):
+        a = rng.integers(1, 1 << 63, 20 + c % 400).astype(np.uint64) * np.uint64(2)
+        sent = partenum.signatures(np.unique(a), bands)
+        for sig in sent.tolist():
+            senders.setdefault(sig, set()).add(c)
+        b = np.unique(np.concatenate([a[len(a) // 10 :], a[: len(a) // 10] + np.uint64(1)]))
+        if 100 * len(np.intersect1d(a, b)) >= 80 * len(np.union1d(a, b)):
+            assert np.isin(sent, partenum.signatures(b, bands)).any()
+    assert max(map(len, senders.values())) == 1
+
+
 def test_fine_sketches_of_different_sizes():
     rng = np.random.default_rng(7)
     for n, more in ((1000, 60), (40_000, 5000), (300, 300), (5, 0)):
