@@ -8,7 +8,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import cells
-from ..plans.strategy import meet
+from ..plans.strategy import maybe_broadcast, meet
+from ..sources.store import cut
 from ..spec import CoverSpec, extra_depths
 from . import baselines, cover, tree
 
@@ -87,9 +88,43 @@ def tree_size(points: DataFrame, spec: CoverSpec) -> DataFrame:
 
 
 def coverage(points: DataFrame, spec: CoverSpec) -> DataFrame:
-    """(times, n): how many pairs of different points are covered how often; right is one row, once.  Expands all pairs: small sets."""
+    """(times, n): how many pairs of different points are covered how often; right is one row, once."""
     clean = tree.clean(points, spec)
-    pairs = cover.build(clean, spec).select("grp", "depth", "a_key", "b_key")
+    return times_covered(cover.build(clean, spec), clean, spec)
+
+
+def times_covered(pairs: DataFrame, clean: DataFrame, spec: CoverSpec) -> DataFrame:
+    """The same of listed box pairs, right or not, without a row for each pair of points.
+
+    What two listed pairs cover is disjoint or nested.  So the points of a pair are covered once more than those above it
+    say, and are taken from what these count.  Only where an id stands for several points, or a box is paired with itself,
+    are all pairs of points expanded.
+    """
+    listed = cut(pairs.groupBy("grp", "depth", "a_key", "b_key").agg(F.count("*").alias("own")), "listed")
+    if clean.groupBy("grp", "pid").count().where("count > 1").limit(1).count() or listed.where("a_key = b_key").limit(1).count():
+        return _times_expanded(pairs, clean, spec)
+    on = ["grp", "depth", "a_key", "b_key"]
+    boxes = listed.select("grp", "depth", "a_key").union(listed.select("grp", "depth", "b_key")).distinct()
+    sizes = cover.members(boxes, clean, "a", spec).groupBy("grp", "depth", "a_key").agg(F.count("*").alias("a_n"))
+    weighed = meet(listed, sizes, ["grp", "depth", "a_key"])
+    weighed = meet(weighed, sizes.select("grp", "depth", F.col("a_key").alias("b_key"), F.col("a_n").alias("b_n")), ["grp", "depth", "b_key"])
+    code = F.xxhash64(*on).alias("code")
+    a, b = cells.ancestor("a_key", "up"), cells.ancestor("b_key", "up")
+    parts = int(clean.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # a small file is many rows here
+    lifted = listed.repartition(parts, *on).select(*on, F.explode(F.sequence(F.lit(1), F.col("depth").cast("int"))).alias("up"))
+    lifted = lifted.select("grp", *(F.col(c).alias(f"{c}_of") for c in on[1:]), (F.col("depth") - F.col("up")).cast(listed.schema["depth"].dataType).alias("depth"), F.least(a, b).alias("a_key"), F.greatest(a, b).alias("b_key")).where("a_key <> b_key")
+    # boxes above all pairs are many and hardly any is listed: codes tell which could be, keys which are
+    codes = cut(meet(lifted.select(code), listed.select(code), "code", "left_semi").distinct(), "codes")
+    lifted = lifted.withColumn("code", code).join(maybe_broadcast(codes), "code", "left_semi")
+    above = meet(lifted, listed, on).groupBy("grp", *(F.col(f"{c}_of").alias(c) for c in on[1:])).agg(F.sum("own").alias("above"))
+    found = meet(weighed, above, on, "left").select("own", F.coalesce("above", F.lit(0)).alias("above"), (F.col("a_n") * F.col("b_n")).alias("n"))
+    steps = F.array(F.struct((F.col("above") + F.col("own")).alias("times"), F.col("n").alias("n")), F.struct(F.col("above").alias("times"), (-F.col("n")).alias("n")))
+    return found.select(F.inline(steps)).where("times > 0").groupBy("times").agg(F.sum("n").alias("n")).where("n > 0")
+
+
+def _times_expanded(pairs: DataFrame, clean: DataFrame, spec: CoverSpec) -> DataFrame:
+    """By definition, a row for each pair of points that a listed pair covers."""
+    pairs = pairs.select("grp", "depth", "a_key", "b_key")
     a = cover.members(pairs, clean, "a", spec).select("grp", "depth", "a_key", "b_key", F.col("pid").alias("p"))
     met = cover.members(a, clean, "b", spec).select("grp", F.least("p", "pid").alias("p"), F.greatest("p", "pid").alias("q"))
     return met.groupBy("grp", "p", "q").agg(F.count("*").alias("times")).groupBy("times").agg(F.count("*").alias("n"))

@@ -166,6 +166,37 @@ def test_promises(spark, s):
     assert row.covered == row.expected == 27 * 26 // 2 - 1
 
 
+@pytest.mark.parametrize("s", [1, 4])
+def test_coverage_of_wrong_covers_by_definition(spark, s):
+    """Pairs that are missing, listed twice or listed above others count as in an expansion of all pairs."""
+    spec, pts = CoverSpec(2, 6, s), random_points(12, 30, 2, 6) + [(1, 1), (1, 1)]
+    clean = tree.clean(frame(spark, pts), spec)
+    right = cover.build(clean, spec).select("grp", "depth", "a_key", "b_key").localCheckpoint()
+    up = right.where("depth > 4").select("grp", (F.col("depth") - 1).alias("depth"), *(cells.ancestor(c, 1).alias(c) for c in ("a_key", "b_key"))).where("a_key <> b_key")
+    up = up.select("grp", "depth", F.least("a_key", "b_key").alias("a_key"), F.greatest("a_key", "b_key").alias("b_key")).distinct()
+    some = right.where(F.xxhash64("a_key") % 3 == 0)
+    of = lambda df: sorted(map(tuple, df.collect()))
+    for listed in (right, right.exceptAll(some), right.union(some), right.union(some).union(up), right.union(right.where("depth = 4").withColumn("b_key", F.col("a_key")))):
+        assert of(measures.times_covered(listed, clean, spec)) == of(measures._times_expanded(listed, clean, spec))
+    twice = tree.clean(frame(spark, pts).union(spark.createDataFrame([(0, [63, 0])], "pid long, x array<long>")), spec)
+    assert of(measures.coverage(twice, spec)) == of(measures._times_expanded(cover.build(twice, spec), twice, spec))
+
+
+def test_coverage_expands_no_pairs_of_points(spark, monkeypatch):
+    """600 points make 179,700 pairs; the members that are looked up stay in proportion to the points."""
+    spec, rows, members = CoverSpec(1, 21, 4), [], cover.members
+    pts = sorted(set(random_points(13, 600, 1, 21)))
+
+    def counted(*args):
+        out = members(*args)
+        rows.append(out.count())
+        return out
+
+    monkeypatch.setattr(cover, "members", counted)
+    assert [tuple(r) for r in measures.coverage(frame(spark, pts), spec).collect()] == [(1, len(pts) * (len(pts) - 1) // 2)]
+    assert sum(rows) < 30 * len(pts)
+
+
 def test_groups_and_cross_covers(spark):
     spec, a, b = CoverSpec(2, 7), random_points(1, 15, 2, 7), random_points(2, 12, 2, 7)
     both = frame(spark, a).withColumn("grp", F.lit("a")).union(frame(spark, b).withColumn("grp", F.lit("b")))
