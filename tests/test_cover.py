@@ -197,6 +197,16 @@ def test_coverage_expands_no_pairs_of_points(spark, monkeypatch):
     assert sum(rows) < 30 * len(pts)
 
 
+def test_large_stencils_send_no_box_to_all_places_around_it(spark, monkeypatch):
+    """In three dimensions touching pairs are split depth by depth, with the rows of the join over neighbours of parents."""
+    spec, pts = CoverSpec(3, 6, 4), random_points(15, 30, 3, 6) + [(1, 1, 1), (1, 1, 1)]
+    by_neighbours = cover.build(frame(spark, pts), spec, chunk=3)
+    want = sorted(map(tuple, by_neighbours.select(sorted(by_neighbours.columns)).collect()))
+    monkeypatch.setattr(cover, "touching", None)
+    got = cover.build(frame(spark, pts), spec)
+    assert sorted(map(tuple, got.select(sorted(got.columns)).collect())) == want and pairs_of(got) == plain(pts, spec)
+
+
 def test_groups_and_cross_covers(spark):
     spec, a, b = CoverSpec(2, 7), random_points(1, 15, 2, 7), random_points(2, 12, 2, 7)
     both = frame(spark, a).withColumn("grp", F.lit("a")).union(frame(spark, b).withColumn("grp", F.lit("b")))
